@@ -2,11 +2,15 @@
 
 from __future__ import annotations
 
-from tuplepack.llm import simhash
+from tuplepack.llm import linededup, mixing, simhash
 
 
 def queries() -> dict:
-    return {"op2_simhash": simhash.op2_simhash}
+    return {
+        "op2_simhash": simhash.op2_simhash,
+        "op9_linededup": linededup.op9_linededup,
+        "op10_mixing": mixing.op10_mixing,
+    }
 
 
 def oracle_sql() -> dict[str, str]:
