@@ -137,9 +137,14 @@ def word_spans(texts: list) -> tuple[bytes, np.ndarray, np.ndarray, np.ndarray]:
 
     Returns (buffer, word starts, word ends, words per text). Null texts count as empty.
     """
+    return byte_spans([t.encode("utf-8", "surrogatepass").lower() if t else b"" for t in texts])
+
+
+def byte_spans(texts: list[bytes]) -> tuple[bytes, np.ndarray, np.ndarray, np.ndarray]:
+    """As ``word_spans``, of bytes that are lower-cased already."""
     parts, counts = [], np.zeros(len(texts), np.int64)
     for i, t in enumerate(texts):
-        words = t.encode("utf-8", "surrogatepass").lower().split() if t else ()
+        words = t.split()
         counts[i] = len(words)
         if words:
             parts.append(b" ".join(words))

@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from tuplepack.llm import linededup, mixing, simhash
+from tuplepack.llm import decontam, linededup, mixing, quality, simhash
 
 
 def queries() -> dict:
     return {
         "op2_simhash": simhash.op2_simhash,
+        "op3_quality": quality.op3_quality,
+        "op4_decontam": decontam.op4_decontam,
         "op9_linededup": linededup.op9_linededup,
         "op10_mixing": mixing.op10_mixing,
     }
