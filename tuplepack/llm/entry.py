@@ -2,14 +2,16 @@
 
 from __future__ import annotations
 
-from tuplepack.llm import decontam, linededup, mixing, quality, simhash
+from tuplepack.llm import decontam, langid, linededup, media, mixing, quality, simhash
 
 
 def queries() -> dict:
     return {
+        "op1_media": media.op1_media,
         "op2_simhash": simhash.op2_simhash,
         "op3_quality": quality.op3_quality,
         "op4_decontam": decontam.op4_decontam,
+        "op8_langid": langid.op8_langid,
         "op9_linededup": linededup.op9_linededup,
         "op10_mixing": mixing.op10_mixing,
     }

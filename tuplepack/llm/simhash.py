@@ -123,9 +123,11 @@ def fingerprints(docs: DataFrame, keep: list[str], k: int = 3, seeds: tuple[int,
     return src.mapInArrow(run, schema)
 
 
-def link_fingerprints(fps: DataFrame, threshold: int = 2) -> DataFrame:
+def link_fingerprints(fps: DataFrame, threshold: int = 2, full_bits: int | None = None) -> DataFrame:
     """Pairs (a < b, both signed 64-bit) of distinct fingerprints of column ``fp`` at most ``threshold`` bits apart.
 
+    With ``full_bits`` the threshold holds for the 46 covered bits and ``full_bits`` for all 64.
+
     Homes and visitors are joined per anchor with the distance test inside the join, so only links come
     out of it; the join is an ordinary equi-join on the anchor, which the engine may split if skewed.
     """
@@ -152,9 +154,13 @@ def link_fingerprints(fps: DataFrame, threshold: int = 2) -> DataFrame:
     for slot, bits in home.groupBy(F.shiftright("anchor", 6).alias("slot")).agg(F.bit_or(F.expr("shiftleft(1L, anchor & 63)")).alias("bits")).collect():
         occupied[slot] = np.int64(bits).view(np.uint64)
     visit = distinct.mapInArrow(visitors, "anchor int, fp long")
+    differ = F.col("home").bitwiseXOR(F.col("fp"))
+    near = F.bit_count(differ) <= (threshold if full_bits is None else full_bits)
+    if full_bits is not None:
+        near &= F.bit_count(F.shiftrightunsigned(differ, 18)) <= threshold
     return (
         home.join(visit, "anchor")
-        .where((F.col("home") != F.col("fp")) & (F.bit_count(F.col("home").bitwiseXOR(F.col("fp"))) <= threshold))
+        .where((F.col("home") != F.col("fp")) & near)
         .select(F.least("home", "fp").alias("a"), F.greatest("home", "fp").alias("b"))
         .distinct()
     )
