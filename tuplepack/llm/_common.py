@@ -175,3 +175,47 @@ def batches(it, most_bytes: int = 4_000_000):
         step = max(1, int(rows * most_bytes / max(batch.nbytes, 1)))
         for i in range(0, rows, step):
             yield batch.slice(i, step)
+
+
+SIEVE_BITS = 24
+
+
+def sieve_hash(*cols):
+    """The sieve position of a key: the low bits of its hash."""
+    from pyspark.sql import functions as F
+
+    return F.xxhash64(*cols).bitwiseAND(F.lit((1 << SIEVE_BITS) - 1))
+
+
+def sieve(keys: DataFrame, *cols) -> np.ndarray:
+    """A bitmap of the keys of ``keys``: 2 MB, whatever the input; built by aggregation, gathered by slot."""
+    from pyspark.sql import functions as F
+
+    slots = keys.select(sieve_hash(*cols).alias("h")).groupBy(F.shiftright("h", 6).cast("int").alias("slot")).agg(F.bit_or(F.expr("shiftleft(1L, cast(h & 63 as int))")).alias("bits"))
+    out = np.zeros(1 << (SIEVE_BITS - 6), np.uint64)
+    for slot, bits in slots.collect():
+        out[slot] = np.int64(bits).view(np.uint64)
+    return out
+
+
+def sieved(bits: np.ndarray, h: np.ndarray) -> np.ndarray:
+    """Which positions ``h`` are set in the bitmap."""
+    return (bits[h >> 6] >> (h & 63).astype(np.uint64) & np.uint64(1)).astype(bool)
+
+
+def route(df: DataFrame, bits: np.ndarray, *cols) -> tuple[DataFrame, DataFrame]:
+    """(rows whose key may be in the sieve, all others): only the former need an exact join, so only they are shuffled."""
+    import pyarrow as pa
+
+    sent = df.sparkSession.sparkContext.broadcast(bits)
+    marked = df.withColumn("__sieve", sieve_hash(*cols))
+
+    def side(wanted):
+        def run(it):
+            for b in batches(it, 16_000_000):
+                hit = sieved(sent.value, b.column(b.num_columns - 1).to_numpy(zero_copy_only=False))
+                yield b.filter(pa.array(hit == wanted)).select(range(b.num_columns - 1))
+
+        return marked.mapInArrow(run, df.schema)
+
+    return side(True), side(False)

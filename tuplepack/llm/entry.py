@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from tuplepack.llm import decontam, langid, linededup, media, mixing, quality, simhash
+from tuplepack.llm import decontam, htmltext, langid, linededup, media, mixing, quality, simhash
 
 
 def queries() -> dict:
@@ -11,6 +11,7 @@ def queries() -> dict:
         "op2_simhash": simhash.op2_simhash,
         "op3_quality": quality.op3_quality,
         "op4_decontam": decontam.op4_decontam,
+        "op6_htmltext": htmltext.op6_htmltext,
         "op8_langid": langid.op8_langid,
         "op9_linededup": linededup.op9_linededup,
         "op10_mixing": mixing.op10_mixing,
