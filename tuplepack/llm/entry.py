@@ -6,7 +6,10 @@ from tuplepack.llm import decontam, htmltext, langid, licenses, linededup, media
 
 
 def queries() -> dict:
+    import corpus_pipeline
+
     return {
+        "pipeline": corpus_pipeline.run,
         "op1_media": media.op1_media,
         "op2_simhash": simhash.op2_simhash,
         "op3_quality": quality.op3_quality,

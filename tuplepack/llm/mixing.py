@@ -122,19 +122,21 @@ def with_copies(docs: DataFrame, lam: dict, cap: float = CAP, id_col: str = "doc
     return celled.withColumn("copies", copies).drop("__bin", "__h", "n", "per", "__cell", "__u")
 
 
-def mix(docs: DataFrame, weights=WEIGHTS, share: float = TOTAL_SHARE, cap: float = CAP, id_col: str = "doc_id", text: str = "text") -> tuple[DataFrame, dict, dict]:
-    """(id, source, size, rate, copies) for every document, source sizes, targets.
+def mix(docs: DataFrame, weights=WEIGHTS, share: float = TOTAL_SHARE, cap: float = CAP, id_col: str = "doc_id", text: str = "text", carry: bool = False) -> tuple[DataFrame, dict, dict]:
+    """(id, source, size, rate, copies) for every document, source sizes, targets; ``carry``: the row as ``row`` too.
 
     Null texts have size 0; documents of size 0 get a rate but any copies of them add no words; a null
     source is a source of its own; null and repeated ids are kept as rows; an empty table gives no rows.
     """
-    table = C.settle(sized(docs, text).select(id_col, "source", "size"))
+    names = [id_col, "source", "size"]
+    full = sized(docs.select(id_col, "source", F.col(text).alias("__text"), *([F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")] if carry else [])), "__text").drop("__text")
+    table = C.settle(full.select(*names))
     sizes = {r.source: int(r.s) for r in table.groupBy("source").agg(F.sum("size").alias("s")).limit(MAX_SOURCES + 1).collect()}
     if len(sizes) > MAX_SOURCES:
         raise ValueError(f"more than {MAX_SOURCES} sources")
     targets = fill_targets(sizes, weights, share, cap)
     lam = balance(table, targets, cap)
-    return with_copies(table, lam, cap, id_col), sizes, targets
+    return with_copies(full if carry else table, lam, cap, id_col), sizes, targets
 
 
 def op10_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:

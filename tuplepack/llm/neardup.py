@@ -1,10 +1,11 @@
 """One document of each near-duplicate group stays: SimHash with covering anchors, then exact similarity.
 
-Candidates are pairs of distinct texts whose word SimHash, in one of several independent tables, lies
-within the anchors' threshold on the covered bits; each candidate pair is tested by the Jaccard
+Candidates are pairs of distinct texts whose word-set SimHash, in one of several independent tables,
+lies within the anchors' threshold on the covered bits; each candidate pair is tested by the Jaccard
 similarity of its five-word shingle sets. Texts with equal word sequences form a class beforehand, so
 copies never meet each other. Words, not shingles, feed the candidate fingerprint: an edited word
-changes five of the shingles but one of the words, so pairs of similarity 0.8 stay within a few bits.
+changes five of the shingles but one of the words, so pairs of similarity 0.8 stay within a few bits;
+each word counts once, so that texts of one language are not alike for their frequent words.
 """
 
 from __future__ import annotations
@@ -14,6 +15,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from tuplepack.llm import _common as C
 from tuplepack.llm import simhash as S
@@ -21,72 +23,193 @@ from tuplepack.llm.graph import components
 
 SHINGLE = 5
 SIMILARITY = 0.8
-TABLES = (42, 4242, 424242)
-#: Candidates may differ by this much on all 64 bits, and by the threshold on the 46 covered ones.
-FULL_BITS = 9
+TABLES = 6
+#: Texts in a block of the exact comparison.
+BLOCK_TEXTS = 128
 THRESHOLD = 2
-FILTER_BITS = 24
 
 
 def _digest(text: str | None) -> bytes:
     return xxhash.xxh3_128_digest(b" ".join((text or "").encode("utf-8", "surrogatepass").lower().split()))
 
 
-def classes(docs: DataFrame, id_col: str, text: str, tables=TABLES) -> DataFrame:
-    """(cls, id, fp0, fp1, ...) with the lowest id (nulls last) of each class of equal word sequences."""
+def word_set_fingerprints(texts: list, tables: int = TABLES) -> np.ndarray:
+    """64-bit SimHash of the set of words of each text, in ``tables`` independent versions (tables x texts)."""
+    data, starts, ends, counts = C.word_spans(texts)
+    h = C.xxh64_spans(data, starts, ends - starts)
+    cut = np.cumsum(counts)
+    sets = [np.unique(h[e - n : e]) for e, n in zip(cut, counts)]
+    size = np.array([len(x) for x in sets], np.int64)
+    out = np.zeros((tables, len(texts)), np.uint64)
+    full = np.flatnonzero(size)
+    if not len(full):
+        return out
+    words = np.concatenate(sets)
+    first = (np.cumsum(size) - size)[full]
+    for k in range(tables):
+        with np.errstate(over="ignore"):  # an independent 64-bit mix of the word hash for every table
+            g = words + np.uint64(0x9E3779B97F4A7C15) * np.uint64(k + 1)
+            g = (g ^ g >> np.uint64(30)) * np.uint64(0xBF58476D1CE4E5B9)
+            g = (g ^ g >> np.uint64(27)) * np.uint64(0x94D049BB133111EB)
+            g ^= g >> np.uint64(31)
+        lanes = np.ascontiguousarray(g.view(np.uint8).reshape(-1, 8).T)
+        for byte in range(8):
+            for bit in range(8):
+                ones = np.add.reduceat(lanes[byte] >> bit & 1, first, dtype=np.int32)
+                out[k, full] |= (ones * 2 > size[full]).astype(np.uint64) << np.uint64(8 * byte + bit)
+    return out
+
+
+def classes(docs: DataFrame, id_col: str, text: str) -> DataFrame:
+    """(cls, id, n, words) with the lowest id (nulls last) and the rows of each class of equal word sequences."""
     src = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(2**63 - 1)), F.col(text))
-    fps = [f"fp{i}" for i in range(len(tables))]
 
     def run(it):
         for b in C.batches(it, 2_000_000):
             texts = b.column(1).to_pylist()
-            cols = [pa.array(S.fingerprints_of(texts, 1, s).view(np.int64)) for s in tables]
-            yield pa.RecordBatch.from_arrays([pa.array([_digest(t) for t in texts], pa.binary()), b.column(0), *cols], names=["cls", "id", *fps])
-
-    rows = src.mapInArrow(run, "cls binary, id long" + "".join(f", {f} long" for f in fps))
-    return rows.groupBy("cls").agg(F.min("id").alias("id"), *[F.min(f).alias(f) for f in fps])
-
-
-def candidates(reps: DataFrame, tables=TABLES) -> DataFrame:
-    """Distinct pairs (a, b) of classes that meet at an anchor of some table."""
-    out = None
-    for i in range(len(tables)):
-        one = reps.select("cls", F.col(f"fp{i}").alias("fp"))
-        links = S.link_fingerprints(one, THRESHOLD, FULL_BITS)
-        fps = one.groupBy("fp").agg(F.count("*").alias("n"), F.min("cls").alias("low"))
-        same = one.join(fps.where("n > 1"), "fp").where("cls <> low").select(F.col("low").alias("a"), F.col("cls").alias("b"))
-        pairs = links.join(one.select(F.col("fp").alias("a"), F.col("cls").alias("ca")), "a").join(one.select(F.col("fp").alias("b"), F.col("cls").alias("cb")), "b")
-        pairs = pairs.select(F.least("ca", "cb").alias("a"), F.greatest("ca", "cb").alias("b"))
-        out = pairs.union(same) if out is None else out.union(pairs).union(same)
-    return out.distinct()
-
-
-def _sieve(keys: DataFrame) -> np.ndarray:
-    """A bit per value of the low FILTER_BITS bits of xxhash64(cls, id): 2 MB whatever the input."""
-    h = F.xxhash64("cls", "id").bitwiseAND(F.lit((1 << FILTER_BITS) - 1))
-    rows = keys.select(h.alias("h")).groupBy(F.shiftright("h", 6).cast("int").alias("slot")).agg(F.bit_or(F.expr("shiftleft(1L, cast(h & 63 as int))")).alias("bits"))
-    out = np.zeros(1 << (FILTER_BITS - 6), np.uint64)
-    for slot, bits in rows.collect():
-        out[slot] = np.int64(bits).view(np.uint64)
-    return out
+            words = np.ascontiguousarray(covered_words(word_set_fingerprints(texts)).T).view(np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array([_digest(t) for t in texts], pa.binary()), b.column(0), pa.array(list(words), pa.list_(pa.int64()))], names=["cls", "id", "words"])
+
+    rows = src.mapInArrow(run, "cls binary, id long, words array<long>")
+    one = rows.groupBy("cls").agg(F.min("id").alias("id"), F.count("*").alias("n"), F.min("words").alias("words"))
+    return one.withColumn("num", F.monotonically_increasing_id())
+
+
+def _block_pairs(tables: int) -> list[tuple[int, int]]:
+    """Which 23-bit blocks of the fingerprints' bits make a covered word: neighbours, then half as many again across."""
+    n = tables * 64 // S.BLOCK
+    return [(i, i + 1) for i in range(0, n - 1, 2)] + [(i, i + 1) for i in range(1, n - 1, 4)]
+
+
+def covered_words(fps: np.ndarray) -> np.ndarray:
+    """46-bit words (pairs x texts), put where the anchors look, from fingerprints (tables x texts)."""
+    bits = np.unpackbits(np.ascontiguousarray(fps.T).view(np.uint8).reshape(fps.shape[1], -1), axis=1, bitorder="little").astype(np.uint64)
+    weight = np.uint64(1) << np.arange(S.BLOCK, dtype=np.uint64)
+    blocks = [bits[:, i * S.BLOCK : (i + 1) * S.BLOCK] @ weight for i in range(fps.shape[0] * 64 // S.BLOCK)]
+    return np.array([blocks[i] << np.uint64(41) | blocks[j] << np.uint64(18) for i, j in _block_pairs(fps.shape[0])])
+
+
+def forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Edges (node, smallest node of its component) that keep what the pairs (a, b) connect."""
+    nodes, at = np.unique(np.concatenate((a, b)), return_inverse=True)
+    x, y = at[: len(a)], at[len(a) :]
+    label = np.arange(len(nodes))
+    while True:
+        low = np.minimum(label[x], label[y])
+        new = label.copy()
+        np.minimum.at(new, x, low)
+        np.minimum.at(new, y, low)
+        np.minimum.at(new, label[x], low)
+        np.minimum.at(new, label[y], low)
+        new = new[new]
+        if (new == label).all():
+            break
+        label = new
+    child = np.flatnonzero(label != np.arange(len(nodes)))
+    return nodes[child], nodes[label[child]]
+
+
+def _groups(it, keys: int):
+    """Consecutive groups of sorted Arrow batches: each a table of one key."""
+    rest = None
+    for b in it:
+        t = pa.Table.from_batches([b])
+        t = pa.concat_tables([rest, t]).combine_chunks() if rest is not None else t
+        ks = [t.column(i).to_numpy() for i in range(keys)]
+        cut = np.flatnonzero(np.any([k[1:] != k[:-1] for k in ks], axis=0)) + 1
+        for lo, hi in zip(np.concatenate(([0], cut[:-1])) if len(cut) else [], cut):
+            yield t.slice(lo, hi - lo)
+        rest = t.slice(cut[-1] if len(cut) else 0)
+    if rest is not None and rest.num_rows:
+        yield rest
+
+
+def anchor_links(it, threshold: int = THRESHOLD, most: int = 1024):
+    """(a, b) forests of the texts that come within ``threshold`` bits, from (key, home, num, word) rows sorted by key.
+
+    An anchor with over ``most`` homes links them and all visitors near its first home: a visitor within
+    the threshold of any home lies within 2 * (2 * radius) + threshold of the first, so no pair is lost;
+    the similarity test that follows sorts them out.
+    """
+    pend: list[tuple[np.ndarray, np.ndarray]] = []
+    size = 0
+
+    def out():
+        a, b = forest(np.concatenate([x for x, _ in pend]), np.concatenate([y for _, y in pend]))
+        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+
+    for t in _groups(it, 1):
+        home = t.column("home").to_numpy(zero_copy_only=False)
+        num, word = t.column("num").to_numpy(), t.column("word").to_numpy().view(np.uint64)
+        hn, hw, vn, vw = num[home], word[home], num[~home], word[~home]
+        if not len(hn) or len(num) < 2:
+            continue
+        if len(hn) > most:
+            k = np.argmin(hn)
+            near = np.bitwise_count(vw ^ hw[k]) <= 4 * S.RADIUS + threshold
+            pend.append((np.concatenate((hn, vn[near])), np.full(len(hn) + int(near.sum()), hn[k])))
+            size += len(pend[-1][0])
+        else:
+            for i in range(0, len(vn), 4096):
+                x, y = np.nonzero(np.bitwise_count(hw[:, None] ^ vw[None, i : i + 4096]) <= threshold)
+                a, b = hn[x], vn[i : i + 4096][y]
+                if (a != b).any():
+                    pend.append(forest(a, b))
+                    size += len(pend[-1][0])
+        if size > 500_000:
+            a, b = forest(np.concatenate([x for x, _ in pend]), np.concatenate([y for _, y in pend]))
+            pend, size = [(a, b)], 0
+    if pend:
+        yield out()
+
+
+def candidates(reps: DataFrame) -> DataFrame:
+    """(a, b) forests over ``num`` of the texts that meet at an anchor; ``reps`` has num and words (array)."""
+    pairs = len(_block_pairs(TABLES))
+
+    def homes(it):
+        for b in C.batches(it, 1_000_000):
+            num, words = b.column(0).to_numpy(), b.column(1).flatten().to_numpy().reshape(b.num_rows, -1).view(np.uint64)
+            for k in range(pairs):
+                w = words[:, k]
+                yield pa.RecordBatch.from_arrays([pa.array(S.home_anchor(w).astype(np.int64) | k << 24), pa.array(num), pa.array(w.view(np.int64))], names=["key", "num", "word"])
+
+    home = C.settle(reps.select("num", "words").mapInArrow(homes, "key long, num long, word long"))
+    slots = home.groupBy(F.shiftright("key", 6).cast("int").alias("slot")).agg(F.bit_or(F.expr("shiftleft(1L, cast(key & 63 as int))")).alias("bits")).toArrow()
+    occupied = np.zeros(pairs << 18, np.uint64)  # a bit per anchor: 2 MB for each word, whatever the input
+    occupied[slots.column("slot").to_numpy()] = slots.column("bits").to_numpy().view(np.uint64)
+    sent = reps.sparkSession.sparkContext.broadcast(occupied)
+
+    def visits(it):
+        for b in C.batches(it, 1_000_000):
+            num, words = b.column(0).to_numpy(), b.column(1).flatten().to_numpy().reshape(b.num_rows, -1).view(np.uint64)
+            for k in range(pairs):
+                for i in range(0, len(num), 20_000):
+                    w = words[i : i + 20_000, k]
+                    who, anchor = S.visited_anchors(w, THRESHOLD)
+                    key = anchor.astype(np.int64) | k << 24
+                    live = (sent.value[key >> 6] >> (key & 63).astype(np.uint64) & np.uint64(1)).astype(bool)
+                    who, key = who[live], key[live]
+                    yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(num[i : i + 20_000][who]), pa.array(w[who].view(np.int64))], names=["key", "num", "word"])
+
+    both = home.withColumn("home", F.lit(True)).unionByName(reps.select("num", "words").mapInArrow(visits, "key long, num long, word long").withColumn("home", F.lit(False)))
+    return both.repartition(C.task_count(reps), "key").sortWithinPartitions("key").mapInArrow(anchor_links, "a long, b long")
 
 
 def shingle_sets(docs: DataFrame, reps: DataFrame, id_col: str, text: str, k: int) -> DataFrame:
     """(cls, grams): the sorted distinct shingle hashes of one document for each class in ``reps`` (cls, id)."""
-    sieve = docs.sparkSession.sparkContext.broadcast(_sieve(reps))
+    sieve = docs.sparkSession.sparkContext.broadcast(C.sieve(reps, "cls", "id"))
     src = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(2**63 - 1)).alias("id"), F.col(text).alias("t"))
 
     def digest(it):
         for b in C.batches(it, 4_000_000):
             yield pa.RecordBatch.from_arrays([pa.array([_digest(t) for t in b.column(1).to_pylist()], pa.binary()), b.column(0), b.column(1)], names=["cls", "id", "t"])
 
-    hashed = src.mapInArrow(digest, "cls binary, id long, t string").withColumn("h", F.xxhash64("cls", "id").bitwiseAND(F.lit((1 << FILTER_BITS) - 1)))
+    hashed = src.mapInArrow(digest, "cls binary, id long, t string").withColumn("h", C.sieve_hash("cls", "id"))
 
     def grams(it):
-        bits = sieve.value
         for b in C.batches(it, 4_000_000):
-            h = b.column(3).to_numpy()
-            b = b.filter(pa.array((bits[h >> 6] >> (h & 63).astype(np.uint64) & np.uint64(1)).astype(bool)))
+            b = b.filter(pa.array(C.sieved(sieve.value, b.column(3).to_numpy())))
             hashes, n = C.shingle_hashes(b.column(2).to_pylist(), k)
             ends = np.cumsum(n)
             sets = [np.unique(hashes[e - m : e]).view(np.int64) for e, m in zip(ends, n)]
@@ -95,24 +218,68 @@ def shingle_sets(docs: DataFrame, reps: DataFrame, id_col: str, text: str, k: in
     return hashed.mapInArrow(grams, "cls binary, id long, grams array<long>").join(reps, ["cls", "id"]).drop("id").dropDuplicates(["cls"])
 
 
+def jaccard_links(it, similarity: float):
+    """(a, b) forests of the pairs of ``similarity`` or more within each (comp, bi, bj) group of sorted rows.
+
+    Rows are (comp, bi, bj, num, block, grams). Shared shingles are counted by products of incidence
+    matrices, some ten thousand shingles at a time; a group of one block compares it with itself.
+    """
+    for t in _groups(it, 3):
+        t = t.combine_chunks()
+        if t.num_rows < 2:
+            continue
+        num, block = t.column("num").to_numpy(), t.column("block").to_numpy()
+        grams = t.column("grams").chunk(0)
+        size = np.diff(grams.offsets.to_numpy())
+        flat = grams.flatten().to_numpy()
+        value, at, often = np.unique(flat, return_inverse=True, return_counts=True)
+        row = np.repeat(np.arange(len(num)), size)
+        common = often > 1
+        rank = np.cumsum(common) - 1
+        live = common[at]
+        col, row = rank[at[live]], row[live]
+        left = np.flatnonzero(block == block.min())
+        right = np.flatnonzero(block == block.max())
+        shared = np.zeros((len(left), len(right)), np.float32)
+        order = np.argsort(col, kind="stable")
+        col, row = col[order], row[order]
+        width = 20_000
+        for c in range(0, int(common.sum()), width):
+            a, z = np.searchsorted(col, (c, c + width))
+            m = np.zeros((len(num), width), np.float32)
+            m[row[a:z], col[a:z] - c] = 1
+            shared += m[left] @ m[right].T
+        total = size[left][:, None] + size[right][None, :] - shared
+        x, y = np.nonzero((shared >= similarity * total - 1e-6) & (num[left][:, None] != num[right][None, :]))
+        if len(x):
+            a, b = forest(num[left][x], num[right][y])
+            yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+
+
 def near_links(docs: DataFrame, reps: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = SHINGLE, similarity: float = SIMILARITY) -> DataFrame:
-    """(a, b) classes whose shingle sets have Jaccard similarity of ``similarity`` or more."""
-    pairs = C.settle(candidates(reps))
-    ends = pairs.select(F.explode(F.array("a", "b")).alias("cls")).distinct()
-    sets = C.settle(shingle_sets(docs, reps.select("cls", "id").join(ends, "cls"), id_col, text, k))
-    left = pairs.join(sets.select(F.col("cls").alias("a"), F.col("grams").alias("ga")), "a")
-    both = left.join(sets.select(F.col("cls").alias("b"), F.col("grams").alias("gb")), "b")
-    shared = F.size(F.array_intersect("ga", "gb"))
-    return both.where(shared >= similarity * (F.size("ga") + F.size("gb") - shared)).select("a", "b")
+    """(a, b) pairs of ``num`` that connect all texts whose shingle sets are ``similarity`` alike within a candidate component.
+
+    A component is cut into blocks of about BLOCK_TEXTS texts by hash; every pair of blocks is a group of
+    bounded size, so no task meets a whole component, and every pair of its texts is compared.
+    """
+    comp = C.settle(components(candidates(reps)))
+    sizes = comp.groupBy("root").agg(F.ceil(F.count("*") / BLOCK_TEXTS).cast("int").alias("blocks"))
+    placed = comp.join(sizes, "root").select(F.col("node").alias("num"), "root", "blocks", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int").alias("block"))
+    sets = shingle_sets(docs, reps.select("cls", "id", "num").join(comp.select(F.col("node").alias("num")), "num"), id_col, text, k)
+    placed = C.settle(placed.join(sets.select("num", "grams"), "num"))
+    other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
+    paired = placed.select("root", "num", "block", "grams", other).select("root", F.least("block", "other").alias("bi"), F.greatest("block", "other").alias("bj"), "num", "block", "grams")
+    grouped = paired.repartition(C.task_count(docs), "root", "bi", "bj").sortWithinPartitions("root", "bi", "bj")
+    return grouped.mapInArrow(lambda it: jaccard_links(it, similarity), "a long, b long")
 
 
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """(cls, id, lead_cls, lead_id): every class of equal texts with the lowest document of its group."""
+    """(cls, id, n, lead_cls, lead_id): every class of equal texts with the lowest document of its group."""
     reps = C.settle(classes(docs, id_col, text))
-    root = components(near_links(docs, reps, id_col, text).select(F.hex("a").alias("a"), F.hex("b").alias("b")))
-    member = reps.select("cls", "id", F.hex("cls").alias("node")).join(root, "node", "left").withColumn("root", F.coalesce("root", "node"))
-    lead = member.groupBy("root").agg(F.min(F.struct("id", "cls")).alias("lead"))
-    return member.join(lead, "root").select("cls", "id", F.col("lead.cls").alias("lead_cls"), F.col("lead.id").alias("lead_id"))
+    root = C.settle(components(near_links(docs, reps, id_col, text)))
+    linked = reps.select("cls", "id", "n", "num").join(root, F.col("num") == F.col("node"), "left").select("cls", "id", "n", F.coalesce("root", "num").alias("root"))
+    lead = linked.groupBy("root").agg(F.min(F.struct("id", "cls")).alias("lead"))
+    return linked.join(lead, "root").select("cls", "id", "n", F.col("lead.cls").alias("lead_cls"), F.col("lead.id").alias("lead_id"))
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
@@ -121,17 +288,20 @@ def keep_one(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> Dat
     Empty and null texts are copies of each other; repeated rows count as copies and one stays; columns
     of any name pass through; an empty table stays empty.
     """
-    groups = near_groups(docs, id_col, text)
-    leads = groups.where("cls = lead_cls").select("cls", "id")
-    schema_row = F.struct(*[F.col(f"`{c}`") for c in docs.columns])
-    src = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(2**63 - 1)).alias("id"), schema_row.alias("row"))
+    groups = C.settle(near_groups(docs, id_col, text))
+    row = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
+    src = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(2**63 - 1)).alias("id"), row)
     at = docs.columns.index(text)
-    out_type = f"cls binary, id long, row {src.schema['row'].dataType.simpleString()}"
+    out_type = T.StructType([T.StructField("cls", T.BinaryType()), *src.schema.fields])
 
     def digest(it):
         for b in C.batches(it, 4_000_000):
             texts = b.column(1).field(at).to_pylist()
             yield pa.RecordBatch.from_arrays([pa.array([_digest(t) for t in texts], pa.binary()), b.column(0), b.column(1)], names=["cls", "id", "row"])
 
-    kept = src.mapInArrow(digest, out_type).join(leads, ["cls", "id"], "left_semi").dropDuplicates(["cls", "id"])
-    return kept.select("row.*")
+    # the classes of one row that leads its own group keep it; all other rows are settled by a join
+    plain = groups.where("cls <> lead_cls or n > 1").select("cls")
+    may, rest = C.route(src.mapInArrow(digest, out_type), C.sieve(plain, "cls"), "cls")
+    leads = groups.where("cls = lead_cls").select("cls", "id")
+    kept = may.join(leads, ["cls", "id"], "left_semi").dropDuplicates(["cls", "id"])
+    return rest.unionByName(kept).select("row.*")
