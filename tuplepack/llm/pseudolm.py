@@ -32,23 +32,23 @@ BATCH = 1024
 
 
 class Vocabulary:
-    """Word hashes by rank; a table on their top bits finds the id."""
+    """Word hashes by rank; a table on their top 16 bits tells where to look among them."""
 
     def __init__(self, hashes: np.ndarray):
-        self.hashes = hashes.astype(np.uint64)
-        bits = 20
-        while len(np.unique(self.hashes >> np.uint64(64 - bits))) < len(self.hashes):
-            bits += 1
-        self.shift = np.uint64(64 - bits)
-        self.table = np.full(1 << bits, -1, np.int16)
-        self.table[(self.hashes >> self.shift).astype(np.int64)] = np.arange(len(self.hashes))
+        self.rank = np.argsort(hashes.astype(np.uint64), kind="stable")
+        self.hashes = hashes.astype(np.uint64)[self.rank]
+        self.first = np.searchsorted(self.hashes, np.arange(1 << 16, dtype=np.uint64) << np.uint64(48)).astype(np.int32)
+        top = np.bincount((self.hashes >> np.uint64(48)).astype(np.int64), minlength=1)
+        self.probes = int(top.max(initial=0))
 
     def ids(self, h: np.ndarray) -> np.ndarray:
-        bucket = OWN + (h & np.uint64(VOCAB - OWN - 1)).astype(np.int64)
-        if not len(self.hashes):
-            return bucket
-        k = self.table[(h >> self.shift).astype(np.int64)].astype(np.int64)
-        return np.where((k >= 0) & (self.hashes[k] == h), k, bucket)
+        out = OWN + (h & np.uint64(VOCAB - OWN - 1)).astype(np.int64)
+        start = self.first[(h >> np.uint64(48)).astype(np.int64)]
+        for j in range(self.probes):
+            k = np.minimum(start + j, len(self.hashes) - 1)
+            hit = np.flatnonzero(self.hashes[k] == h)
+            out[hit] = self.rank[k[hit]]
+        return out
 
 
 def word_hashes(texts: list) -> tuple[np.ndarray, np.ndarray]:
