@@ -133,7 +133,9 @@ def cut_repeats(docs: DataFrame, unit_words: int = UNIT_WORDS, min_words: int =
     """
     names = docs.columns
     packed = docs.select(F.struct(*[F.col(f"`{c}`") for c in names]).alias("__row"), *_keyed(docs, id_col, text))
-    joined = packed.join(find_repeats(docs, unit_words, id_col, text), ["__id", "__th"], "left").select("__row", "units")
+    repeats = C.settle(find_repeats(docs, unit_words, id_col, text))
+    may, rest = C.route(packed, C.sieve(repeats, "__id", "__th"), "__id", "__th")
+    joined = may.join(repeats, ["__id", "__th"], "left").select("__row", "units").unionByName(rest.select("__row", F.lit(None).cast("array<int>").alias("units")))
     at = names.index(text)
     schema = T.StructType([*docs.schema.fields, T.StructField("removed", T.ArrayType(T.StructType([T.StructField("start", T.IntegerType()), T.StructField("end", T.IntegerType())])))])
     spans = pa.list_(pa.struct([("start", pa.int32()), ("end", pa.int32())]))
