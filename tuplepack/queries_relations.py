@@ -35,7 +35,7 @@ _EXPR = {
     "ship_month": "CAST(month(l_shipdate) AS INTEGER)",
     "ship_day": _DAY.format("l_shipdate"),
     "order_day": _DAY.format("o_orderdate"),
-    "price_per_unit": "round(l_extendedprice / l_quantity, 2)",
+    "price_per_unit": "floor(l_extendedprice * 100 / l_quantity) / 100.0::DOUBLE",
     "net_price": "round(l_extendedprice * (1 - l_discount), 4)",
     "lag_days": f"{_DAY.format('l_shipdate')} - {_DAY.format('o_orderdate')}",
 }

@@ -68,7 +68,7 @@ def _derived(star: DataFrame) -> DataFrame:
             "ship_month": F.month("l_shipdate"),
             "ship_day": day("l_shipdate"),
             "order_day": day("o_orderdate"),
-            "price_per_unit": F.round(F.col("l_extendedprice") / F.col("l_quantity"), 2),
+            "price_per_unit": F.floor(F.col("l_extendedprice") * 100 / F.col("l_quantity")) / F.lit(100.0),
             "net_price": F.round(F.col("l_extendedprice") * (1 - F.col("l_discount")), 4),
             "lag_days": day("l_shipdate") - day("o_orderdate"),
         }
