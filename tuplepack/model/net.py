@@ -234,9 +234,12 @@ class Mixture:
     def params(self) -> list[np.ndarray]:
         return [p for e in self.experts for p in e.params()] + self.gate
 
-    def loss_and_grads(self, x: np.ndarray, codes: np.ndarray, tolerance: np.ndarray | None = None, total: int | None = None):
-        """Mean loss under the gate's mix, and gradients: experts learn from rows by gate weight, the gate from their losses."""
-        n = total or len(x)
+    def loss_and_grads(self, x: np.ndarray, codes: np.ndarray, tolerance: np.ndarray | None = None, sharpness: float = 4.0):
+        """Mean loss under the gate's mix, and gradients: the expert that does best on a row learns from it, and the gate learns to pick it.
+
+        ``sharpness``: how strongly losses, against their batch mean, move a row to its best expert.
+        """
+        n = len(x)
         if not self.gate:
             loss, grads = self.experts[0].loss_rows(x, codes, True, np.full(len(x), 1 / n), tolerance)
             return loss.sum() / n, grads
@@ -246,7 +249,7 @@ class Mixture:
         g /= g.sum(1, keepdims=True)
         losses = np.stack([e.loss_rows(x, codes, tolerance=tolerance) for e in self.experts], 1)
         # the posterior of each expert given how well it does: the responsible one gets the row
-        post = np.log(g + 1e-12) - losses
+        post = np.log(g + 1e-12) - sharpness * losses / (losses.min(1).mean() + 1e-9)
         post = np.exp(post - post.max(1, keepdims=True))
         post /= post.sum(1, keepdims=True)
         grads = []
@@ -268,37 +271,55 @@ class Stop:
     epochs: int = 40
 
 
-def fit_local(x: np.ndarray, codes: np.ndarray, spec: NetSpec, seed: int = 42, stop: Stop | None = None, batch: int = 256, rate: float = 0.01, tolerance: np.ndarray | None = None) -> Mixture:
-    """End-to-end training on the rows at hand by Adam on mini-batches until convergence."""
+class _Run:
+    """Adam on one mixture, epoch by epoch."""
+
+    def __init__(self, x, codes, spec, seed, batch, rate, tolerance, epochs):
+        self.x, self.codes, self.tolerance, self.rate, self.epochs = x, codes, tolerance, rate, epochs
+        self.net = Mixture(spec, seed)
+        self.params = self.net.params()
+        self.m, self.v = [np.zeros_like(p) for p in self.params], [np.zeros_like(p) for p in self.params]
+        self.rng, self.t, self.epoch, self.loss = np.random.default_rng(seed), 0, 0, np.inf
+        self.batch = int(min(batch, max(32, len(x) // 40)))
+
+    def advance(self) -> float:
+        n, total = len(self.x), 0.0
+        order = self.rng.permutation(n)
+        lr = self.rate * 0.5 * (1 + np.cos(np.pi * self.epoch / self.epochs))
+        for i in range(0, n, self.batch):
+            rows = order[i : i + self.batch]
+            loss, grads = self.net.loss_and_grads(self.x[rows], self.codes[rows], self.tolerance, min(4.0, 0.5 + self.epoch / 4))
+            total += loss * len(rows)
+            self.t += 1
+            a = lr * (1 - 0.99**self.t) ** 0.5 / (1 - 0.9**self.t)
+            for p, g, m, v in zip(self.params, grads, self.m, self.v):
+                m += 0.1 * (g - m)
+                v += 0.01 * (g * g - v)
+                p -= a * m / (np.sqrt(v) + 1e-8)
+        self.epoch += 1
+        self.loss = total / n
+        return self.loss
+
+
+def fit_local(x: np.ndarray, codes: np.ndarray, spec: NetSpec, seed: int = 42, stop: Stop | None = None, batch: int = 256, rate: float = 0.02, tolerance: np.ndarray | None = None, starts: int = 3) -> Mixture:
+    """End-to-end training on the rows at hand by Adam on mini-batches until convergence.
+
+    Small layers can start out dead: of ``starts`` seeds the one that leads after a few epochs goes on.
+    """
     stop = stop or Stop()
-    net = Mixture(spec, seed)
     if not len(x) or spec.code_width == 0:
-        return fit_constant(net, x, codes)
-    rng = np.random.default_rng(seed)
-    params = net.params()
-    m, v = [np.zeros_like(p) for p in params], [np.zeros_like(p) for p in params]
-    best, bad, t = np.inf, 0, 0
-    steps = max(1, -(-len(x) // batch))
-    for epoch in range(stop.epochs):
-        total = 0.0
-        order = rng.permutation(len(x))
-        lr = rate * 0.5 * (1 + np.cos(np.pi * epoch / stop.epochs))
-        for i in range(steps):
-            rows = order[i * batch : (i + 1) * batch]
-            loss, grads = net.loss_and_grads(x[rows], codes[rows], tolerance)
-            total += loss * len(rows)
-            t += 1
-            a = lr * (1 - 0.99**t) ** 0.5 / (1 - 0.9**t)
-            for p, g, mi, vi in zip(params, grads, m, v):
-                mi += 0.1 * (g - mi)
-                vi += 0.01 * (g * g - vi)
-                p -= a * mi / (np.sqrt(vi) + 1e-8)
-        total /= len(x)
-        bad = bad + 1 if total > best * (1 - stop.tol) else 0
-        best = min(best, total)
-        if bad >= stop.patience:
-            break
-    return net
+        return fit_constant(Mixture(spec, seed), x, codes)
+    runs = [_Run(x, codes, spec, seed + 1000 * k, batch, rate, tolerance, stop.epochs) for k in range(starts)]
+    for _ in range(min(4, max(1, stop.epochs // 8))):
+        for r in runs:
+            r.advance()
+    run = min(runs, key=lambda r: r.loss)
+    best, bad = run.loss, 0
+    while run.epoch < stop.epochs and bad < stop.patience:
+        loss = run.advance()
+        bad = bad + 1 if loss > best * (1 - stop.tol) else 0
+        best = min(best, loss)
+    return run.net
 
 
 def fit_constant(net: Mixture, x: np.ndarray, codes: np.ndarray) -> Mixture:

@@ -120,7 +120,7 @@ def plan_columns(df: DataFrame, errors: float | dict | None = None, kinds: dict
 
     small = [c for c in texts if stats[c].ndv <= 1.1 * max_ndv and (stats[c].ndv <= max(2, max_ndv_ratio * stats[c].n) or stats[c].ndv <= category_ndv or kinds.get(c))]
     words = dictionary.collect(dictionary.fit(df, small), 2 * max_ndv) if small else {}
-    large = [c for c in texts if c not in small or len(words[c]) > max_ndv]
+    large = [c for c in texts if c not in small or len(words.get(c, ())) > max_ndv]
     heads = dictionary.collect(dictionary.fit(df, large, order="freq", coverage=head_coverage, head_max=head_max), head_max) if large else {}
     covered = {}
     if large:
@@ -128,11 +128,11 @@ def plan_columns(df: DataFrame, errors: float | dict | None = None, kinds: dict
         covered = {r.col: r.n for r in freq}
     for c in texts:
         t = flat[c].dataType.simpleString()
-        if c in words and c not in large:
+        if words.get(c) and c not in large:
             v = words[c]
             kind = "constant" if len(v) <= 1 else "binary" if len(v) == 2 else "category"
             plans[c] = ColumnPlan(c, kind, t, values=v, nullable=None in v)
-        elif covered.get(c, 0) >= 0.5 * stats[c].n and covered.get(c, 0) > 4 * len(heads[c]):
+        elif covered.get(c, 0) and covered[c] >= 0.5 * stats[c].n and covered.get(c, 0) > 4 * len(heads[c]):
             plans[c] = ColumnPlan(c, "head", t, values=heads[c], nullable=True)
         else:
             plans[c] = ColumnPlan(c, "fallback", t)
