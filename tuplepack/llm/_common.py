@@ -2,10 +2,12 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 
 DOC_COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
@@ -166,8 +168,11 @@ def shingle_hashes(texts: list, k: int, seed: int = 42) -> tuple[np.ndarray, np.
     return xxh64_spans(data, starts[at], ends[last] - starts[at], seed), counts
 
 
-def batches(it, most_bytes: int = 4_000_000):
-    """Split Arrow record batches so that each piece holds about ``most_bytes`` (or a single row)."""
+def batches(it, most_bytes: int = 1_000_000):
+    """Split Arrow record batches so that each piece holds about ``most_bytes`` (or a single row).
+
+    Workers serve many tasks; at the end of each, what it freed goes back to the system.
+    """
     for batch in it:
         rows = batch.num_rows
         if not rows:
@@ -175,6 +180,15 @@ def batches(it, most_bytes: int = 4_000_000):
         step = max(1, int(rows * most_bytes / max(batch.nbytes, 1)))
         for i in range(0, rows, step):
             yield batch.slice(i, step)
+    give_back()
+
+
+def give_back() -> None:
+    """Return freed memory to the system, where the C library can."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
 
 
 SIEVE_BITS = 24
@@ -205,14 +219,12 @@ def sieved(bits: np.ndarray, h: np.ndarray) -> np.ndarray:
 
 def route(df: DataFrame, bits: np.ndarray, *cols) -> tuple[DataFrame, DataFrame]:
     """(rows whose key may be in the sieve, all others): only the former need an exact join, so only they are shuffled."""
-    import pyarrow as pa
-
     sent = df.sparkSession.sparkContext.broadcast(bits)
     marked = df.withColumn("__sieve", sieve_hash(*cols))
 
     def side(wanted):
         def run(it):
-            for b in batches(it, 16_000_000):
+            for b in batches(it, 8_000_000):
                 hit = sieved(sent.value, b.column(b.num_columns - 1).to_numpy(zero_copy_only=False))
                 yield b.filter(pa.array(hit == wanted)).select(range(b.num_columns - 1))
 
