@@ -128,7 +128,7 @@ def scan_files(files: DataFrame, path: str = "path", text: str = "text", templat
 
     def run(it):
         model = Templates(templates)
-        for b in C.batches(it, 4_000_000):
+        for b in C.batches(it):
             rows = [model.scan(t, lf) for lf, t in zip(b.column(len(keep)).to_pylist(), b.column(len(keep) + 1).to_pylist())]
             cols = list(zip(*rows)) or [[]] * 3
             yield pa.RecordBatch.from_arrays([*b.columns[: len(keep)], pa.array(cols[0], pa.string()), pa.array(cols[1], pa.float64()), pa.array(cols[2], pa.string())], names=schema.names)
@@ -145,15 +145,15 @@ def inherit(scanned: DataFrame, path: str = "path") -> DataFrame:
     scanned = C.settle(scanned)
     folder = F.regexp_replace(F.col(path), "/[^/]*$", "")
     is_licence = F.regexp_like(F.element_at(F.split(path, "/"), -1), F.lit(LICENCE_FILE))
-    licensed = scanned.where(is_licence & F.col("own_license").isNotNull()).groupBy(folder.alias("dir")).agg(F.min_by("own_license", F.struct(-F.col("cosine"), F.col(path), F.col("own_license"))).alias("dir_license"))
-    dirs = scanned.where(F.col("own_license").isNull() & F.col(path).isNotNull()).select(folder.alias("folder")).distinct()
-    parts = F.split("folder", "/")
-    chain = dirs.select("folder", F.posexplode(F.transform(F.sequence(F.lit(0), F.least(F.size(parts) - 1, F.lit(MAX_DEPTH))), lambda up: F.array_join(F.slice(parts, F.lit(1), F.size(parts) - up), "/"))).alias("up", "dir"))
-    nearest = chain.join(licensed, "dir").groupBy("folder").agg(F.min_by("dir_license", "up").alias("dir_license"), F.min_by("dir", "up").alias("dir"))
+    licensed = scanned.where(is_licence & F.col("own_license").isNotNull()).groupBy(folder.alias("__dir")).agg(F.min_by("own_license", F.struct(-F.col("cosine"), F.col(path), F.col("own_license"))).alias("__dir_license"))
+    dirs = scanned.where(F.col("own_license").isNull() & F.col(path).isNotNull()).select(folder.alias("__folder")).distinct()
+    parts = F.split("__folder", "/")
+    chain = dirs.select("__folder", F.posexplode(F.transform(F.sequence(F.lit(0), F.least(F.size(parts) - 1, F.lit(MAX_DEPTH))), lambda up: F.array_join(F.slice(parts, F.lit(1), F.size(parts) - up), "/"))).alias("__up", "__dir"))
+    nearest = chain.join(licensed, "__dir").groupBy("__folder").agg(F.min_by("__dir_license", "__up").alias("__dir_license"), F.min_by("__dir", "__up").alias("__dir"))
     lacking = F.col("own_license").isNull() & F.col(path).isNotNull()
-    heirs = scanned.where(lacking).withColumn("__folder", folder).join(nearest.withColumnRenamed("folder", "__folder"), "__folder", "left")
+    heirs = scanned.where(lacking).withColumn("__folder", folder).join(nearest, "__folder", "left")
     others = scanned.where(~lacking).select(*scanned.columns, F.col("own_license").alias("license"), F.lit(None).cast("string").alias("inherited_from"))
-    return heirs.select(*scanned.columns, F.col("dir_license").alias("license"), F.col("dir").alias("inherited_from")).unionByName(others)
+    return heirs.select(*scanned.columns, F.col("__dir_license").alias("license"), F.col("__dir").alias("inherited_from")).unionByName(others)
 
 
 def op7_licenses(spark: SparkSession, sf_dir: str) -> DataFrame:

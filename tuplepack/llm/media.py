@@ -46,7 +46,7 @@ def _png(b, o):
 
 def _jpeg(b, o):
     p = o + 2
-    while p + 4 <= len(b):
+    while p + 2 <= len(b):
         if b[p] != 0xFF:
             return 0
         mark = b[p + 1]
@@ -55,7 +55,7 @@ def _jpeg(b, o):
         if mark == 0xFF:
             p += 1
             continue
-        if 0xD0 <= mark <= 0xD8 or mark in (0, 1):
+        if 0xD0 <= mark <= 0xD8 or mark in (0, 1) or p + 4 > len(b):
             return 0
         n = struct.unpack_from(">H", b, p + 2)[0]
         if n < 2:
@@ -172,8 +172,10 @@ def _mp4(b, o):
         n, kind = struct.unpack_from(">I", b, p)[0], bytes(b[p + 4 : p + 8])
         if n == 1 and p + 16 <= len(b):
             n = struct.unpack_from(">Q", b, p + 8)[0]
-        if kind not in _BOXES or n < 8 or p + n > len(b):
+        if kind not in _BOXES or n < 8:
             break
+        if p + n > len(b):
+            return 0
         kinds.add(kind)
         p += n
     return p - o0 if {b"ftyp", b"moov"} <= kinds else 0
@@ -292,7 +294,7 @@ def sniff(df: DataFrame, value: str, declared: str | None = None) -> DataFrame:
     carved_type = pa.list_(pa.struct([("offset", pa.int64()), ("length", pa.int64()), ("type", pa.string()), ("content", pa.binary())]))
 
     def run(it):
-        for b in C.batches(it, 4_000_000):
+        for b in C.batches(it):
             values = b.column(at).to_pylist()
             rows = [describe(v, d) for v, d in zip(values, b.column(says).to_pylist() if says is not None else [None] * len(values))]
             carved = [[{"offset": o, "length": n, "type": k, "content": v[o : o + n]} for o, n, k in r[3]] for v, r in zip(values, rows)]
@@ -323,7 +325,7 @@ def store_texts(docs: DataFrame, id_col: str = "doc_id", text: str = "text") ->
     """(id, n_bytes, media, declared): UTF-8 padded with zeros to a positive multiple of PAD, as 8-bit samples."""
 
     def run(it):
-        for b in C.batches(it, 4_000_000):
+        for b in C.batches(it):
             raw = [t.encode("utf-8", "surrogatepass") if t else b"" for t in b.column(1).to_pylist()]
             media = [wav_of(r + b"\0" * (-len(r) % PAD or (0 if r else PAD))) for r in raw]
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array([len(r) for r in raw], pa.int64()), pa.array(media, pa.binary()), pa.array(["application/octet-stream"] * len(raw))], names=schema.names)
@@ -337,7 +339,7 @@ def media_digest(media: DataFrame, id_col: str = "doc_id") -> DataFrame:
     schema = T.StructType([media.schema[id_col]] + [T.StructField(c, t) for c, t in (("n_bytes", T.LongType()), ("payload_bytes", T.LongType()), ("payload_sha256", T.StringType()), ("tail_crc32", T.LongType()), ("media_bytes", T.LongType()), ("media_sha256", T.StringType()), ("feature", T.StringType()))])
 
     def run(it):
-        for b in C.batches(it, 4_000_000):
+        for b in C.batches(it):
             out = []
             for n, m, kind, fixed, size, carved in zip(*(c.to_pylist() for c in b.columns[1:])):
                 p = samples_of(m)

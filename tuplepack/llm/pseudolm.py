@@ -60,7 +60,7 @@ def word_counts(docs: DataFrame, text: str = "text") -> DataFrame:
     """(h, n): how often each word hash occurs in all documents."""
 
     def run(it):
-        for b in C.batches(it, 8_000_000):
+        for b in C.batches(it):
             h, n = np.unique(word_hashes(b.column(0).to_pylist())[0], return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(h.view(np.int64)), pa.array(n)], names=["h", "n"])
 
@@ -220,7 +220,7 @@ def train(docs: DataFrame, text: str = "text", rounds: int = ROUNDS, stride: int
             words, start = sent.value
             mine = WindowNet(np.zeros(VOCAB)).load(start.flat())
             adam, seen, rest = Adam(mine, rate), 0, None
-            for b in C.batches(it, 2_000_000):
+            for b in C.batches(it):
                 h, n = word_hashes(b.column(0).to_pylist())
                 ids = words.ids(h)
                 pick = np.arange(k % stride, len(ids), stride)
@@ -259,13 +259,13 @@ def score(docs: DataFrame, vocab: Vocabulary, net: WindowNet, keep: list[str], t
 
     def run(it):
         words, model = sent.value
-        for b in C.batches(it, 2_000_000):
+        for b in C.batches(it):
             h, n = word_hashes(b.column(len(keep)).to_pylist())
             ids = words.ids(h)
             lp = model.log_probs(contexts(ids, n), ids)
-            total = np.bincount(np.repeat(np.arange(len(n)), n), lp, minlength=len(n))
+            total = np.bincount(np.repeat(np.arange(len(n)), n), lp, minlength=len(n)).astype(float)
             mean = pa.array(total / np.maximum(n, 1), pa.float64(), mask=n == 0)
-            yield pa.RecordBatch.from_arrays([*b.columns[: len(keep)], pa.array(n), pa.array(total), mean], names=schema.names)
+            yield pa.RecordBatch.from_arrays([*b.columns[: len(keep)], pa.array(n), pa.array(total, pa.float64()), mean], names=schema.names)
 
     return src.mapInArrow(run, schema)
 

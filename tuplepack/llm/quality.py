@@ -95,7 +95,7 @@ def training_sample(docs: DataFrame, graded: DataFrame, rows: int = SAMPLE_ROWS)
     joined = docs.select("doc_id", "text").join(F.broadcast(some.groupBy("doc_id").agg(F.min("grade").alias("grade"))), "doc_id").select("grade", "text")
 
     def run(it):
-        for b in C.batches(it, 4_000_000):
+        for b in C.batches(it):
             who, bucket, times = features(b.column(1).to_pylist())
             bucket = bucket << 2 | times
             cut = np.searchsorted(who, np.arange(b.num_rows + 1))
@@ -117,23 +117,26 @@ class Ordinal:
         return 1 / (1 + np.exp(-np.clip(score[:, None] - self.thresholds[None, :], -50, 50)))
 
 
-def fit(grades: np.ndarray, buckets: list, kept: int = KEPT_BUCKETS, penalty: float = 3e-4, steps: int = 500) -> Ordinal:
+def fit(grades: np.ndarray, flat: np.ndarray, lens: np.ndarray, kept: int = KEPT_BUCKETS, penalty: float = 3e-4, steps: int = 500) -> Ordinal:
     """Penalised maximum likelihood by accelerated gradient steps on the screened buckets.
 
-    Screening keeps the buckets whose mean grade differs most, in standard errors, from the overall one.
+    ``flat``: the buckets, with counts, of all rows one after the other; ``lens``: how many each row has.
+
+    Screening keeps the buckets whose share of documents at or above some grade differs most, in standard
+    errors, from the overall share.
     """
     n, top = len(grades), int(grades.max(initial=0))
     top = max(top, 1)
     if not n:
         return Ordinal(np.zeros(BUCKETS, np.float32), np.full(top, -50.0))
-    lens = np.array([len(b) for b in buckets])
-    flat = np.concatenate(buckets).astype(np.int64) if lens.sum() else np.zeros(0, np.int64)
     times, flat = flat & 3, flat >> 2
     row = np.repeat(np.arange(n), lens)
-    mean, sd = grades.mean(), grades.std() + 1e-9
     count = np.bincount(flat, minlength=BUCKETS)
-    dev = np.bincount(flat, (grades - mean)[row], minlength=BUCKETS)
-    z = np.abs(dev) / (sd * np.sqrt(count + 3.0))
+    z = np.zeros(BUCKETS)
+    for g in range(1, top + 1):
+        above = (grades >= g).astype(float)
+        dev = np.bincount(flat, (above - above.mean())[row], minlength=BUCKETS)
+        z = np.maximum(z, np.abs(dev) / ((above.std() + 1e-9) * np.sqrt(count + 3.0)))
     z[count < 5] = 0
     chosen = np.argsort(-z, kind="stable")[:kept]
     chosen = np.sort(chosen[z[chosen] > 4.0])
@@ -171,8 +174,11 @@ def fit(grades: np.ndarray, buckets: list, kept: int = KEPT_BUCKETS, penalty: fl
 
 
 def train(docs: DataFrame, labels: DataFrame, rows: int = SAMPLE_ROWS) -> Ordinal:
-    got = training_sample(docs, grade_of(labels), rows).sort_by("grade")
-    return fit(got.column("grade").to_numpy().astype(int), [np.asarray(b, np.int64) for b in got.column("buckets").to_pylist()])
+    got = training_sample(docs, grade_of(labels), rows).sort_by("grade").combine_chunks()
+    if not got.num_rows:
+        return fit(np.zeros(0, int), np.zeros(0, np.int64), np.zeros(0, np.int64))
+    lists = got.column("buckets").chunk(0)
+    return fit(got.column("grade").to_numpy().astype(int), lists.flatten().to_numpy(), np.diff(lists.offsets.to_numpy()))
 
 
 def score(docs: DataFrame, model: Ordinal, keep: list[str], text: str = "text", only_kept: bool = False, tail: float = KEEP_TAIL) -> DataFrame:
@@ -188,7 +194,7 @@ def score(docs: DataFrame, model: Ordinal, keep: list[str], text: str = "text",
     schema = T.StructType([docs.schema[c] for c in keep] + added)
 
     def run(it):
-        for b in C.batches(it, 4_000_000):
+        for b in C.batches(it):
             p = sent.value.tails(b.column(len(keep)).to_pylist())
             good = p[:, -1] >= tail
             cols = b.columns[: len(keep)]
