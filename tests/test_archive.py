@@ -154,3 +154,41 @@ def test_stream_segments_and_drift(spark, sf):
 
 def test_measures():
     assert metrics.ratio(25, 100) == 25 and metrics.gain(75, 100) == 0.25 and metrics.times_smaller(25, 100) == 4
+
+
+def test_full_data_training_lowers_the_loss(spark, sf):
+    from tuplepack.model import distributed
+
+    df = workloads.text_statistics(spark, sf).drop("doc_id")
+    plan = plan_columns(df, 0.05)
+    net, losses = distributed.fit_sync(df, plan, search.spec_of(plan, 1, 2), steps=12, parts=1)
+    assert losses[-1] < losses[0]
+    from tuplepack.model import fixedpoint
+
+    path = queries_archive.scratch(spark)
+    archive.compress(df, path, plan_columns(df), fixedpoint.freeze(search.train(search.sample_codes(df, plan_columns(df), 100, 200, 1), plan_columns(df), search.spec_of(plan_columns(df), 1, 1), stop=Stop(epochs=1)).mixture, 4))
+    exact(df, archive.decompress(spark, path))
+
+
+def test_layout_choice(spark):
+    from tuplepack.operators import experts
+
+    long_runs = spark.range(600).select(F.col("id").alias("row_id"), F.floor(F.col("id") / 300).cast("long").alias("expert"))
+    mixed = spark.range(600).select(F.col("id").alias("row_id"), F.pmod("id", F.lit(2)).alias("expert"))
+    assert experts.choose(long_runs) == "labelled" and experts.choose(mixed, keep_order=False) == "unordered" and experts.choose(mixed, experts=1) == ""
+    assert sorted(experts.grouped(mixed).collect()) == sorted(mixed.collect()) and "row_id" not in experts.grouped(mixed, False).columns
+
+
+def test_readers(spark, sf, tmp_path):
+    from tuplepack.sources import readers
+
+    df = table(spark, sf, "nation")
+    for fmt in ("csv", "json", "orc", "parquet"):
+        df.write.format(fmt).save(f"{tmp_path}/{fmt}")
+        exact(df, readers.read_raw(spark, f"{tmp_path}/{fmt}", fmt, "n_nationkey int, n_name string, n_regionkey int"))
+    with pytest.raises(ValueError):
+        readers.read_raw(spark, f"{tmp_path}/csv", "csv")
+    path, _ = roundtrip(df)
+    readers.create_view(spark, path, "nations_archive", ["n_name"])
+    assert spark.sql("SELECT count(*) FROM nations_archive WHERE n_name LIKE 'NATION%'").first()[0] == 25
+    assert readers.file_sizes(spark, path, "*.bin").first().length > 0

@@ -157,3 +157,12 @@ def test_parts_add_up():
     model = fixedpoint.freeze(Mixture(NetSpec.default((0, 2, 5), 1, 2)), 2)
     parts = packed_size(*encode_batch(x, plan, model, Options()), model)
     assert set(parts) == {"decoder", "codes", "failures", "mapping"} and all(v > 0 for v in parts.values())
+
+
+def test_masked_and_dispatched_experts_agree():
+    rng = np.random.default_rng(5)
+    m = Mixture(NetSpec.default((0, 2, 4), 1, 3))
+    x = rng.random((40, 3))
+    a, b = m.predict(x, "masked"), m.predict(x, "dispatch")
+    assert np.allclose(a[0], b[0]) and all(np.allclose(p, q) for p, q in zip(a[1], b[1]))
+    assert len(set(m.route(x).tolist())) <= 3

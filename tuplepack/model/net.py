@@ -227,6 +227,23 @@ class Mixture:
         """The gate's expert of each row; ties go to the lower number."""
         return self.gate_logits(x).argmax(1) if self.gate else np.zeros(len(x), np.int64)
 
+    def predict(self, x: np.ndarray, mode: str = "dispatch") -> tuple[np.ndarray, list[np.ndarray]]:
+        """Outputs of each row's expert: all experts see all rows and are masked ('masked'), or each sees its own ('dispatch')."""
+        who = self.route(x)
+        if mode == "masked":
+            every = [e.decode(e.encode(x)) for e in self.experts]
+            at = np.arange(len(x))
+            return np.stack([o for o, _ in every])[who, at], [np.stack(q)[who, at] for q in zip(*(c for _, c in every))]
+        one = np.zeros((len(x), len(self.spec.singles)))
+        cats = [np.zeros((len(x), self.spec.cards[j])) for j in self.spec.categories]
+        for k, e in enumerate(self.experts):
+            rows = np.flatnonzero(who == k)
+            o, c = e.decode(e.encode(x[rows]))
+            one[rows] = o
+            for out, q in zip(cats, c):
+                out[rows] = q
+        return one, cats
+
     def cheapest(self, x: np.ndarray, codes: np.ndarray) -> np.ndarray:
         """The expert of least loss for each row: allowed, as the mapping is stored."""
         return np.argmin([e.loss_rows(x, codes) for e in self.experts], axis=0)

@@ -23,6 +23,11 @@ def runs(df: DataFrame, order: str, col: str, part: str | None = None) -> DataFr
     return numbered.groupBy(*names).agg(F.first(col).alias("value"), F.min(order).alias("start"), F.count("*").alias("length"))
 
 
+def run_stats(df: DataFrame, order: str, col: str, part: str | None = None) -> DataFrame:
+    """(runs, n, mean_length, longest) of a column."""
+    return runs(df, order, col, part).agg(F.count("*").alias("runs"), F.sum("length").alias("n"), F.round(F.avg("length"), 6).alias("mean_length"), F.max("length").alias("longest"))
+
+
 def delta(df: DataFrame, order: str, col: str, part: str | None = None) -> DataFrame:
     """``df`` with ``delta``: the difference to the row before (the value itself in the first)."""
     w = Window.partitionBy(*([part] if part else [F.lit(0)])).orderBy(order)

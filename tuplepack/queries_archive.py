@@ -180,6 +180,57 @@ def _stream_windows(s: SparkSession, d: str) -> DataFrame:
 
 _add("stream_window_counts", _stream_windows, "SELECT strftime(time_bucket(INTERVAL 1 DAY, ts), '%Y-%m-%d') AS day, event_type, count(*) AS n FROM events GROUP BY 1, 2")
 
+def _counters(s: SparkSession, d: str) -> DataFrame:
+    """Running counts by user over the stream; the last row of each is its total."""
+    from tuplepack.streaming import state
+
+    df = table(s, d, "events")
+    parts, base = scratch(s), scratch(s)
+    df.repartitionByRange(3, "event_id").write.mode("overwrite").parquet(parts)
+    out = f"{base}/counters"
+    counters = state.key_counters(streams.events_stream(s, parts, df.schema))
+    q = counters.writeStream.outputMode("update").foreachBatch(lambda b, i: b.write.mode("overwrite").parquet(f"{out}/batch={i}")).option("checkpointLocation", f"{base}/cp").trigger(availableNow=True).start()
+    q.awaitTermination()
+    return s.read.parquet(out).groupBy("user_id").agg(F.max("n").alias("n"), F.round(F.max("total"), 4).alias("total"))
+
+
+_add("stream_key_counters", _counters, "SELECT user_id, count(*) AS n, round(sum(value), 4) AS total FROM events GROUP BY 1")
+
+
+def _packed(s: SparkSession, d: str) -> DataFrame:
+    """Status bits of each customer group packed by an aggregate and unpacked by a table function."""
+    from tuplepack.functions import packing
+
+    packing.register(s)
+    df = table(s, d, "orders").select(F.pmod("o_custkey", F.lit(10)).alias("g"), (F.col("o_orderstatus") == "F").cast("int").alias("bit"))
+    df.groupBy("g").agg(packing.pack_bits("bit").alias("blob")).createOrReplaceTempView("tuplepack_packed")
+    return s.sql("SELECT g, count(*) AS n, sum(bit) AS ones FROM tuplepack_packed, LATERAL unpack_bits(blob) GROUP BY g")
+
+
+_add("packed_bits", _packed, "SELECT o_custkey % 10 AS g, count(*) AS n, CAST(sum(CASE WHEN o_orderstatus = 'F' THEN 1 ELSE 0 END) AS BIGINT) AS ones FROM orders GROUP BY 1")
+
+
+def _full_training(s: SparkSession, d: str) -> DataFrame:
+    """Loss by step of synchronous training on the whole table."""
+    from tuplepack.model import distributed
+
+    df = workloads.text_statistics(s, d).drop("doc_id")
+    plan = plan_columns(df, 0.05)
+    _, losses = distributed.fit_sync(df, plan, search.spec_of(plan, 1, 1), steps=8, parts=2)
+    return s.createDataFrame([(i + 1, float(v)) for i, v in enumerate(losses)], "step long, loss double")
+
+
+_add("full_data_training", _full_training)
+_add("trial_grid", lambda s, d: _trials(s), "SELECT * FROM (VALUES (0, 1), (1, 1), (1, 2), (2, 1), (2, 2), (4, 1), (4, 2)) t(width, experts)")
+
+
+def _trials(s: SparkSession) -> DataFrame:
+    from tuplepack.functions import packing
+
+    packing.register(s)
+    return s.sql("SELECT * FROM trial_grid(4, 2)")
+
+
 # Baselines: their sizes have no SQL form.
 
 

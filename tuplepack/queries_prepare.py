@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 from tuplepack.baselines import bayesnet, fd, lossless
 from tuplepack.functions import dictionary, numeric, predicates, sampling
 from tuplepack.model import net
-from tuplepack.operators import codes, columnar, failures, profile
+from tuplepack.operators import codes, columnar, experts, failures, profile
 from tuplepack.plans.plan import ColumnPlan, TablePlan
 from tuplepack.workloads import dependent_keys, table
 
@@ -198,7 +198,12 @@ _add("code_to_int", lambda s, d: table(s, d, "orders").select("o_orderkey", code
 
 _RUNS = "WITH m AS (SELECT {o} AS pos, {v} AS value, {p} AS part, CASE WHEN lag({v}) OVER (PARTITION BY {p} ORDER BY {o}) = {v} THEN 0 ELSE 1 END AS fresh FROM {t}), g AS (SELECT *, sum(fresh) OVER (PARTITION BY part ORDER BY pos) AS run FROM m) SELECT CAST(run AS BIGINT) AS run, value, min(pos) AS start, count(*) AS length FROM g GROUP BY part, run, value"
 _add("rle_runs_orderstatus", lambda s, d: columnar.runs(table(s, d, "orders"), "o_orderkey", "o_orderstatus"), _RUNS.format(o="o_orderkey", v="o_orderstatus", p="0", t="orders"))
-_add("delta_totalday", lambda s, d: columnar.delta(table(s, d, "orders").select("o_orderkey", "o_custkey"), "o_orderkey", "o_custkey").select("o_orderkey", "delta"), "SELECT o_orderkey, o_custkey - coalesce(lag(o_custkey) OVER (ORDER BY o_orderkey), 0) AS delta FROM orders")
+_add(
+    "run_statistics",
+    lambda s, d: columnar.run_stats(table(s, d, "orders"), "o_orderkey", "o_orderstatus"),
+    f"SELECT count(*) AS runs, CAST(sum(length) AS BIGINT) AS n, round(avg(length), 6) AS mean_length, max(length) AS longest FROM ({_RUNS.format(o='o_orderkey', v='o_orderstatus', p='0', t='orders')})",
+)
+_add("delta_custkey", lambda s, d: columnar.delta(table(s, d, "orders").select("o_orderkey", "o_custkey"), "o_orderkey", "o_custkey").select("o_orderkey", "delta"), "SELECT o_orderkey, o_custkey - coalesce(lag(o_custkey) OVER (ORDER BY o_orderkey), 0) AS delta FROM orders")
 
 
 def _experts(s: SparkSession, d: str) -> DataFrame:
@@ -213,6 +218,13 @@ _add(
     lambda s, d: columnar.runs(_experts(s, d), "o_orderkey", "expert").agg(F.count("*").alias("label_runs"), F.sum("length").alias("n")).crossJoin(columnar.delta(_experts(s, d), "o_orderkey", "o_orderkey", "expert").agg(F.max("delta").alias("largest_delta"))),
     f"WITH r AS ({_RUNS.format(o='o_orderkey', v='expert', p='0', t=_EXPERTS)}), i AS (SELECT o_orderkey - coalesce(lag(o_orderkey) OVER (PARTITION BY expert ORDER BY o_orderkey), 0) AS delta FROM {_EXPERTS}) SELECT (SELECT count(*) FROM r) AS label_runs, (SELECT CAST(sum(length) AS BIGINT) FROM r) AS n, (SELECT max(delta) FROM i) AS largest_delta",
 )
+_BIN = "length(bin({}))"
+_add(
+    "expert_mapping_bits",
+    lambda s, d: experts.mapping_bits(_experts(s, d), row_id="o_orderkey"),
+    f"WITH r AS ({_RUNS.format(o='o_orderkey', v='expert', p='0', t=_EXPERTS)}), i AS (SELECT o_orderkey - coalesce(lag(o_orderkey) OVER (PARTITION BY expert ORDER BY o_orderkey), 0) AS delta FROM {_EXPERTS}) "
+    f"SELECT (SELECT CAST(sum({_BIN.format('length')} + {_BIN.format('greatest(value, 1)')}) AS BIGINT) FROM r) AS label_bits, (SELECT CAST(count(*) * {_BIN.format('max(delta)')} AS BIGINT) FROM i) AS index_bits",
+)
 _add("bitpack_width_custkey", lambda s, d: columnar.bitpack_width(table(s, d, "orders"), "o_custkey"), "SELECT min(o_custkey) AS lo, max(o_custkey) AS hi, CAST(length(bin(max(o_custkey) - min(o_custkey))) AS BIGINT) AS bits FROM orders")
 _ENT = ["o_orderstatus", "o_orderpriority"]
 _add(
