@@ -40,7 +40,7 @@ def _tidy(spark: SparkSession, rows: list[tuple]) -> DataFrame:
     return spark.createDataFrame(rows, "workload string, method string, threshold double, part string, bytes double, ratio double, seconds double")
 
 
-def compressed(df: DataFrame, path: str, plan: TablePlan, rows: int = 4000, widths=(1, 2), experts=(1,), opt: Options | None = None, linear: bool = False, seed: int = 42, stop: Stop = QUICK) -> tuple[dict, dict]:
+def compressed(df: DataFrame, path: str, plan: TablePlan, rows: int = 4000, widths=(0, 1, 2), experts=(1,), opt: Options | None = None, linear: bool = False, seed: int = 42, stop: Stop = QUICK) -> tuple[dict, dict]:
     """(bytes by part, seconds by phase) of a whole table, the model chosen on a sample."""
     opt = opt or Options()
     watch = metrics.Stopwatch()
@@ -49,7 +49,7 @@ def compressed(df: DataFrame, path: str, plan: TablePlan, rows: int = 4000, widt
         total = df.count()
         x = search.sample_codes(df, plan, rows, total, seed)
         if linear:
-            models = [search.train(x, plan, search.spec_of(plan, w, 1, linear=True), opt, seed, stop) for w in widths]
+            models = [search.train(x, plan, search.spec_of(plan, w, 1, linear=True), opt, seed, stop) for w in widths if w]
             sizes = [sum(archive.packed_size(*archive.encode_batch(x, plan, m, opt), m).values()) for m in models]
             model = models[int(np.argmin(sizes))]
         else:

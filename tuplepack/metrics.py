@@ -31,7 +31,7 @@ def part_of(column: str) -> str:
         return "codes"
     if column.startswith("f_") and column[2:].isdigit():
         return "failures"
-    if column.startswith("e_") and column[2:].isdigit():
+    if column == "esc":
         return "metadata"
     return "fallback"
 
@@ -67,7 +67,7 @@ def size_breakdown(spark: SparkSession, path: str) -> dict[str, int]:
     for name, n in listed.items():
         if name.endswith("decoder.bin"):
             out["decoder"] += n
-        elif name.endswith("manifest.json"):
+        elif name.endswith("manifest.json.gz"):
             out["metadata"] += n
         else:
             data += n

@@ -1,11 +1,12 @@
 """Compress and decompress.
 
 An archive is a folder: ``data`` (Parquet: row ids, expert labels, codes ``c_*``, failures ``f_*``,
-escapes ``e_*``, fallback columns), ``decoder.bin`` and, last, ``manifest.json``.
+escapes ``esc``, fallback columns), ``decoder.bin`` and, last, the gzipped manifest.
 """
 
 from __future__ import annotations
 
+import gzip
 import io
 import json
 from dataclasses import dataclass, field
@@ -24,6 +25,7 @@ from tuplepack.operators import encode, failures
 from tuplepack.plans import files
 from tuplepack.plans.plan import TablePlan
 
+MANIFEST = "manifest.json.gz"
 LAYOUTS = ("labelled", "grouped", "unordered")
 
 
@@ -132,10 +134,13 @@ def _narrow(f: np.ndarray) -> np.ndarray:
 
 
 def choose_digits(x: list[np.ndarray], plan: TablePlan, net, opt: Options, first: int = 4) -> FixedModel:
-    """Cut the codes byte by byte (from ``first``; the integer decoder takes no more) while the total falls."""
+    """Cut the codes byte by byte (from ``first``; the integer decoder takes no more) while the total falls.
+
+    A last cut leaves one decimal, half a byte: enough where columns have few buckets.
+    """
     best, least = None, None
-    for n_bytes in range(first, 0, -1):
-        model = fixedpoint.freeze(net, fixedpoint.digits_of(n_bytes))
+    for digits in [*(fixedpoint.digits_of(n) for n in range(first, 0, -1)), 1]:
+        model = fixedpoint.freeze(net, digits)
         total = sum(packed_size(*encode_batch(x, plan, model, opt), model).values())
         if least is not None and total >= least:
             break
@@ -151,7 +156,8 @@ def _data_schema(source: DataFrame, plan: TablePlan, model: FixedModel) -> T.Str
     fields += [T.StructField("expert", T.ByteType())]
     fields += [T.StructField(f"c_{i}", T.IntegerType()) for i in range(model.spec.code_width)]
     fields += [T.StructField(f"f_{i}", T.LongType()) for i in range(len(plan.modelled))]
-    fields += [by[f"e_{i}"] for i in range(len(plan.modelled))]
+    if plan.modelled:
+        fields.append(by["esc"])
     return T.StructType(fields + [by[c] for c in plan.fallback])
 
 
@@ -159,7 +165,11 @@ def encoded_rows(df: DataFrame, plan: TablePlan, model: FixedModel, opt: Options
     """Row ids, experts, codes, failures, escapes and fallback columns of a table; no shuffle."""
     coded = encode.encode_table(rowid.attach(df, "__row_id"), plan, ["__row_id", *plan.fallback])
     n, fb = len(plan.modelled), plan.fallback
-    coded = coded.select("__row_id", *[f"x_{i}" for i in range(n)], *[f"e_{i}" for i in range(n)], *[F.col(f"`{c}`") for c in fb])
+    # escapes are few: one column of (column number, value as text) instead of a column each
+    every = F.array(*[F.struct(F.lit(i).alias("i"), F.col(f"e_{i}").cast("string").alias("v")) for i in range(n)])
+    some = F.filter(every, lambda e: e["v"].isNotNull())
+    esc = [F.when(F.size(some) > 0, some).alias("esc")] if n else []
+    coded = coded.select("__row_id", *[f"x_{i}" for i in range(n)], *esc, *[F.col(f"`{c}`") for c in fb])
     schema = _data_schema(coded, plan, model)
     sent = df.sparkSession.sparkContext.broadcast((plan, model, opt))
 
@@ -192,12 +202,12 @@ def compress(df: DataFrame, path: str, plan: TablePlan, model: FixedModel, opt:
     if not single and opt.layout != "labelled":
         # the id range spreads an expert that has most tuples over many tasks
         rows = rows.repartitionByRange("expert", "row_id").sortWithinPartitions("expert", "row_id")
-    files.delete(spark, f"{path}/manifest.json")
+    files.delete(spark, f"{path}/{MANIFEST}")
     writer = rows.drop(*drop).write.mode("overwrite").option("compression", opt.codec).option("parquet.writer.version", "PARQUET_2_0")
     writer.parquet(f"{path}/data")
     files.put(spark, f"{path}/decoder.bin", model.to_bytes())
     manifest = {"plan": json.loads(plan.to_json()), "layout": opt.layout, "categories": opt.categories, "tolerance": opt.tolerance, "version": 1}
-    files.put(spark, f"{path}/manifest.json", json.dumps(manifest).encode())
+    files.put(spark, f"{path}/{MANIFEST}", gzip.compress(json.dumps(manifest).encode(), 9, mtime=0))
 
 
 @dataclass
@@ -209,7 +219,7 @@ class Archive:
 
 
 def open_archive(spark: SparkSession, path: str) -> Archive:
-    m = json.loads(files.get(spark, f"{path}/manifest.json"))
+    m = json.loads(gzip.decompress(files.get(spark, f"{path}/{MANIFEST}")))
     plan = TablePlan.from_json(json.dumps(m["plan"]))
     model = FixedModel.from_bytes(files.get(spark, f"{path}/decoder.bin"))
     return Archive(path, plan, model, Options(m["layout"], m["categories"], tolerance=m["tolerance"]))
@@ -225,12 +235,12 @@ def codes(spark: SparkSession, path: str, columns: list[str] | None = None) -> D
     k = model.spec.code_width if wanted else 0
     has = set(data.columns)
     cols = [c for c in ("row_id",) if c in has]
-    src = data.select(*cols, *(["expert"] if "expert" in has else [F.lit(0).cast("byte").alias("expert")]), *[f"c_{i}" for i in range(k)], *[f"f_{i}" for i in wanted], *[f"e_{i}" for i in wanted], *[F.col(f"`{c}`") for c in keep])
+    src = data.select(*cols, *(["expert"] if "expert" in has else [F.lit(0).cast("byte").alias("expert")]), *[f"c_{i}" for i in range(k)], *[f"f_{i}" for i in wanted], *(["esc"] if wanted else []), *[F.col(f"`{c}`") for c in keep])
     if not wanted:
         return src.drop("expert")
     n = len(cols)
     by = {f.name: f for f in src.schema}
-    schema = T.StructType([by[c] for c in cols] + [T.StructField(f"x_{i}", T.LongType()) for i in wanted] + [by[f"e_{i}"] for i in wanted] + [by[c] for c in keep])
+    schema = T.StructType([by[c] for c in cols] + [T.StructField(f"x_{i}", T.LongType()) for i in wanted] + [by["esc"]] + [by[c] for c in keep])
     sent = spark.sparkContext.broadcast((plan, model, opt))
 
     def run(it):
@@ -242,7 +252,13 @@ def codes(spark: SparkSession, path: str, columns: list[str] | None = None) -> D
             x = decode_batch(expert, stored, wrong, plan, model, opt)
             yield pa.RecordBatch.from_arrays([*b.columns[:n], *(pa.array(x[j]) for j in wanted), *b.columns[n + 1 + k + len(wanted) :]], names=schema.names)
 
-    return src.mapInArrow(run, schema)
+    out = src.mapInArrow(run, schema)
+    return out.withColumns({f"e_{i}": _escape(i, plan.modelled[i].spark_type) for i in wanted}).drop("esc")
+
+
+def _escape(i: int, spark_type: str) -> Column:
+    """The escaped value of a column in this row, if it has one."""
+    return F.get(F.filter("esc", lambda e: e["i"] == i), F.lit(0))["v"].cast(spark_type)
 
 
 def decompress(spark: SparkSession, path: str, columns: list[str] | None = None, where: Column | None = None, with_row_id: bool = False, ordered: bool = False) -> DataFrame:

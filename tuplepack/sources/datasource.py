@@ -6,6 +6,7 @@ is a partition, decoded where it is read.
 
 from __future__ import annotations
 
+import gzip
 import json
 
 import numpy as np
@@ -80,5 +81,5 @@ def load_codes(spark: SparkSession, path: str, columns: list[str]):
     wanted = [i for i, p in enumerate(a.plan.modelled) if p.name in columns]
     data = [n for n in files.sizes(spark, f"{path}/data") if n.endswith(".parquet")]
     r = spark.read.format("tuplepack").option("wanted", json.dumps(wanted)).option("files", json.dumps(data))
-    r = r.option("manifest", files.get(spark, f"{path}/manifest.json").decode()).option("decoder", files.get(spark, f"{path}/decoder.bin").hex())
+    r = r.option("manifest", gzip.decompress(files.get(spark, f"{path}/{archive.MANIFEST}")).decode()).option("decoder", files.get(spark, f"{path}/decoder.bin").hex())
     return r.load(), a
