@@ -20,20 +20,23 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
     cur = settle(
         edges.select(F.greatest(a, b).alias("u"), F.least(a, b).alias("v")).where("u <> v").distinct()
     )
+    def digest(edges: DataFrame):
+        return edges.agg(F.count("*"), F.sum(F.hash("u", "v").cast("long"))).first()
+
+    seen = digest(cur)
     for _ in range(max_rounds):
+        # both sides of the joins are written tables, so the engine can split the rows of a hub
         both = cur.select("u", "v").union(cur.select(F.col("v").alias("u"), F.col("u").alias("v")))
-        low = both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m"))
-        large = both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct()
-        mins = large.groupBy("u").agg(F.min("v").alias("m"))
-        small = (
-            large.join(mins, "u")
-            .select(F.explode(F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))).alias("e"))
-            .select("e.u", "e.v").where("u <> v").distinct()
-        )
+        low = settle(both.groupBy("u").agg(F.min("v").alias("m")).select("u", F.least("u", "m").alias("m")))
+        large = settle(both.where("v > u").join(low, "u").select(F.col("v").alias("u"), F.col("m").alias("v")).where("u <> v").distinct())
+        mins = settle(large.groupBy("u").agg(F.min("v").alias("m")))
+        ends = F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))
+        small = large.join(mins, "u").select(F.explode(ends).alias("e")).select("e.u", "e.v").where("u <> v").distinct()
         nxt = settle(small)
-        same = nxt.agg(F.count("*"), F.sum(F.hash("u", "v").cast("long"))).first() == cur.agg(F.count("*"), F.sum(F.hash("u", "v").cast("long"))).first()
-        drop_settled(cur)
-        cur = nxt
+        for done in (low, large, mins, cur):
+            drop_settled(done)
+        now = digest(nxt)
+        cur, same, seen = nxt, now == seen, now
         if same:
             break
     else:
