@@ -194,6 +194,26 @@ def test_near_duplicate_edges(spark):
     assert neardup.keep_one(df.limit(0)).count() == 0
 
 
+def test_near_duplicates_that_differ_in_one_piece(spark):
+    rng = random.Random(8)
+    vocab = ["".join(rng.choice("abcdefghij") for _ in range(6)) for _ in range(4000)]
+    weights = [1 / (i + 1) for i in range(len(vocab))]
+    grams = lambda t: {tuple(t[i : i + 5]) for i in range(len(t) - 4)}
+    texts, alike = [], set()
+    for i in range(120):
+        t = rng.choices(vocab, weights, k=rng.randrange(100, 600))
+        piece = rng.choices(vocab, weights, k=int(len(t) * rng.uniform(0.15, 0.24)))
+        at = rng.randrange(len(t))
+        other = (t + piece, piece + t, t[:at] + piece + t[at:], t[: len(t) - int(len(piece) * 0.8)])[i % 4]
+        a, b = grams(t), grams(other)
+        if len(a & b) >= 0.8 * len(a | b):
+            alike.add(2 * i + 1)
+        texts += [" ".join(t), " ".join(other)]
+    assert len(alike) > 60
+    kept = {r.doc_id for r in neardup.keep_one(docs_of(spark, texts)).collect()}
+    assert set(range(len(texts))) - kept == alike
+
+
 # 3: quality.
 
 

@@ -1,11 +1,14 @@
-"""One document of each near-duplicate group stays: SimHash with covering anchors, then exact similarity.
+"""One document of each near-duplicate group stays: SimHash anchors and min-hash bands, then exact similarity.
 
 Candidates are pairs of distinct texts whose word-set SimHash, in one of several independent tables,
-lies within the anchors' threshold on the covered bits; each candidate pair is tested by the Jaccard
-similarity of its five-word shingle sets. Texts with equal word sequences form a class beforehand, so
+lies within the anchors' threshold on the covered bits, and pairs whose shingle sets agree in all the
+minima of a band; each candidate pair is tested by the Jaccard similarity of its five-word shingle
+sets. Texts with equal word sequences form a class beforehand, so
 copies never meet each other. Words, not shingles, feed the candidate fingerprint: an edited word
 changes five of the shingles but one of the words, so pairs of similarity 0.8 stay within a few bits;
-each word counts once, so that texts of one language are not alike for their frequent words.
+each word counts once, so that texts of one language are not alike for their frequent words. A
+difference in one piece (a paragraph added, a tail cut off) brings many new words at once, beyond what
+the anchors cover; the bands see the shingle sets alone, so where the texts differ does not matter.
 """
 
 from __future__ import annotations
@@ -27,6 +30,9 @@ TABLES = 6
 #: Texts in a block of the exact comparison.
 BLOCK_TEXTS = 128
 THRESHOLD = 2
+#: A pair of similarity s shares no band with probability (1 - s ** BAND_ROWS) ** BANDS: 5e-7 at 0.8.
+BANDS = 48
+BAND_ROWS = 6
 
 
 def _digest(text: str | None) -> bytes:
@@ -60,18 +66,38 @@ def word_set_fingerprints(texts: list, tables: int = TABLES) -> np.ndarray:
     return out
 
 
+def band_keys(texts: list, k: int = SHINGLE) -> np.ndarray:
+    """64-bit keys (texts x BANDS): each hashes BAND_ROWS minima of the set of shingles under different hashes."""
+    h, counts = C.shingle_hashes(texts, k)
+    out = np.zeros((len(texts), BANDS), np.uint64)
+    full = np.flatnonzero(counts)
+    if not len(full):
+        return out.view(np.int64)
+    first = (np.cumsum(counts) - counts)[full]
+    odd = np.random.default_rng(BANDS).integers(1 << 62, 1 << 63, (BANDS, BAND_ROWS)).astype(np.uint64) << np.uint64(1) | np.uint64(1)
+    with np.errstate(over="ignore"):
+        for band in range(BANDS):
+            key = np.full(len(full), band + 1, np.uint64)
+            for a in odd[band]:
+                key = (key ^ np.minimum.reduceat(h * a, first)) * C.P1
+                key ^= key >> np.uint64(29)
+            out[full, band] = key
+    return out.view(np.int64)
+
+
 def classes(docs: DataFrame, id_col: str, text: str) -> DataFrame:
-    """(cls, id, n, words) with the lowest id (nulls last) and the rows of each class of equal word sequences."""
+    """(cls, id, n, words, bands) with the lowest id (nulls last) and the rows of each class of equal word sequences."""
     src = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(2**63 - 1)), F.col(text))
 
     def run(it):
         for b in C.batches(it):
             texts = b.column(1).to_pylist()
             words = np.ascontiguousarray(covered_words(word_set_fingerprints(texts)).T).view(np.int64)
-            yield pa.RecordBatch.from_arrays([pa.array([_digest(t) for t in texts], pa.binary()), b.column(0), pa.array(list(words), pa.list_(pa.int64()))], names=["cls", "id", "words"])
+            bands = band_keys(texts)
+            yield pa.RecordBatch.from_arrays([pa.array([_digest(t) for t in texts], pa.binary()), b.column(0), *(pa.array(list(x), pa.list_(pa.int64())) for x in (words, bands))], names=["cls", "id", "words", "bands"])
 
-    rows = src.mapInArrow(run, "cls binary, id long, words array<long>")
-    one = rows.groupBy("cls").agg(F.min("id").alias("id"), F.count("*").alias("n"), F.min("words").alias("words"))
+    rows = src.mapInArrow(run, "cls binary, id long, words array<long>, bands array<long>")
+    one = rows.groupBy("cls").agg(F.min("id").alias("id"), F.count("*").alias("n"), F.min("words").alias("words"), F.min("bands").alias("bands"))
     return one.withColumn("num", F.monotonically_increasing_id())
 
 
@@ -164,6 +190,55 @@ def anchor_links(it, threshold: int = THRESHOLD, most: int = 1024):
         yield out()
 
 
+def band_links(reps: DataFrame) -> DataFrame:
+    """(a, b) forests over ``num`` of the texts that share a band; ``reps`` has num and bands (array).
+
+    Each batch links its own texts first and sends one text for every key, so a key gets no more rows
+    than there are batches, however large a group of near copies is.
+    """
+
+    def local(it):
+        for b in it:
+            if not b.num_rows:
+                continue
+            num, keys = np.repeat(b.column(0).to_numpy(), BANDS), b.column(1).flatten().to_numpy()
+            order = np.argsort(keys, kind="stable")
+            num, keys = num[order], keys[order]
+            same = keys[1:] == keys[:-1]
+            child, root = forest(num[1:][same], num[:-1][same])
+            lone = np.concatenate(([True], ~same))
+            keys, num = keys[lone], num[lone]
+            if len(child):
+                by = np.argsort(child)
+                at = np.minimum(np.searchsorted(child[by], num), len(child) - 1)
+                num = np.where(child[by][at] == num, root[by][at], num)
+            # a link travels under a key of its own
+            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in ((keys, child), (num, child), (num, root))], names=["key", "a", "b"])
+
+    def meet(it):
+        last, pend, size = None, [], 0
+        for b in it:
+            if not b.num_rows:
+                continue
+            key, x, y = (b.column(i).to_numpy() for i in range(3))
+            pend.append((x[x != y], y[x != y]))
+            if last is not None:
+                key, y = np.concatenate(([last[0]], key)), np.concatenate(([last[1]], y))
+            same = key[1:] == key[:-1]
+            pend.append((y[1:][same], y[:-1][same]))
+            last, size = (key[-1], y[-1]), size + len(pend[-1][0]) + len(pend[-2][0])
+            if size > 500_000:
+                pend = [forest(np.concatenate([p for p, _ in pend]), np.concatenate([q for _, q in pend]))]
+                size = len(pend[0][0])
+        if size:
+            a, b = forest(np.concatenate([p for p, _ in pend]), np.concatenate([q for _, q in pend]))
+            yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
+        C.give_back()
+
+    sent = reps.select("num", "bands").mapInArrow(local, "key long, a long, b long")
+    return sent.repartition(C.task_count(reps), "key").sortWithinPartitions("key").mapInArrow(meet, "a long, b long")
+
+
 def candidates(reps: DataFrame) -> DataFrame:
     """(a, b) forests over ``num`` of the texts that meet at an anchor; ``reps`` has num and words (array)."""
     pairs = len(_block_pairs(TABLES))
@@ -263,7 +338,7 @@ def near_links(docs: DataFrame, reps: DataFrame, id_col: str = "doc_id", text: s
     A component is cut into blocks of about BLOCK_TEXTS texts by hash; every pair of blocks is a group of
     bounded size, so no task meets a whole component, and every pair of its texts is compared.
     """
-    comp = C.settle(components(candidates(reps)))
+    comp = C.settle(components(candidates(reps).unionByName(band_links(reps))))
     sizes = comp.groupBy("root").agg(F.ceil(F.count("*") / BLOCK_TEXTS).cast("int").alias("blocks"))
     placed = comp.join(sizes, "root").select(F.col("node").alias("num"), "root", "blocks", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int").alias("block"))
     sets = shingle_sets(docs, reps.select("cls", "id", "num").join(comp.select(F.col("node").alias("num")), "num"), id_col, text, k)
