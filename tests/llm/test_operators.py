@@ -504,6 +504,31 @@ def test_repeats_match_brute_force(spark, documents):
         assert [(s.start, s.end) for s in r.removed] == spans
 
 
+def test_shared_windows_of_fifty_words_are_cut(spark):
+    rng = random.Random(9)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(4))
+    docs = [[word() for _ in range(rng.randrange(60, 200))] for _ in range(12)]
+    for _ in range(60):  # passages that begin and end anywhere
+        source, size = rng.choice([d for d in docs if len(d) >= 60]), rng.randrange(50, 60)
+        at = rng.randrange(len(source) - size + 1)
+        docs.append([*(word() for _ in range(rng.randrange(30))), *source[at : at + size], *(word() for _ in range(rng.randrange(30)))])
+    # no marks in the first half; in the rest other capitals and line breaks than where the words come from
+    texts = [" ".join(d) if i < 36 else "".join((w.title() if rng.random() < 0.1 else w) + rng.choice("    \n") for w in d) for i, d in enumerate(docs)]
+    seen, checked = set(), 0
+    removed = {r.doc_id: r.removed for r in linededup.cut_repeats(docs_of(spark, texts)).collect()}
+    for i, t in enumerate(texts):
+        at = [m.start() for m in re.finditer(r"\S+", t)]
+        gone = [any(s.start <= a < s.end for s in removed[i]) for a in at]
+        windows = [tuple(docs[i][k : k + 50]) for k in range(len(at) - 49)]
+        for k, w in enumerate(windows):
+            if w in seen:
+                checked += 1
+                assert sum(gone[k : k + 50]) >= 30
+        seen |= set(windows)
+        assert all(not x for x in removed[i]) or i >= 12
+    assert checked >= 60
+
+
 def test_repeated_rows_count_as_one(spark):
     text = "Some words that go on for quite a while and then some more of them follow here. " * 3
     df = spark.createDataFrame([(1, text, "s"), (1, text, "s"), (None, text, "s")], "doc_id long, text string, source string")

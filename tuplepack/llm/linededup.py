@@ -2,9 +2,11 @@
 
 A text is cut into segments at line breaks, after sentence marks and before capitalised words. The
 unit that starts at a segment runs to the first later segment end at which it has ``unit_words``
-words or more. Units are normalised (lower case, single spaces) and digested to 128 bits. A unit
-whose earliest document (by doc_id, nulls last, then text hash) is another one is a repeat. Segments
-covered by repeats form runs; runs of ``min_words`` words or more are cut out, the rest stays as it
+words or more. Passages may begin and end anywhere, so the words themselves choose further units: of
+every ``WINDOW`` successive runs of ``unit_words`` words the one of least hash is a unit. Any shared
+passage of 50 words thus has units that cover 30 of its words or more, whatever its marks. Units are
+normalised (lower case, single spaces) and digested to 128 bits. A unit whose earliest document (by
+doc_id, nulls last, then text hash) is another one is a repeat. Words covered by repeats form runs; runs of ``min_words`` words or more are cut out, the rest stays as it
 was, with the original offsets of what was cut.
 """
 
@@ -14,7 +16,9 @@ import re
 import sys
 import unicodedata
 from bisect import bisect_right
+from zlib import crc32
 
+import numpy as np
 import pyarrow as pa
 import xxhash
 from pyspark.sql import DataFrame, SparkSession
@@ -25,6 +29,8 @@ from tuplepack.llm import _common as C
 
 UNIT_WORDS = 16
 MIN_WORDS = 30
+#: Of so many successive runs of words one is a unit: 50 - 2 * (WINDOW - 1) = MIN_WORDS.
+WINDOW = 11
 
 
 def _upper_class() -> str:
@@ -40,6 +46,7 @@ def _upper_class() -> str:
     return "".join(f"{chr(a)}-{chr(b)}" if a < b else chr(a) for a, b in ranges)
 
 
+_WORD = re.compile(r"\S+")
 _CUT = re.compile(rf"\s*\n\s*|(?<=[.!?。！？…])\s+|\s+(?=[{_upper_class()}])")
 
 
@@ -65,13 +72,13 @@ def segments(text: str) -> tuple[list[int], list[list[str]]]:
 
 
 def units(words: list[list[str]], unit_words: int) -> list[tuple[int, int, bytes]]:
-    """(first segment, last segment, digest) of each unit; texts below ``unit_words`` words have none.
+    """(first word, end word, digest) of each unit; texts below ``unit_words`` words have none.
 
-    A segment at which no unit ends gets one more, counted backwards from it, so that the last
+    First the units of segments, then those that the words choose. A segment at which no unit ends gets one more, counted backwards from it, so that the last
     segment of a repeated passage is covered too.
     """
     n, spans = len(words), []
-    flat = [" ".join(w) for w in words]
+    flat = [x for w in words for x in w]
     upto = [0]
     for w in words:
         upto.append(upto[-1] + len(w))
@@ -86,7 +93,27 @@ def units(words: list[list[str]], unit_words: int) -> list[tuple[int, int, bytes
     for j in range(1, n + 1):
         if j not in ends and upto[j] >= unit_words:
             spans.append((bisect_right(upto, upto[j] - unit_words) - 1, j))
-    return [(i, j - 1, xxhash.xxh3_128_digest("\n".join(flat[i:j]))) for i, j in spans]
+    spans = [(upto[i], upto[j]) for i, j in spans]
+    known = set(spans)
+    spans += [x for p in chosen(flat, unit_words) if (x := (p, p + unit_words)) not in known]
+    return [(i, j, xxhash.xxh3_128_digest(" ".join(flat[i:j]).encode("utf-8", "surrogatepass"))) for i, j in spans]
+
+
+def chosen(flat: list[str], unit_words: int, window: int = WINDOW) -> list[int]:
+    """Where the run of ``unit_words`` words has the least hash (the last of equals) of ``window`` successive ones."""
+    n = len(flat) - unit_words + 1
+    if n < window:
+        return []
+    h = np.fromiter(map(crc32, " ".join(flat).encode("utf-8", "surrogatepass").split(b" ")), np.uint64, len(flat))
+    with np.errstate(over="ignore"):
+        h = (h + np.uint64(1)) * C.P1
+        h ^= h >> np.uint64(31)
+        g = np.zeros(n, np.uint64)
+        for k in range(unit_words):
+            g = g * C.P2 + h[k : k + n]
+        g = (g ^ g >> np.uint64(29)) * C.P3
+    last = np.lib.stride_tricks.sliding_window_view(g, window)[:, ::-1].argmin(1)
+    return np.unique(np.arange(n - window + 1) + window - 1 - last).tolist()
 
 
 def _keyed(docs: DataFrame, id_col: str, text: str) -> list:
@@ -114,7 +141,8 @@ def find_repeats(docs: DataFrame, unit_words: int = UNIT_WORDS, id_col: str = "d
                         hi.append(int.from_bytes(d[8:], "little", signed=True))
             yield pa.RecordBatch.from_arrays([pa.array(x, t) for x, t in ((lo, pa.int64()), (hi, pa.int64()), (ids, pa.int64()), (ths, pa.int64()), (nos, pa.int32()))], names=["lo", "hi", "__id", "__th", "no"])
 
-    unit = C.settle(src.mapInArrow(cut, "lo long, hi long, __id long, __th long, no int"))
+    # one exchange serves the aggregation and the join
+    unit = C.settle(src.mapInArrow(cut, "lo long, hi long, __id long, __th long, no int")).repartition("lo", "hi")
     first = (
         unit.groupBy("lo", "hi")
         .agg(F.min(F.struct("__id", "__th")).alias("first"), F.max(F.struct("__id", "__th")).alias("last"))
@@ -163,21 +191,22 @@ def cut_repeats(docs: DataFrame, unit_words: int = UNIT_WORDS, min_words: int =
 
 def cut_spans(text: str, late: set[int], unit_words: int, min_words: int) -> list[tuple[int, int]]:
     """Offsets of the runs to cut, given the numbers of the repeated units (first number of each digest in the text)."""
-    starts, words = segments(text)
+    words = segments(text)[1]
+    starts = [m.start() for m in _WORD.finditer(text)]
+    n = len(starts)
     number: dict[bytes, int] = {}
-    hit = [False] * len(words)
+    hit = bytearray(n)
     for no, (i, j, d) in enumerate(units(words, unit_words)):
         if number.setdefault(d, no) in late:
-            for s in range(i, j + 1):
-                hit[s] = True
-    out, s, n = [], 0, len(words)
+            hit[i:j] = b"\1" * (j - i)
+    out, s = [], 0
     ends = [*starts[1:], len(text)]
     while s < n:
         e = s
         while e < n and hit[e]:
             e += 1
-        if e > s and sum(len(words[x]) for x in range(s, e)) >= min_words:
-            out.append((starts[s], ends[e - 1]))
+        if e - s >= max(min_words, 1):
+            out.append((starts[s] if s else 0, ends[e - 1]))
         s = max(e, s + 1)
     return out
 
