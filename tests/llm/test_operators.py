@@ -345,6 +345,14 @@ def test_training_raises_the_likelihood(spark, documents):
     assert pseudolm.score(odd.limit(0), *pseudolm.train(odd.limit(0)), ["doc_id"]).count() == 0
 
 
+def test_every_position_is_a_training_target(spark):
+    cycle = " ".join(f"w{k}" for k in range(16))
+    df = docs_of(spark, [" ".join([cycle] * 100)] * 130)
+    mean = pseudolm.score(df, *pseudolm.train(df), ["doc_id"]).agg(F.sum("log_likelihood") / F.sum("n_tokens")).first()[0]
+    assert mean > np.log(1 / 16) + 0.5  # each word keeps to one residue of 16 and is learned nonetheless
+
+
+
 # 6: pages.
 
 

@@ -24,8 +24,8 @@ VOCAB = 4096  # with the buckets of the others
 WIDE = 64  # classes, and words in a class
 EMBED = 12
 HIDDEN = 32
-STRIDE = 16  # a round trains on every STRIDE-th position
-ROUNDS = 2
+STRIDE = 2  # a round trains on every STRIDE-th position, each round on another residue
+ROUNDS = STRIDE  # so every token is a target once
 #: Tokens behind each training task; the number of tasks follows the corpus.
 TASK_TOKENS = 2_000_000
 BATCH = 1024
