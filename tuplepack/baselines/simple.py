@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.ml.clustering import KMeans
 from pyspark.ml.feature import PCA, VectorAssembler
 from pyspark.sql import DataFrame
@@ -19,15 +20,16 @@ def tree_outliers(df: DataFrame, plan: TablePlan, sample_rows: int = 10_000, see
     """Each column is predicted by the majority value given its best single predictor; misses are stored.
 
     The predictors form a tree (a column predicts only later ones); sizes count misses at the width of
-    a value and its position, and the cells of the prediction tables.
+    a value and its position, and the cells of the prediction tables. The tree is chosen on a sample;
+    misses and cells are counted over all rows.
     """
     total = df.count()
     x = sample_codes(df, plan, sample_rows, total, seed)
     m = len(plan.modelled)
     n = len(x[0]) if m else 0
     order = sorted(range(m), key=lambda i: (plan.modelled[i].nodes, i))
-    bits = 0.0
-    misses = 0
+    coded = encode.encode_table(df, plan)
+    tallies = None
     for k, i in enumerate(order):
         width = max(1, int(plan.modelled[i].nodes - 1).bit_length())
         best = None
@@ -40,16 +42,24 @@ def tree_outliers(df: DataFrame, plan: TablePlan, sample_rows: int = 10_000, see
             miss = n - sum(top.values())
             cost = miss * (width + 1) * total / max(n, 1) + len(top) * CELL_BYTES * 8
             if best is None or cost < best[0]:
-                best = (cost, miss)
-        bits += min(best[0], width * total) + total  # a bit a row tells misses
-        misses += best[1]
-    return {"total": bits / 8, "miss_share": misses / max(1, n * m)}
+                best = (cost, j)
+        key = F.lit(0) if best[1] is None else F.greatest(F.col(f"x_{best[1]}"), F.lit(-1))
+        tops = coded.groupBy(key.alias("g"), F.col(f"x_{i}").alias("v")).agg(F.count("*").alias("n")).groupBy("g").agg(F.max("n").alias("n"))
+        row = tops.agg(F.lit(i).alias("i"), F.coalesce(F.sum("n"), F.lit(0)).alias("kept"), F.count("*").alias("cells"))
+        tallies = row if tallies is None else tallies.unionAll(row)
+    bits = 0.0
+    misses = 0
+    for i, kept, cells in tallies.collect() if m else []:
+        width = max(1, int(plan.modelled[i].nodes - 1).bit_length())
+        bits += min((total - kept) * (width + 1) + cells * CELL_BYTES * 8, width * total) + total  # a bit a row tells misses
+        misses += total - kept
+    return {"total": bits / 8, "miss_share": misses / max(1, total * m)}
 
 
 def representative_rows(df: DataFrame, plan: TablePlan, k: int = 16, rounds: int = 5, sample_rows: int = 5_000, seed: int = 42) -> dict[str, float]:
     """Rows are described by the closest of ``k`` representative rows and the columns where they differ.
 
-    Representatives are refitted to the majority (categories) or median (numbers) of their rows.
+    Representatives are refitted on a sample to the majority of their rows; then all rows are described.
     """
     total = df.count()
     x = sample_codes(df, plan, sample_rows, total, seed)
@@ -65,10 +75,24 @@ def representative_rows(df: DataFrame, plan: TablePlan, k: int = 16, rounds: int
                 if len(mine):
                     v, c = np.unique(mine[:, j], return_counts=True)
                     reps[r, j] = v[c.argmax()]
-    wrong = (m != reps[near]) if n else m
     widths = np.array([max(1, int(p.nodes - 1).bit_length()) for p in plan.modelled])
-    bits = ((wrong * widths).sum() + n * (m.shape[1] + np.ceil(np.log2(max(2, len(reps)))))) * total / max(n, 1)
-    return {"total": float(bits / 8 + len(reps) * widths.sum() / 8), "miss_share": float(wrong.mean()) if n else 0.0}
+    cols = len(plan.modelled)
+
+    def describe(it):
+        for b in it:
+            if b.num_rows:
+                all_x = np.stack([c.to_numpy(zero_copy_only=False) for c in b.columns], 1)
+                for i in range(0, len(all_x), 2_000):
+                    x = all_x[i : i + 2_000]
+                    wrong = x != reps[(x[:, None, :] != reps[None]).sum(2).argmin(1)]
+                    yield pa.RecordBatch.from_arrays([pa.array([int(wrong.sum())]), pa.array([int((wrong * widths).sum())])], names=["wrong", "bits"])
+
+    wrong = bits = 0
+    if n:
+        coded = encode.encode_table(df, plan).select(*[f"x_{i}" for i in range(cols)])
+        wrong, bits = coded.mapInArrow(describe, "wrong long, bits long").agg(F.sum("wrong"), F.sum("bits")).first()
+        bits += total * (cols + np.ceil(np.log2(max(2, len(reps)))))
+    return {"total": float(bits / 8 + len(reps) * widths.sum() / 8), "miss_share": wrong / (total * cols) if n else 0.0}
 
 
 def kmeans_labels(df: DataFrame, plan: TablePlan, k: int, seed: int = 42) -> DataFrame:
