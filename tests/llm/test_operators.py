@@ -323,36 +323,109 @@ def test_network_gradient_and_probabilities():
         b = n.step(ctx, t)[0]
         n.p[k][i] = old
         assert g[k][i] == pytest.approx((a - b) / 2e-5, rel=1e-4)
-    every = n.log_probs(np.repeat(ctx[:1], pseudolm.VOCAB, 0), np.arange(pseudolm.VOCAB))
+    every = n.log_probs(np.repeat(ctx[:1], pseudolm.OWN + 1, 0), np.arange(pseudolm.OWN + 1))
     assert np.exp(every.astype(float)).sum() == pytest.approx(1, abs=1e-3)
 
 
+def test_listed_words_are_found():
+    rng = np.random.default_rng(1)
+    h = np.unique(np.concatenate((rng.integers(0, 1 << 63, 5000).astype(np.uint64), np.arange(300, dtype=np.uint64), np.uint64(2**64 - 1) - np.arange(300, dtype=np.uint64))))
+    rng.shuffle(h)
+    vocab = pseudolm.Vocabulary(h[:4000])
+    assert vocab.find(h).tolist() == [*range(4000), *[-1] * (len(h) - 4000)]
+    assert pseudolm.Vocabulary(h[:0]).find(h[:3]).tolist() == [-1] * 3
+
+
 def test_contexts_stay_inside_documents():
     p = pseudolm.WindowNet.PAD
     got = pseudolm.contexts(np.array([1, 2, 3, 9]), np.array([3, 0, 1]))
     assert got.tolist() == [[p, p, 2, 3], [p, 1, 3, p], [1, 2, p, p], [p, p, p, p]]
 
 
-def test_training_raises_the_likelihood(spark, documents):
-    big = documents.unionByName(documents).unionByName(documents)
-    vocab, before = pseudolm.train(big, rounds=0)
-    _, after = pseudolm.train(big, rounds=2, stride=4)
-    mean = lambda net: pseudolm.score(documents, vocab, net, ["doc_id"]).agg(F.sum("log_likelihood") / F.sum("n_tokens")).first()[0]
-    assert mean(after) > mean(before) + 0.01
-    odd = spark.createDataFrame([(1, None), (2, ""), (None, "word")], "doc_id long, text string")
-    out = {r.doc_id: r for r in pseudolm.score(odd, vocab, after, ["doc_id"]).collect()}
-    assert out[1].log_likelihood == out[2].log_likelihood == 0 and out[1].mean_log_likelihood is None and out[None].n_tokens == 1
-    assert pseudolm.score(odd.limit(0), *pseudolm.train(odd.limit(0)), ["doc_id"]).count() == 0
+def plain_scores(texts, corpus, net):
+    """Scores word by word, with a dictionary of counts."""
+    counts = {}
+    for t in corpus:
+        for w in (t or "").lower().split():
+            counts[w] = counts.get(w, 0) + 1
+    hashed = {w: xxhash.xxh64_intdigest(w.encode(), 0) for w in counts}
+    top = sorted(counts, key=lambda w: (-counts[w], hashed[w] - (hashed[w] >> 63 << 64)))[: pseudolm.OWN]
+    number, others = {w: i for i, w in enumerate(top)}, sum(counts.values()) - sum(counts[w] for w in top)
+    p = {k: v.astype(float) for k, v in net.p.items()}
+    soft = lambda x: x - np.log(np.exp(x).sum())
+    out = []
+    for t in texts:
+        words, total = (t or "").lower().split(), 0.0
+        ids = [number.get(w, pseudolm.OWN + (xxhash.xxh64_intdigest(w.encode(), 0) & (pseudolm.VOCAB - pseudolm.OWN - 1))) for w in words]
+        at = lambda i: ids[i] if 0 <= i < len(ids) else pseudolm.VOCAB
+        for i, w in enumerate(words):
+            x = np.concatenate([p["emb"][at(j)] for j in (i - 2, i - 1, i + 1, i + 2)])
+            h = np.tanh(x @ p["w1"] + p["b1"])
+            cls = min(ids[i] // pseudolm.WIDE, pseudolm.CLASSES - 1)
+            total += soft(h @ p["wc"] + p["bc"])[cls]
+            if w in number:
+                total += soft(h @ p["ww"][cls] + p["bw"][cls])[ids[i] % pseudolm.WIDE]
+            else:
+                total += np.log(counts.get(w, 1) / others)
+        out.append(total)
+    return out
+
+
+def test_scores_match_plain_scoring_and_any_partitioning(spark, documents, monkeypatch):
+    monkeypatch.setattr(pseudolm, "LISTED", 4000)  # the rest of the words reach their documents by the join
+    docs = documents.where("doc_id < 60").union(spark.createDataFrame([(900, None, "en", "s", 0), (901, "", "en", "s", 0)], documents.schema))
+    rows = {r.doc_id: r.text for r in docs.collect()}
+    counts, model = pseudolm.train(docs)
+    got = {r.doc_id: r for r in pseudolm.score(docs, counts, model, ["doc_id"]).collect()}
+    for i, want in zip(rows, plain_scores(rows.values(), rows.values(), model.net)):
+        assert got[i].log_likelihood == pytest.approx(want, abs=2e-3 + 2e-6 * abs(want)) and got[i].n_tokens == len((rows[i] or "").split())
+    one = {r.doc_id: r.log_likelihood for r in pseudolm.train_and_score(docs, ["doc_id"]).collect()}
+    assert one == {i: r.log_likelihood for i, r in got.items()}
+    monkeypatch.setattr(pseudolm, "SHARD_TOKENS", 2000)  # several slices and shards
+    assert pseudolm.plan_slices(100_000) == (8, 7)
+    a = {r.doc_id: r.log_likelihood for r in pseudolm.train_and_score(docs, ["doc_id"]).collect()}
+    b = {r.doc_id: r.log_likelihood for r in pseudolm.train_and_score(docs.repartition(5), ["doc_id"]).collect()}
+    assert a == b and a != one
+
+
+def test_training_beats_word_frequencies_on_held_out_documents(spark):
+    docs = C.read_table(spark, "/root/testdata/sf0.01", "documents")
+    learn, held = docs.where("doc_id % 2 = 0"), docs.where("doc_id % 2 = 1")
+
+    def mean(counts, model):
+        return pseudolm.score(held, counts, model, ["doc_id"]).agg(F.sum("log_likelihood") / F.sum("n_tokens")).first()[0]
+
+    before, after = mean(*pseudolm.train(learn, epochs=0)), mean(*pseudolm.train(learn))
+    assert after > 0.95 * before  # a log-likelihood a token that is better by 5 % or more
+
+
+def test_rare_words_score_by_their_counts(spark):
+    rng = random.Random(3)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(9))
+    common = [word() for _ in range(3300)]
+    once, twice = [[word() for _ in range(40)] for _ in range(30)], [[word() for _ in range(40)] for _ in range(30)]
+    docs = docs_of(spark, [" ".join(common)] * 20 + [" ".join(t) for t in once + twice + twice])
+    out = {r.doc_id: r.mean_log_likelihood for r in pseudolm.train_and_score(docs, ["doc_id"]).collect()}
+    assert min(out[i] for i in range(50, 110)) > max(out[i] for i in range(20, 50))
+
+
+def test_pseudo_likelihood_edges(spark, documents):
+    odd = spark.createDataFrame([(1, None, 1), (2, "", 2), (None, "word", 3), (4, "w " * 60_000, 4), (4, "w " * 60_000, 4)], "doc_id long, text string, ids int")
+    counts, model = pseudolm.train(documents)
+    out = pseudolm.score(odd, counts, model, ["doc_id", "ids"]).collect()
+    by = {r.ids: r for r in out}
+    assert len(out) == 5 and by[1].log_likelihood == by[2].log_likelihood == 0 and by[1].mean_log_likelihood is None and by[3].n_tokens == 1 and by[4].n_tokens == 60_000
+    assert len(pseudolm.train_and_score(odd, ["ids"]).collect()) == 5
+    assert pseudolm.train_and_score(odd.limit(0), ["doc_id"]).count() == 0
 
 
 def test_every_position_is_a_training_target(spark):
     cycle = " ".join(f"w{k}" for k in range(16))
     df = docs_of(spark, [" ".join([cycle] * 100)] * 130)
-    mean = pseudolm.score(df, *pseudolm.train(df), ["doc_id"]).agg(F.sum("log_likelihood") / F.sum("n_tokens")).first()[0]
+    mean = pseudolm.train_and_score(df, ["doc_id"]).agg(F.sum("log_likelihood") / F.sum("n_tokens")).first()[0]
     assert mean > np.log(1 / 16) + 0.5  # each word keeps to one residue of 16 and is learned nonetheless
 
 
-
 # 6: pages.
 
 
