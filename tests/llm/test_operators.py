@@ -555,34 +555,92 @@ def test_passages_stay_in_their_first_document(spark):
     passage = " ".join(sentence() for _ in range(7))
     own = [" ".join(sentence() for _ in range(6)) for _ in range(5)]
     texts = [own[0] + " " + passage, own[1] + " glue " + passage + " tail words.\n" + own[4], passage, own[2], None, "", own[3] + "\n" + passage.upper().lower().capitalize()]
-    df = docs_of(spark, texts).withColumn("removed", F.lit("x")).withColumnRenamed("removed", "units")
+    df = docs_of(spark, texts).withColumn("removed", F.lit("x")).withColumn("units", F.lit(1)).withColumn("kh", F.lit(2)).withColumn("row", F.lit(3))
     out = {r.doc_id: r for r in linededup.cut_repeats(df).collect()}
     assert out[0].text == texts[0] and out[3].text == own[2] and out[4].text is None and out[5].text == ""
-    assert out[2].text == "" and passage not in out[1].text and own[1] in out[1].text and "tail words." in out[1].text and own[4] in out[1].text
+    assert len(out[2].text) < 0.4 * len(passage) and passage not in out[1].text and own[1] in out[1].text and "tail words." in out[1].text and own[4] in out[1].text
     for i, r in out.items():
-        if r.removed:
-            kept, last = "", 0
-            for s in r.removed:
-                kept += texts[i][last : s.start]
-                last = s.end
-            assert kept + texts[i][last:] == r.text
+        assert (r.removed, r.units, r.kh, r.row) == ("x", 1, 2, 3)
+        kept, last = "", 0
+        for s in r.removed_:
+            kept += texts[i][last : s.start]
+            last = s.end
+        assert not texts[i] or kept + texts[i][last:] == r.text
     assert linededup.cut_repeats(df.limit(0)).count() == 0
 
 
+def plain_units(text):
+    """(first word, end word, words, is a line) of every unit, one text and one word at a time."""
+    lines, at, out = [x.split() for x in text.lower().split("\n")], 0, []
+    for x in lines:
+        if len(x) >= linededup.LINE_WORDS:
+            out.append((at, at + len(x), " ".join(x), True))
+        at += len(x)
+    flat = [w for x in lines for w in x]
+    size = linededup.UNIT_WORDS
+    m, mask = [int(p) for p in (C.P2, C.P3)], 2**64 - 1
+    h = [xxhash.xxh64_intdigest(w.encode(), 42) for w in flat]
+    g = []
+    for i in range(len(flat) - size + 1):
+        x = 0
+        for y in h[i : i + size]:
+            x = (x * m[0] + y) & mask
+        x = ((x ^ x >> 29) * m[1]) & mask
+        g.append(x ^ x >> 32)
+    picks = set()
+    for i in range(len(g) - linededup.WINDOW + 1):
+        picks.add(min(range(i, i + linededup.WINDOW), key=lambda k: (g[k], -k)))
+    return out + [(p, p + size, " ".join(flat[p : p + size]), False) for p in sorted(picks)]
+
+
+def plain_cuts(texts):
+    """Which words of each text go; texts in the order of their rank."""
+    held, out = set(), []
+    for t in texts:
+        found, n = plain_units(t or ""), len((t or "").split())
+        hit, whole, mine = [False] * n, [False] * n, {}
+        for i, j, words, line in found:
+            if (words, line) in held or (words, line) in mine:
+                if i >= mine.get((words, line), 0):
+                    hit[i:j] = [True] * (j - i)
+                    if line:
+                        whole[i:j] = [True] * (j - i)
+            else:
+                mine[words, line] = j
+        held |= set(mine)
+        s = 0
+        while s < n:
+            e = s
+            while e < n and hit[e]:
+                e += 1
+            if e - s >= linededup.MIN_WORDS:
+                whole[s:e] = [True] * (e - s)
+            s = max(e, s + 1)
+        out.append(whole)
+    return out
+
+
 def test_repeats_match_brute_force(spark, documents):
     rows = sorted((r.doc_id, r.text) for r in documents.collect())
-    first, late = {}, {}
-    for i, t in rows:
-        seen = {}
-        for no, (_, _, d) in enumerate(linededup.units(linededup.segments(t)[1], linededup.UNIT_WORDS)):
-            seen.setdefault(d, no)
-        late[i] = sorted(no for d, no in seen.items() if first.setdefault(d, i) != i)
-    got = {r["__id"]: list(r.units) for r in linededup.find_repeats(documents).collect()}
-    assert got == {i: u for i, u in late.items() if u}
-    texts = dict(rows)
+    want = dict(zip((i for i, _ in rows), plain_cuts([t for _, t in rows])))
+    texts, total = dict(rows), 0
     for r in linededup.cut_repeats(documents).collect():
-        spans = linededup.cut_spans(texts[r.doc_id], set(late[r.doc_id]), linededup.UNIT_WORDS, linededup.MIN_WORDS) if late[r.doc_id] else []
-        assert [(s.start, s.end) for s in r.removed] == spans
+        gone = [any(s.start <= m.start() < s.end for s in r.removed) for m in re.finditer(r"\S+", texts[r.doc_id])]
+        assert gone == want[r.doc_id]
+        total += sum(gone)
+    assert total > 1000
+
+
+def test_repeats_inside_a_document_and_in_repeated_rows_go(spark):
+    rng = random.Random(1)
+    word = lambda: "".join(rng.choice("abcdefgh") for _ in range(6))
+    line, other, long = (" ".join(word() for _ in range(n)) for n in (20, 20, 80))
+    rows = [("a", "\n".join([line, other, line.upper(), "short", "short", line]), 1), ("b", long, 2), ("b", long, 2), ("b", long, 2), ("b", long, 3), (None, "x " * 9000, 4)]
+    df = spark.createDataFrame(rows, "doc_id string, text string, n int").repartition(3)
+    out = sorted(((r.doc_id or "~", r.text, r.n) for r in linededup.cut_repeats(df).collect()), key=lambda x: (x[0], -len(x[1])))
+    assert out[0][1] == f"{line}\n{other}\nshort\nshort\n"
+    assert [len(t) for i, t, _ in out if i == "b"][0] == len(long) and all(len(t) < 0.4 * len(long) for i, t, _ in out[2:5])
+    assert out[5][1].split() == ["x"] * len(out[5][1].split()) and len(out[5][1]) < 100
 
 
 def test_shared_windows_of_fifty_words_are_cut(spark):
@@ -610,12 +668,6 @@ def test_shared_windows_of_fifty_words_are_cut(spark):
     assert checked >= 60
 
 
-def test_repeated_rows_count_as_one(spark):
-    text = "Some words that go on for quite a while and then some more of them follow here. " * 3
-    df = spark.createDataFrame([(1, text, "s"), (1, text, "s"), (None, text, "s")], "doc_id long, text string, source string")
-    out = linededup.cut_repeats(df).collect()
-    assert sorted(len(r.text) for r in out) == [0, len(text), len(text)]
-
 
 # 10: mixing.
 

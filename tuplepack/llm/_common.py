@@ -18,21 +18,31 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share; a local one only where none is named (tests)."""
+    """The folder that driver and executors share: the session's checkpoint folder.
+
+    Where none is named, a local folder does for a master on this machine; a cluster has to name one.
+    """
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
     sc = spark.sparkContext
     if not sc._jsc.sc().getCheckpointDir().isDefined():
-        sc.setCheckpointDir(tempfile.mkdtemp(prefix="tuplepack-", dir=_made("/tmp/checkpoints")))
+        if not sc.master.startswith("local[") and sc.master != "local":
+            raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+        sc.setCheckpointDir(tempfile.mkdtemp(prefix="tuplepack-"))
     return sc._jsc.sc().getCheckpointDir().get().rstrip("/")
 
 
-def _made(path: str) -> str:
-    import os
+def fresh(name: str, taken: list[str]) -> str:
+    """``name``, with underscores behind it until no column of ``taken`` is called so."""
+    known = {c.lower() for c in taken}
+    while name.lower() in known:
+        name += "_"
+    return name
+
 
-    os.makedirs(path, exist_ok=True)
-    return path
+#: Folders of this process's settled tables that are still there.
+_SETTLED: list[str] = []
 
 
 def settle(df: DataFrame) -> DataFrame:
@@ -40,18 +50,33 @@ def settle(df: DataFrame) -> DataFrame:
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/tuplepack/{uuid.uuid4().hex}"
     df.write.parquet(path)
+    _SETTLED.append(path)
     return spark.read.schema(df.schema).parquet(path)
 
 
 def drop_settled(df: DataFrame) -> None:
     """Delete the files behind a DataFrame made by ``settle``."""
-    spark = df.sparkSession
-    base = f"{shared_dir(spark)}/tuplepack/"
-    jvm = spark.sparkContext._jvm
     for f in df.inputFiles()[:1]:
         if "/tuplepack/" in f:
-            path = jvm.org.apache.hadoop.fs.Path(base + f.split("/tuplepack/")[1].split("/")[0])
-            path.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(path, True)
+            name = f.split("/tuplepack/")[1].split("/")[0]
+            for path in [p for p in _SETTLED if p.endswith(f"/{name}")]:
+                _delete(df.sparkSession, path)
+
+
+def _delete(spark: SparkSession, path: str) -> None:
+    target = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(target, True)
+    _SETTLED.remove(path)
+
+
+def settle_only(make) -> DataFrame:
+    """``settle(make())``, and all tables that were settled on the way are deleted."""
+    before = set(_SETTLED)
+    out = settle(make())
+    last = _SETTLED[-1]
+    for path in [p for p in _SETTLED if p not in before and p != last]:
+        _delete(out.sparkSession, path)
+    return out
 
 
 def task_count(df: DataFrame) -> int:
