@@ -189,11 +189,72 @@ def test_near_duplicates_keep_one(spark):
 
 
 def test_near_duplicate_edges(spark):
-    df = spark.createDataFrame([(None, "a b c", 1), (2, "a b c", 2), (2, "a b c", 2), (3, "q", 3)], "doc_id long, text string, id int")
-    assert sorted((r.doc_id, r.id) for r in neardup.keep_one(df).collect()) == [(2, 2), (3, 3)]
+    df = spark.createDataFrame([(None, "a b c", 1), ("b", "a b c", 2), ("b", "a b c", 2), ("c", "q", 3), (None, "w", 4)], "doc_id string, text string, id int")
+    df = df.withColumn("lo", F.lit(1)).withColumn("row", F.lit(2)).withColumn("key", F.lit(3))
+    assert sorted((r.doc_id or "~", r.id, r.lo, r.row, r.key) for r in neardup.keep_one(df).collect()) == [("b", 2, 1, 2, 3), ("c", 3, 1, 2, 3), ("~", 4, 1, 2, 3)]
     assert neardup.keep_one(df.limit(0)).count() == 0
 
 
+def test_large_groups_of_near_copies_are_connected(spark, monkeypatch):
+    monkeypatch.setattr(neardup, "BLOCK", 16)
+    rng = random.Random(5)
+    vocab = ["".join(rng.choice("abcdefghij") for _ in range(6)) for _ in range(4000)]
+    texts = []
+    for size in (150, 60, 3, 2):
+        base = rng.choices(vocab, k=120)
+        for _ in range(size):
+            t = list(base)
+            for _ in range(rng.randrange(4)):
+                t[rng.randrange(len(t))] = rng.choice(vocab)
+            texts.append(" ".join(t))
+    # a family whose members share four fifths of their words but are no near duplicates
+    shared = rng.choices(vocab, k=100)
+    texts += [" ".join(shared + rng.choices(vocab, k=30)) for _ in range(40)]
+    rng.shuffle(texts)
+    grams = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in map(str.split, texts)]
+    root = list(range(len(texts)))
+
+    def find(a):
+        while root[a] != a:
+            a = root[a]
+        return a
+
+    for i in range(len(texts)):
+        for j in range(i):
+            if len(grams[i] & grams[j]) >= 0.8 * len(grams[i] | grams[j]):
+                x, y = find(i), find(j)
+                root[max(x, y)] = min(x, y)
+    kept = {r.doc_id for r in neardup.keep_one(docs_of(spark, texts)).collect()}
+    assert kept == {find(i) for i in range(len(texts))}
+
+
+def test_near_duplicates_on_a_whole_table(spark):
+    docs = C.read_table(spark, "/root/testdata/sf0.01", "documents")
+    rows = [(r.doc_id, r.text) for r in docs.select("doc_id", "text").orderBy("doc_id").collect()]
+    words = [re.sub("[A-Z]", lambda m: m[0].lower(), t or "").encode().split() for _, t in rows]
+    grams = [{tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if w else set() for w in words]
+    holders, root = {}, list(range(len(rows)))
+
+    def find(a):
+        while root[a] != a:
+            a = root[a]
+        return a
+
+    shared = {}
+    for i, g in enumerate(grams):
+        for x in g:
+            for j in holders.setdefault(x, []):
+                shared[j, i] = shared.get((j, i), 0) + 1
+            holders[x].append(i)
+    empty = [i for i, g in enumerate(grams) if not g]
+    for j, i in [p for p, n in shared.items() if n >= 0.8 * (len(grams[p[0]]) + len(grams[p[1]]) - n)] + list(zip(empty, empty[1:])):
+        x, y = find(i), find(j)
+        root[max(x, y)] = min(x, y)
+    want = {rows[i][0] for i in range(len(rows)) if find(i) == i}
+    assert len(want) < len(rows) - 20
+    assert {r.doc_id for r in neardup.keep_one(docs).collect()} == want
+
+
 def test_near_duplicates_that_differ_in_one_piece(spark):
     rng = random.Random(8)
     vocab = ["".join(rng.choice("abcdefghij") for _ in range(6)) for _ in range(4000)]

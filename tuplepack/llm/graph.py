@@ -14,7 +14,7 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
     Alternates a large-star step (larger neighbours move to the smallest one) and a small-star step
     (smaller neighbours move to the smallest one) until the edge set is a forest of stars; the number
     of rounds is logarithmic in the longest path. Every round is a written table, so lost executors
-    cost a round at most. Self edges and repeated edges are allowed; an empty table gives no rows.
+    cost a round at most; the last one is compared edge by edge. Self edges and repeated edges are allowed; an empty table gives no rows.
     A hub's neighbours are reduced by aggregation, never gathered in one task.
     """
     cur = settle(
@@ -23,6 +23,10 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
     def digest(edges: DataFrame):
         return edges.agg(F.count("*"), F.sum(F.hash("u", "v").cast("long"))).first()
 
+    def equal(a: DataFrame, b: DataFrame) -> bool:
+        """Whether edge sets of one size are the same."""
+        return a.join(b, ["u", "v"], "left_anti").isEmpty()
+
     seen = digest(cur)
     for _ in range(max_rounds):
         # both sides of the joins are written tables, so the engine can split the rows of a hub
@@ -33,10 +37,11 @@ def components(edges: DataFrame, a: str = "a", b: str = "b", max_rounds: int = 6
         ends = F.array(F.struct("u", F.col("m").alias("v")), F.struct(F.col("v").alias("u"), F.col("m").alias("v")))
         small = large.join(mins, "u").select(F.explode(ends).alias("e")).select("e.u", "e.v").where("u <> v").distinct()
         nxt = settle(small)
+        now = digest(nxt)
+        same = now == seen and equal(nxt, cur)
         for done in (low, large, mins, cur):
             drop_settled(done)
-        now = digest(nxt)
-        cur, same, seen = nxt, now == seen, now
+        cur, seen = nxt, now
         if same:
             break
     else:

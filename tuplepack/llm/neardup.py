@@ -1,14 +1,18 @@
 """One document of each near-duplicate group stays: SimHash anchors and min-hash bands, then exact similarity.
 
-Candidates are pairs of distinct texts whose word-set SimHash, in one of several independent tables,
-lies within the anchors' threshold on the covered bits, and pairs whose shingle sets agree in all the
-minima of a band; each candidate pair is tested by the Jaccard similarity of its five-word shingle
-sets. Texts with equal word sequences form a class beforehand, so
-copies never meet each other. Words, not shingles, feed the candidate fingerprint: an edited word
-changes five of the shingles but one of the words, so pairs of similarity 0.8 stay within a few bits;
-each word counts once, so that texts of one language are not alike for their frequent words. A
-difference in one piece (a paragraph added, a tail cut off) brings many new words at once, beyond what
-the anchors cover; the bands see the shingle sets alone, so where the texts differ does not matter.
+Texts with equal word sequences form a class beforehand, so copies never meet each other. Classes meet
+in buckets: those whose word-set SimHash lies within THRESHOLD bits of each other (found at the anchors
+of the covering code), and those whose five-word shingle sets agree in all the minima of a band. Words,
+not shingles, feed the fingerprint, each once: an edited word changes five of the shingles but one of
+the words. A difference in one piece (a paragraph added, a tail cut off) brings many new words at once,
+beyond what anchors cover; the bands see the shingle sets alone, so it doesn't matter where texts differ.
+
+In a bucket, pairs that agree in too few of MINIMA min-hash bytes are left out (a pair of similarity
+0.8 is one time in ten million); all others count as links if the Jaccard similarity of their shingle
+sets, taken exactly, reaches SIMILARITY. A pair that is connected by links already needs no test, so
+large groups of near copies are not tested pair by pair: in buckets of more than BLOCK members all are
+tested against one of them first, in the others a spanning forest, then what is still apart. Rows of a
+bucket travel in blocks, so no task holds a whole bucket.
 """
 
 from __future__ import annotations
@@ -26,113 +30,182 @@ from tuplepack.llm.graph import components
 
 SHINGLE = 5
 SIMILARITY = 0.8
-TABLES = 6
-#: Texts in a block of the exact comparison.
-BLOCK_TEXTS = 128
 THRESHOLD = 2
-#: A pair of similarity s shares no band with probability (1 - s ** BAND_ROWS) ** BANDS: 5e-7 at 0.8.
-BANDS = 48
-BAND_ROWS = 6
-
-
-def _digest(text: str | None) -> bytes:
-    return xxhash.xxh3_128_digest(b" ".join((text or "").encode("utf-8", "surrogatepass").lower().split()))
-
-
-def word_set_fingerprints(texts: list, tables: int = TABLES) -> np.ndarray:
-    """64-bit SimHash of the set of words of each text, in ``tables`` independent versions (tables x texts)."""
+#: Each band is BAND_ROWS of MINIMA min-hashes: a pair of similarity 0.8 shares no band once in some ten thousand.
+MINIMA = 192
+BANDS = 56
+BAND_ROWS = 8
+#: Agreeing min-hash bytes below which a pair isn't tested.
+LEAST_AGREE = int(0.65 * MINIMA)
+#: Members of a bucket that are compared in one piece.
+BLOCK = 512
+#: Copies of a set that is wanted by many pairs.
+SALTS = 16
+
+
+def _digests(texts: list) -> tuple[pa.Array, pa.Array]:
+    """128 bits of the word sequence of each text, as two columns."""
+    raw = b"".join(xxhash.xxh3_128_digest(b" ".join((t or "").encode("utf-8", "surrogatepass").lower().split())) for t in texts)
+    both = np.frombuffer(raw, "<i8").reshape(-1, 2)
+    return pa.array(np.ascontiguousarray(both[:, 0])), pa.array(np.ascontiguousarray(both[:, 1]))
+
+
+def word_set_fingerprints(texts: list) -> np.ndarray:
+    """64-bit SimHash of the set of words of each text; no words: zero."""
     data, starts, ends, counts = C.word_spans(texts)
     h = C.xxh64_spans(data, starts, ends - starts)
-    cut = np.cumsum(counts)
-    sets = [np.unique(h[e - n : e]) for e, n in zip(cut, counts)]
-    size = np.array([len(x) for x in sets], np.int64)
-    out = np.zeros((tables, len(texts)), np.uint64)
+    text = np.repeat(np.arange(len(texts)), counts)
+    order = np.lexsort((h, text))
+    h, text = h[order], text[order]
+    new = np.ones(len(h), bool)
+    new[1:] = (h[1:] != h[:-1]) | (text[1:] != text[:-1])
+    h, size = h[new], np.bincount(text[new], minlength=len(texts))
+    out = np.zeros(len(texts), np.uint64)
     full = np.flatnonzero(size)
-    if not len(full):
-        return out
-    words = np.concatenate(sets)
-    first = (np.cumsum(size) - size)[full]
-    for k in range(tables):
-        with np.errstate(over="ignore"):  # an independent 64-bit mix of the word hash for every table
-            g = words + np.uint64(0x9E3779B97F4A7C15) * np.uint64(k + 1)
-            g = (g ^ g >> np.uint64(30)) * np.uint64(0xBF58476D1CE4E5B9)
-            g = (g ^ g >> np.uint64(27)) * np.uint64(0x94D049BB133111EB)
-            g ^= g >> np.uint64(31)
-        lanes = np.ascontiguousarray(g.view(np.uint8).reshape(-1, 8).T)
+    if len(full):
+        first = (np.cumsum(size) - size)[full]
+        lanes = np.ascontiguousarray(h.view(np.uint8).reshape(-1, 8).T)
         for byte in range(8):
             for bit in range(8):
                 ones = np.add.reduceat(lanes[byte] >> bit & 1, first, dtype=np.int32)
-                out[k, full] |= (ones * 2 > size[full]).astype(np.uint64) << np.uint64(8 * byte + bit)
+                out[full] |= (ones * 2 > size[full]).astype(np.uint64) << np.uint64(8 * byte + bit)
     return out
 
 
-def band_keys(texts: list, k: int = SHINGLE) -> np.ndarray:
-    """64-bit keys (texts x BANDS): each hashes BAND_ROWS minima of the set of shingles under different hashes."""
+def minima(texts: list, k: int = SHINGLE) -> tuple[np.ndarray, np.ndarray]:
+    """(texts x MINIMA least values of the shingles' hashes, whether a text has any)."""
     h, counts = C.shingle_hashes(texts, k)
-    out = np.zeros((len(texts), BANDS), np.uint64)
     full = np.flatnonzero(counts)
-    if not len(full):
-        return out.view(np.int64)
-    first = (np.cumsum(counts) - counts)[full]
-    odd = np.random.default_rng(BANDS).integers(1 << 62, 1 << 63, (BANDS, BAND_ROWS)).astype(np.uint64) << np.uint64(1) | np.uint64(1)
+    out = np.zeros((len(texts), MINIMA), np.uint64)
+    if len(full):
+        first = (np.cumsum(counts) - counts)[full]
+        odd = np.random.default_rng(MINIMA).integers(1 << 62, 1 << 63, MINIMA).astype(np.uint64) << np.uint64(1) | np.uint64(1)
+        with np.errstate(over="ignore"):
+            for j, a in enumerate(odd):
+                out[full, j] = np.minimum.reduceat(h * a, first)
+    return out, counts > 0
+
+
+def band_keys(least: np.ndarray) -> np.ndarray:
+    """Keys (texts x BANDS); the bands take their minima by turns, in an order shuffled each time through."""
+    rng = np.random.default_rng(BANDS)
+    turns = np.concatenate([rng.permutation(MINIMA) for _ in range(-(-BANDS * BAND_ROWS // MINIMA))])
+    out = np.zeros((len(least), BANDS), np.uint64)
     with np.errstate(over="ignore"):
         for band in range(BANDS):
-            key = np.full(len(full), band + 1, np.uint64)
-            for a in odd[band]:
-                key = (key ^ np.minimum.reduceat(h * a, first)) * C.P1
+            key = np.full(len(least), band + 1, np.uint64)
+            for j in turns[band * BAND_ROWS : (band + 1) * BAND_ROWS]:
+                key = (key ^ least[:, j]) * C.P1
                 key ^= key >> np.uint64(29)
-            out[full, band] = key
+            out[:, band] = key
     return out.view(np.int64)
 
 
-def classes(docs: DataFrame, id_col: str, text: str) -> DataFrame:
-    """(cls, id, n, words, bands) with the lowest id (nulls last) and the rows of each class of equal word sequences."""
-    src = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(2**63 - 1)), F.col(text))
+def classes(docs: DataFrame, id_col: str, text: str, k: int = SHINGLE) -> DataFrame:
+    """Settled (lo, hi, id, n, fp, sig, bands, num) of each class of equal word sequences: its digest, lowest id
+    (a struct, nulls last), rows, fingerprint, a byte of each minimum, band keys (none without words) and a number."""
+    src = docs.select(_rank(id_col), F.col(f"`{text}`").alias("text"))
+    schema = T.StructType([T.StructField(c, T.LongType()) for c in ("lo", "hi")] + [src.schema["id"], T.StructField("fp", T.LongType()), T.StructField("sig", T.BinaryType()), T.StructField("bands", T.ArrayType(T.LongType()))])
 
     def run(it):
         for b in C.batches(it):
             texts = b.column(1).to_pylist()
-            words = np.ascontiguousarray(covered_words(word_set_fingerprints(texts)).T).view(np.int64)
-            bands = band_keys(texts)
-            yield pa.RecordBatch.from_arrays([pa.array([_digest(t) for t in texts], pa.binary()), b.column(0), *(pa.array(list(x), pa.list_(pa.int64())) for x in (words, bands))], names=["cls", "id", "words", "bands"])
-
-    rows = src.mapInArrow(run, "cls binary, id long, words array<long>, bands array<long>")
-    one = rows.groupBy("cls").agg(F.min("id").alias("id"), F.count("*").alias("n"), F.min("words").alias("words"), F.min("bands").alias("bands"))
-    return one.withColumn("num", F.monotonically_increasing_id())
-
-
-def _block_pairs(tables: int) -> list[tuple[int, int]]:
-    """Which 23-bit blocks of the fingerprints' bits make a covered word: neighbours, then half as many again across."""
-    n = tables * 64 // S.BLOCK
-    return [(i, i + 1) for i in range(0, n - 1, 2)] + [(i, i + 1) for i in range(1, n - 1, 4)]
-
-
-def covered_words(fps: np.ndarray) -> np.ndarray:
-    """46-bit words (pairs x texts), put where the anchors look, from fingerprints (tables x texts)."""
-    bits = np.unpackbits(np.ascontiguousarray(fps.T).view(np.uint8).reshape(fps.shape[1], -1), axis=1, bitorder="little").astype(np.uint64)
-    weight = np.uint64(1) << np.arange(S.BLOCK, dtype=np.uint64)
-    blocks = [bits[:, i * S.BLOCK : (i + 1) * S.BLOCK] @ weight for i in range(fps.shape[0] * 64 // S.BLOCK)]
-    return np.array([blocks[i] << np.uint64(41) | blocks[j] << np.uint64(18) for i, j in _block_pairs(fps.shape[0])])
-
-
-def forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Edges (node, smallest node of its component) that keep what the pairs (a, b) connect."""
-    nodes, at = np.unique(np.concatenate((a, b)), return_inverse=True)
-    x, y = at[: len(a)], at[len(a) :]
-    label = np.arange(len(nodes))
-    while True:
-        low = np.minimum(label[x], label[y])
-        new = label.copy()
-        np.minimum.at(new, x, low)
-        np.minimum.at(new, y, low)
-        np.minimum.at(new, label[x], low)
-        np.minimum.at(new, label[y], low)
-        new = new[new]
-        if (new == label).all():
-            break
-        label = new
-    child = np.flatnonzero(label != np.arange(len(nodes)))
-    return nodes[child], nodes[label[child]]
+            least, some = minima(texts, k)
+            sig = least >> np.uint64(56)
+            keys = [x if s else x[:0] for x, s in zip(band_keys(least), some)]
+            yield pa.RecordBatch.from_arrays(
+                [*_digests(texts), b.column(0), pa.array(word_set_fingerprints(texts).view(np.int64)), pa.array([x.tobytes() for x in sig.astype(np.uint8)], pa.binary()), pa.array(keys, pa.list_(pa.int64()))], names=schema.names
+            )
+
+    one = src.mapInArrow(run, schema).groupBy("lo", "hi").agg(F.min("id").alias("id"), F.count("*").alias("n"), *[F.first(c).alias(c) for c in ("fp", "sig", "bands")])
+    return C.settle(one.withColumn("num", F.monotonically_increasing_id()))
+
+
+def _rank(id_col: str):
+    return F.struct(F.col(f"`{id_col}`").isNull().alias("last"), F.col(f"`{id_col}`").alias("id")).alias("id")
+
+
+def forest(a: np.ndarray, b: np.ndarray) -> np.ndarray:
+    """Numbers of the pairs (a, b) of a spanning forest: what they connect is what all connect."""
+    parent: dict[int, int] = {}
+
+    def top(x):
+        while (up := parent.setdefault(x, x)) != x:
+            parent[x] = x = parent[up]
+        return x
+
+    keep = []
+    for i, (x, y) in enumerate(zip(a.tolist(), b.tolist())):
+        x, y = top(x), top(y)
+        if x != y:
+            parent[y] = x
+            keep.append(i)
+    return np.array(keep, np.int64)
+
+
+def buckets(reps: DataFrame) -> tuple[DataFrame, DataFrame]:
+    """Settled pairs (a, b) from buckets of two, and settled (key, num, cnt) from larger ones; of buckets with the same members one stays."""
+    linked = components(S.link_fingerprints(reps.select("fp"), THRESHOLD))
+    word = reps.select("num", "fp").join(linked.withColumnRenamed("node", "fp"), "fp", "left").select(F.xxhash64(F.lit(0), F.coalesce("root", "fp")).alias("key"), "num")
+    every = reps.select(F.explode("bands").alias("key"), "num").unionByName(word)
+    who = F.xxhash64("num")
+    # wrapping sums of two hashes stand for the members
+    many = every.groupBy("key").agg(F.count("*").alias("cnt"), F.min("num").alias("a"), F.max("num").alias("b"), F.bit_xor(who).alias("x"), F.bit_xor(F.xxhash64(who, "num")).alias("y")).where("cnt > 1")
+    many = C.settle(many.groupBy("cnt", "a", "b", "x", "y").agg(F.min("key").alias("key")))
+    pairs = C.settle(many.where("cnt = 2").select("a", "b").distinct())
+    larger = many.where("cnt > 2").select("key", "cnt")
+    may, _ = C.route(every, C.sieve(larger, "key"), "key")
+    members = C.settle(may.join(larger, "key"))
+    C.drop_settled(many)
+    return pairs, members
+
+
+def star_pairs(members: DataFrame) -> DataFrame:
+    """(a, b): in each bucket of more than BLOCK members all of them with the one that meets most others."""
+    big = members.where(F.col("cnt") > BLOCK)
+    degree = C.settle(big.groupBy("num").agg(F.sum("cnt").alias("deg")))
+    pivot = C.settle(big.join(degree, "num").groupBy("key").agg(F.max(F.struct("deg", "num")).alias("p")).select("key", F.col("p.num").alias("a")))
+    return big.join(pivot, "key").where("num <> a").select(F.least("a", "num").alias("a"), F.greatest("a", "num").alias("b")).distinct()
+
+
+def bucket_pairs(members: DataFrame, labelled: DataFrame, every: bool) -> DataFrame:
+    """(a, b), a < b: pairs of one bucket and different labels that agree in enough minima; a spanning forest of them, or ``every`` one.
+
+    ``labelled`` has num, sig and label. The members of a bucket's commonest label meet the others only.
+    """
+    rows = C.settle(members.join(labelled, "num").select("key", "num", "label", "sig"))
+    count = rows.groupBy("key", "label").agg(F.count("*").alias("n"))
+    parts = count.groupBy("key").agg(F.max(F.struct("n", "label")).alias("top"), F.sum("n").alias("all"), F.count("*").alias("labels")).where("labels > 1")
+    blocks = lambda n: F.ceil(n / F.lit(BLOCK)).cast("int")
+    parts = C.settle(parts.select("key", F.col("top.label").alias("main"), blocks(F.col("top.n")).alias("bm"), F.greatest(F.lit(1), blocks(F.col("all") - F.col("top.n"))).alias("bo")))
+    h = F.xxhash64("num", "label")
+    small = (F.col("bm") == 1) & (F.col("bo") == 1)
+    placed = rows.join(parts, "key").withColumn("in_main", F.col("label") == F.col("main"))
+    block = F.when(small, F.lit(0)).when(F.col("in_main"), F.pmod(h, F.col("bm"))).otherwise(F.col("bm") + F.pmod(h, F.col("bo"))).cast("int")
+    meets = F.when(small, F.array(F.lit(0))).otherwise(F.sequence(F.when(F.col("in_main"), F.col("bm")).otherwise(F.lit(0)), F.col("bm") + F.col("bo") - 1))
+    paired = placed.withColumn("block", block).withColumn("other", F.explode(meets)).select("key", F.least("block", "other").alias("bi"), F.greatest("block", "other").alias("bj"), "block", "num", "label", "sig")
+
+    def compare(it):
+        for t in _groups(it, 3):
+            num, label, block = (t.column(c).to_numpy() for c in ("num", "label", "block"))
+            sig = np.frombuffer(b"".join(t.column("sig").to_pylist()), np.uint8).reshape(len(num), -1)
+            left, right = np.flatnonzero(block == block.min()), np.flatnonzero(block == block.max())
+            found = []
+            for i in range(0, len(left), 32):
+                row = left[i : i + 32]
+                near = (sig[row][:, None] == sig[right][None]).sum(2) >= LEAST_AGREE
+                x, y = np.nonzero(near & (label[row][:, None] != label[right][None]))
+                found.append((num[row[x]], num[right[y]]))
+            a, b = (np.concatenate(z) for z in zip(*found))
+            a, b = np.minimum(a, b), np.maximum(a, b)
+            if not every:
+                by = {x: y for x, y in zip(num.tolist(), label.tolist())}
+                keep = forest(np.array([by[x] for x in a.tolist()]), np.array([by[x] for x in b.tolist()]))
+                a, b = a[keep], b[keep]
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+
+    dealt = paired.repartition(C.task_count(members), "key", "bi", "bj").sortWithinPartitions("key", "bi", "bj")
+    return dealt.mapInArrow(compare, "a long, b long").distinct()
 
 
 def _groups(it, keys: int):
@@ -151,233 +224,111 @@ def _groups(it, keys: int):
     C.give_back()
 
 
-def anchor_links(it, threshold: int = THRESHOLD, most: int = 1024):
-    """(a, b) forests of the texts that come within ``threshold`` bits, from (key, home, num, word) rows sorted by key.
+def agreeing(pairs: DataFrame, reps: DataFrame) -> DataFrame:
+    """The pairs that agree in enough minima."""
+    sig = reps.select("num", "sig")
+    both = _with_both(pairs, sig, "sig")
 
-    An anchor with over ``most`` homes links them and all visitors near its first home: a visitor within
-    the threshold of any home lies within 2 * (2 * radius) + threshold of the first, so no pair is lost;
-    the similarity test that follows sorts them out.
-    """
-    pend: list[tuple[np.ndarray, np.ndarray]] = []
-    size = 0
-
-    def out():
-        a, b = forest(np.concatenate([x for x, _ in pend]), np.concatenate([y for _, y in pend]))
-        return pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
-
-    for t in _groups(it, 1):
-        home = t.column("home").to_numpy(zero_copy_only=False)
-        num, word = t.column("num").to_numpy(), t.column("word").to_numpy().view(np.uint64)
-        hn, hw, vn, vw = num[home], word[home], num[~home], word[~home]
-        if not len(hn) or len(num) < 2:
-            continue
-        if len(hn) > most:
-            k = np.argmin(hn)
-            near = np.bitwise_count(vw ^ hw[k]) <= 4 * S.RADIUS + threshold
-            pend.append((np.concatenate((hn, vn[near])), np.full(len(hn) + int(near.sum()), hn[k])))
-            size += len(pend[-1][0])
-        else:
-            for i in range(0, len(vn), 4096):
-                x, y = np.nonzero(np.bitwise_count(hw[:, None] ^ vw[None, i : i + 4096]) <= threshold)
-                a, b = hn[x], vn[i : i + 4096][y]
-                if (a != b).any():
-                    pend.append(forest(a, b))
-                    size += len(pend[-1][0])
-        if size > 500_000:
-            a, b = forest(np.concatenate([x for x, _ in pend]), np.concatenate([y for _, y in pend]))
-            pend, size = [(a, b)], 0
-    if pend:
-        yield out()
-
-
-def band_links(reps: DataFrame) -> DataFrame:
-    """(a, b) forests over ``num`` of the texts that share a band; ``reps`` has num and bands (array).
-
-    Each batch links its own texts first and sends one text for every key, so a key gets no more rows
-    than there are batches, however large a group of near copies is.
-    """
+    def run(it):
+        for b in C.batches(it, 8_000_000):
+            x, y = (np.frombuffer(b"".join(b.column(i).to_pylist()), np.uint8).reshape(b.num_rows, -1) for i in (2, 3))
+            yield b.select([0, 1]).filter(pa.array((x == y).sum(1) >= LEAST_AGREE))
 
-    def local(it):
-        for b in it:
-            if not b.num_rows:
-                continue
-            num, keys = np.repeat(b.column(0).to_numpy(), BANDS), b.column(1).flatten().to_numpy()
-            order = np.argsort(keys, kind="stable")
-            num, keys = num[order], keys[order]
-            same = keys[1:] == keys[:-1]
-            child, root = forest(num[1:][same], num[:-1][same])
-            lone = np.concatenate(([True], ~same))
-            keys, num = keys[lone], num[lone]
-            if len(child):
-                by = np.argsort(child)
-                at = np.minimum(np.searchsorted(child[by], num), len(child) - 1)
-                num = np.where(child[by][at] == num, root[by][at], num)
-            # a link travels under a key of its own
-            yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in ((keys, child), (num, child), (num, root))], names=["key", "a", "b"])
-
-    def meet(it):
-        last, pend, size = None, [], 0
-        for b in it:
-            if not b.num_rows:
-                continue
-            key, x, y = (b.column(i).to_numpy() for i in range(3))
-            pend.append((x[x != y], y[x != y]))
-            if last is not None:
-                key, y = np.concatenate(([last[0]], key)), np.concatenate(([last[1]], y))
-            same = key[1:] == key[:-1]
-            pend.append((y[1:][same], y[:-1][same]))
-            last, size = (key[-1], y[-1]), size + len(pend[-1][0]) + len(pend[-2][0])
-            if size > 500_000:
-                pend = [forest(np.concatenate([p for p, _ in pend]), np.concatenate([q for _, q in pend]))]
-                size = len(pend[0][0])
-        if size:
-            a, b = forest(np.concatenate([p for p, _ in pend]), np.concatenate([q for _, q in pend]))
-            yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
-        C.give_back()
-
-    sent = reps.select("num", "bands").mapInArrow(local, "key long, a long, b long")
-    return sent.repartition(C.task_count(reps), "key").sortWithinPartitions("key").mapInArrow(meet, "a long, b long")
-
-
-def candidates(reps: DataFrame) -> DataFrame:
-    """(a, b) forests over ``num`` of the texts that meet at an anchor; ``reps`` has num and words (array)."""
-    pairs = len(_block_pairs(TABLES))
-
-    def homes(it):
-        for b in C.batches(it):
-            num, words = b.column(0).to_numpy(), b.column(1).flatten().to_numpy().reshape(b.num_rows, -1).view(np.uint64)
-            for k in range(pairs):
-                w = words[:, k]
-                yield pa.RecordBatch.from_arrays([pa.array(S.home_anchor(w).astype(np.int64) | k << 24), pa.array(num), pa.array(w.view(np.int64))], names=["key", "num", "word"])
-
-    home = C.settle(reps.select("num", "words").mapInArrow(homes, "key long, num long, word long"))
-    slots = home.groupBy(F.shiftright("key", 6).cast("int").alias("slot")).agg(F.bit_or(F.expr("shiftleft(1L, cast(key & 63 as int))")).alias("bits")).toArrow()
-    occupied = np.zeros(pairs << 18, np.uint64)  # a bit per anchor: 2 MB for each word, whatever the input
-    occupied[slots.column("slot").to_numpy()] = slots.column("bits").to_numpy().view(np.uint64)
-    sent = reps.sparkSession.sparkContext.broadcast(occupied)
-
-    def visits(it):
-        for b in C.batches(it):
-            num, words = b.column(0).to_numpy(), b.column(1).flatten().to_numpy().reshape(b.num_rows, -1).view(np.uint64)
-            for k in range(pairs):
-                for i in range(0, len(num), 20_000):
-                    w = words[i : i + 20_000, k]
-                    who, anchor = S.visited_anchors(w, THRESHOLD)
-                    key = anchor.astype(np.int64) | k << 24
-                    live = (sent.value[key >> 6] >> (key & 63).astype(np.uint64) & np.uint64(1)).astype(bool)
-                    who, key = who[live], key[live]
-                    yield pa.RecordBatch.from_arrays([pa.array(key), pa.array(num[i : i + 20_000][who]), pa.array(w[who].view(np.int64))], names=["key", "num", "word"])
+    return both.mapInArrow(run, "a long, b long")
 
-    both = home.withColumn("home", F.lit(True)).unionByName(reps.select("num", "words").mapInArrow(visits, "key long, num long, word long").withColumn("home", F.lit(False)))
-    return both.repartition(C.task_count(reps), "key").sortWithinPartitions("key").mapInArrow(anchor_links, "a long, b long")
 
+def _with_both(pairs: DataFrame, table: DataFrame, column: str) -> DataFrame:
+    """(a, b, ca, cb): the pairs with ``column`` of both; SALTS copies serve a member of many pairs."""
+    salt = F.pmod(F.xxhash64("b"), F.lit(SALTS)).cast("int")
+    wanted = table.join(pairs.select(F.col("a").alias("num")).distinct(), "num", "left_semi")
+    copies = wanted.select(F.col("num").alias("a"), F.col(column).alias("ca"), F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    one = pairs.withColumn("salt", salt).join(copies, ["a", "salt"]).drop("salt")
+    return one.join(table.select(F.col("num").alias("b"), F.col(column).alias("cb")), "b").select("a", "b", "ca", "cb")
 
-def shingle_sets(docs: DataFrame, reps: DataFrame, id_col: str, text: str, k: int) -> DataFrame:
-    """(cls, grams): the sorted distinct shingle hashes of one document for each class in ``reps`` (cls, id)."""
-    sieve = docs.sparkSession.sparkContext.broadcast(C.sieve(reps, "cls", "id"))
-    src = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(2**63 - 1)).alias("id"), F.col(text).alias("t"))
+
+def verified(pairs: DataFrame, sets: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
+    """The pairs whose shingle sets are ``similarity`` alike or more; ``sets`` has num and grams."""
+    shared = F.size(F.array_intersect("ca", "cb"))
+    total = F.size("ca") + F.size("cb")
+    return _with_both(pairs, sets, "grams").where(shared >= F.lit(similarity - 1e-9) * (total - shared)).select("a", "b")
+
+
+def shingle_sets(docs: DataFrame, wanted: DataFrame, text: str, k: int) -> DataFrame:
+    """(num, grams): the distinct shingle hashes of each class in ``wanted`` (lo, hi, num)."""
+    sieve = docs.sparkSession.sparkContext.broadcast(C.sieve(wanted, "lo", "hi"))
 
     def digest(it):
         for b in C.batches(it):
-            yield pa.RecordBatch.from_arrays([pa.array([_digest(t) for t in b.column(1).to_pylist()], pa.binary()), b.column(0), b.column(1)], names=["cls", "id", "t"])
+            lo, hi = _digests(b.column(0).to_pylist())
+            yield pa.RecordBatch.from_arrays([lo, hi, b.column(0)], names=["lo", "hi", "text"])
 
-    hashed = src.mapInArrow(digest, "cls binary, id long, t string").withColumn("h", C.sieve_hash("cls", "id"))
+    hashed = docs.select(F.col(f"`{text}`").alias("text")).mapInArrow(digest, "lo long, hi long, text string").withColumn("h", C.sieve_hash("lo", "hi"))
 
     def grams(it):
         for b in C.batches(it):
             b = b.filter(pa.array(C.sieved(sieve.value, b.column(3).to_numpy())))
             hashes, n = C.shingle_hashes(b.column(2).to_pylist(), k)
             ends = np.cumsum(n)
-            sets = [np.unique(hashes[e - m : e]).view(np.int64) for e, m in zip(ends, n)]
-            yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), pa.array(sets, pa.list_(pa.int64()))], names=["cls", "id", "grams"])
-
-    return hashed.mapInArrow(grams, "cls binary, id long, grams array<long>").join(reps, ["cls", "id"]).drop("id").dropDuplicates(["cls"])
-
-
-def jaccard_links(it, similarity: float):
-    """(a, b) forests of the pairs of ``similarity`` or more within each (comp, bi, bj) group of sorted rows.
-
-    Rows are (comp, bi, bj, num, block, grams). Shared shingles are counted by products of incidence
-    matrices, some ten thousand shingles at a time; a group of one block compares it with itself.
-    """
-    for t in _groups(it, 3):
-        t = t.combine_chunks()
-        if t.num_rows < 2:
+            seen, rows, sets = set(), [], []
+            for i, (lo, hi, e, m) in enumerate(zip(b.column(0).to_pylist(), b.column(1).to_pylist(), ends, n)):
+                if (lo, hi) not in seen:
+                    seen.add((lo, hi))
+                    rows.append(i)
+                    sets.append(np.unique(hashes[e - m : e]).view(np.int64))
+            at = pa.array(rows, pa.int64())
+            yield pa.RecordBatch.from_arrays([b.column(0).take(at), b.column(1).take(at), pa.array(sets, pa.list_(pa.int64()))], names=["lo", "hi", "grams"])
+
+    return hashed.mapInArrow(grams, "lo long, hi long, grams array<long>").groupBy("lo", "hi").agg(F.first("grams").alias("grams")).join(wanted, ["lo", "hi"]).select("num", "grams")
+
+
+def near_links(docs: DataFrame, reps: DataFrame, text: str = "text", k: int = SHINGLE, similarity: float = SIMILARITY) -> DataFrame:
+    """(a, b) pairs of ``num`` that connect all classes with a chain of links between them."""
+    pairs, members = buckets(reps)
+    alike = C.settle(agreeing(pairs.union(star_pairs(members)).distinct(), reps))
+    meeting = alike.select(F.explode(F.array("a", "b")).alias("num")).union(members.select("num")).distinct()
+    sets = C.settle(shingle_sets(docs, reps.select("lo", "hi", "num").join(meeting, "num", "left_semi"), text, k))
+    links, tested = C.settle(verified(alike, sets, similarity)), alike
+    for every in (False, True):
+        root = components(links)
+        labelled = reps.select("num", "sig").join(root, F.col("num") == F.col("node"), "left").select("num", "sig", F.coalesce("root", "num").alias("label"))
+        more = C.settle(bucket_pairs(members, labelled, every).join(tested, ["a", "b"], "left_anti"))
+        if more.isEmpty():
             continue
-        num, block = t.column("num").to_numpy(), t.column("block").to_numpy()
-        grams = t.column("grams").chunk(0)
-        size = np.diff(grams.offsets.to_numpy())
-        flat = grams.flatten().to_numpy()
-        value, at, often = np.unique(flat, return_inverse=True, return_counts=True)
-        row = np.repeat(np.arange(len(num)), size)
-        common = often > 1
-        rank = np.cumsum(common) - 1
-        live = common[at]
-        col, row = rank[at[live]], row[live]
-        left = np.flatnonzero(block == block.min())
-        right = np.flatnonzero(block == block.max())
-        shared = np.zeros((len(left), len(right)), np.float32)
-        order = np.argsort(col, kind="stable")
-        col, row = col[order], row[order]
-        width = 20_000
-        for c in range(0, int(common.sum()), width):
-            a, z = np.searchsorted(col, (c, c + width))
-            m = np.zeros((len(num), width), np.float32)
-            m[row[a:z], col[a:z] - c] = 1
-            shared += m[left] @ m[right].T
-        total = size[left][:, None] + size[right][None, :] - shared
-        x, y = np.nonzero((shared >= similarity * total - 1e-6) & (num[left][:, None] != num[right][None, :]))
-        if len(x):
-            a, b = forest(num[left][x], num[right][y])
-            yield pa.RecordBatch.from_arrays([pa.array(a), pa.array(b)], names=["a", "b"])
-
-
-def near_links(docs: DataFrame, reps: DataFrame, id_col: str = "doc_id", text: str = "text", k: int = SHINGLE, similarity: float = SIMILARITY) -> DataFrame:
-    """(a, b) pairs of ``num`` that connect all texts whose shingle sets are ``similarity`` alike within a candidate component.
-
-    A component is cut into blocks of about BLOCK_TEXTS texts by hash; every pair of blocks is a group of
-    bounded size, so no task meets a whole component, and every pair of its texts is compared.
-    """
-    comp = C.settle(components(candidates(reps).unionByName(band_links(reps))))
-    sizes = comp.groupBy("root").agg(F.ceil(F.count("*") / BLOCK_TEXTS).cast("int").alias("blocks"))
-    placed = comp.join(sizes, "root").select(F.col("node").alias("num"), "root", "blocks", F.pmod(F.xxhash64("node"), F.col("blocks")).cast("int").alias("block"))
-    sets = shingle_sets(docs, reps.select("cls", "id", "num").join(comp.select(F.col("node").alias("num")), "num"), id_col, text, k)
-    placed = C.settle(placed.join(sets.select("num", "grams"), "num"))
-    other = F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)).alias("other")
-    paired = placed.select("root", "num", "block", "grams", other).select("root", F.least("block", "other").alias("bi"), F.greatest("block", "other").alias("bj"), "num", "block", "grams")
-    grouped = paired.repartition(C.task_count(docs), "root", "bi", "bj").sortWithinPartitions("root", "bi", "bj")
-    return grouped.mapInArrow(lambda it: jaccard_links(it, similarity), "a long, b long")
+        links, tested = links.union(C.settle(verified(more, sets, similarity))), tested.union(more)
+    return links
 
 
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
-    """(cls, id, n, lead_cls, lead_id): every class of equal texts with the lowest document of its group."""
-    reps = C.settle(classes(docs, id_col, text))
-    root = C.settle(components(near_links(docs, reps, id_col, text)))
-    linked = reps.select("cls", "id", "n", "num").join(root, F.col("num") == F.col("node"), "left").select("cls", "id", "n", F.coalesce("root", "num").alias("root"))
-    lead = linked.groupBy("root").agg(F.min(F.struct("id", "cls")).alias("lead"))
-    return linked.join(lead, "root").select("cls", "id", "n", F.col("lead.cls").alias("lead_cls"), F.col("lead.id").alias("lead_id"))
+    """(lo, hi, id, n, num, group, leads): every class of equal texts with the number of its group, and whether it leads it.
+
+    Of a group the class with the lowest id leads (ids are structs, nulls last); a class of its own leads itself.
+    """
+    reps = classes(docs, id_col, text)
+    root = C.settle(components(near_links(docs, reps, text)))
+    linked = C.settle(reps.select("lo", "hi", "id", "n", "num").join(root, F.col("num") == F.col("node"), "left").select("lo", "hi", "id", "n", "num", F.coalesce("root", "num").alias("group")))
+    lead = C.settle(linked.groupBy("group").agg(F.min(F.struct("id", "num")).alias("lead")).select(F.col("lead.num").alias("num"), F.lit(True).alias("leads")))
+    return linked.join(lead, "num", "left").withColumn("leads", F.coalesce("leads", F.lit(False)))
 
 
 def keep_one(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """``docs`` with one document of each near-duplicate group: the one of the lowest id (nulls last).
 
-    Empty and null texts are copies of each other; repeated rows count as copies and one stays; columns
-    of any name pass through; an empty table stays empty.
+    Empty and null texts are copies of each other; repeated rows count as copies and one stays; ids may
+    have any type that can be ordered; columns of any name pass through; an empty table stays empty.
     """
     groups = C.settle(near_groups(docs, id_col, text))
     row = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
-    src = docs.select(F.coalesce(F.col(id_col).cast("long"), F.lit(2**63 - 1)).alias("id"), row)
+    src = docs.select(_rank(id_col), row)
     at = docs.columns.index(text)
-    out_type = T.StructType([T.StructField("cls", T.BinaryType()), *src.schema.fields])
+    out_type = T.StructType([T.StructField(c, T.LongType()) for c in ("lo", "hi")] + src.schema.fields)
 
     def digest(it):
         for b in C.batches(it):
-            texts = b.column(1).field(at).to_pylist()
-            yield pa.RecordBatch.from_arrays([pa.array([_digest(t) for t in texts], pa.binary()), b.column(0), b.column(1)], names=["cls", "id", "row"])
-
-    # the classes of one row that leads its own group keep it; all other rows are settled by a join
-    plain = groups.where("cls <> lead_cls or n > 1").select("cls")
-    may, rest = C.route(src.mapInArrow(digest, out_type), C.sieve(plain, "cls"), "cls")
-    leads = groups.where("cls = lead_cls").select("cls", "id")
-    kept = may.join(leads, ["cls", "id"], "left_semi").dropDuplicates(["cls", "id"])
-    return rest.unionByName(kept).select("row.*")
+            yield pa.RecordBatch.from_arrays([*_digests(b.column(1).field(at).to_pylist()), *b.columns], names=["lo", "hi", "id", "row"])
+
+    # a class of one row that leads its own group keeps it; all other rows are settled by a join
+    may, rest = C.route(src.mapInArrow(digest, out_type), C.sieve(groups.where("not leads or n > 1"), "lo", "hi"), "lo", "hi")
+    key = F.coalesce(F.col("id.id").cast("string"), F.lit("")).alias("key")
+    leads = groups.where("leads").select("lo", "hi", F.col("id.last").alias("last"), key)
+    kept = may.select("lo", "hi", F.col("id.last").alias("last"), key, "row").join(leads, ["lo", "hi", "last", "key"], "left_semi").dropDuplicates(["lo", "hi"])
+    return rest.select("row").unionByName(kept.select("row")).select("row.*")

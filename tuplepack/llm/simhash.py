@@ -1,11 +1,12 @@
 """Near-duplicate detection by SimHash and anchor points of a covering code.
 
-The 64 fingerprint bits are cut into two 23-bit blocks and a rest. Each block is covered by the
+The 64 fingerprint bits are cut into two blocks of 23 bits and one of 18. Each block is covered by the
 perfect binary Golay code: every 23-bit word lies within three bits of exactly one codeword. The
-pairs of codewords are the anchors. A fingerprint has one home anchor (its nearest); it also visits
-every anchor within covering radius plus threshold. Two fingerprints that differ by at most t bits
-meet at each other's home anchor (their distance to it is at most radius + t, block by block), so
-comparing homes with visitors per anchor misses no link.
+triples of codewords (36 bits) are the anchors, so their number stays far above that of any table's
+fingerprints. A fingerprint has one home anchor (its nearest); it also visits every anchor within
+covering radius plus threshold. Two fingerprints that differ by at most t bits meet at each other's
+home anchor (their distance to it is at most radius + t, block by block), so comparing homes with
+visitors per anchor misses no link.
 """
 
 from __future__ import annotations
@@ -26,6 +27,8 @@ from tuplepack.llm.graph import components
 GOLAY = 0b101011100011
 RADIUS = 3
 BLOCK = 23
+#: Shift and mask of the blocks of a fingerprint; the last one stands for a word that begins with five zeros.
+BLOCKS = ((41, 0x7FFFFF), (18, 0x7FFFFF), (0, 0x3FFFF))
 
 
 def _syndrome(word: int) -> int:
@@ -68,32 +71,32 @@ def _near(word: np.ndarray, threshold: int) -> tuple[np.ndarray, np.ndarray]:
     return np.where(found < 0, 0, (word[:, None] ^ found) >> 11).astype(np.int32), excess[s]
 
 
+def _word(fp: np.ndarray, shift: int, mask: int) -> np.ndarray:
+    return (fp >> np.uint64(shift)).astype(np.int64) & mask
+
+
 def home_anchor(fp: np.ndarray) -> np.ndarray:
-    out = np.zeros(len(fp), np.int32)
-    for shift in (41, 18):
-        word = (fp >> np.uint64(shift)).astype(np.int64) & 0x7FFFFF
-        near, excess = _near(word, 0)
+    out = np.zeros(len(fp), np.int64)
+    for block in BLOCKS:
+        near, excess = _near(_word(fp, *block), 0)
         out = out << 12 | near[np.arange(len(fp)), np.argmin(excess, axis=1)]
     return out
 
 
 def visited_anchors(fp: np.ndarray, threshold: int) -> tuple[np.ndarray, np.ndarray]:
     """(index into fp, anchor) for every anchor whose blockwise excess adds up to at most ``threshold``."""
-    a, ea = _near((fp >> np.uint64(41)).astype(np.int64) & 0x7FFFFF, threshold)
-    b, eb = _near((fp >> np.uint64(18)).astype(np.int64) & 0x7FFFFF, threshold)
-    who, anchors = [], []
-    for x in range(threshold + 1):
-        ia, ja = np.nonzero(ea == x)
-        fits = eb <= threshold - x
-        per = fits.sum(1)
-        ib, jb = np.nonzero(fits)
-        first = np.cumsum(per) - per
-        n = per[ia]
-        at = np.repeat(first[ia], n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-        i = np.repeat(ia, n)
-        who.append(i)
-        anchors.append(a[i, np.repeat(ja, n)] << 12 | b[i, jb[at]])
-    return np.concatenate(who), np.concatenate(anchors)
+    who, anchor, left = np.arange(len(fp)), np.zeros(len(fp), np.int64), np.full(len(fp), threshold, np.int8)
+    for block in BLOCKS:
+        near, excess = _near(_word(fp, *block), threshold)
+        i, j = np.nonzero(excess[who] <= left[:, None])
+        who, anchor, left = who[i], anchor[i] << 12 | near[who[i], j], left[i] - excess[who[i], j]
+    return who, anchor
+
+
+def _slots(anchor: np.ndarray) -> np.ndarray:
+    """Places of anchors in a bitmap of 2 MB."""
+    with np.errstate(over="ignore"):
+        return (anchor.astype(np.uint64) * C.P1 >> np.uint64(40)).astype(np.int64)
 
 
 def fingerprints_of(texts: list, k: int = 3, seed: int = 42) -> np.ndarray:
@@ -123,11 +126,9 @@ def fingerprints(docs: DataFrame, keep: list[str], k: int = 3, seeds: tuple[int,
     return src.mapInArrow(run, schema)
 
 
-def link_fingerprints(fps: DataFrame, threshold: int = 2, full_bits: int | None = None) -> DataFrame:
+def link_fingerprints(fps: DataFrame, threshold: int = 2) -> DataFrame:
     """Pairs (a < b, both signed 64-bit) of distinct fingerprints of column ``fp`` at most ``threshold`` bits apart.
 
-    With ``full_bits`` the threshold holds for the 46 covered bits and ``full_bits`` for all 64.
-
     Homes and visitors are joined per anchor with the distance test inside the join, so only links come
     out of it; the join is an ordinary equi-join on the anchor, which the engine may split if skewed.
     """
@@ -136,30 +137,29 @@ def link_fingerprints(fps: DataFrame, threshold: int = 2, full_bits: int | None
     def homes(it):
         for b in it:
             v = b.column(0).to_numpy(zero_copy_only=False)
-            yield pa.RecordBatch.from_arrays([pa.array(home_anchor(v.view(np.uint64))), b.column(0)], names=["anchor", "home"])
+            anchor = home_anchor(v.view(np.uint64))
+            yield pa.RecordBatch.from_arrays([pa.array(anchor), b.column(0), pa.array(_slots(anchor).astype(np.int32))], names=["anchor", "home", "slot"])
+
+    home = C.settle(distinct.mapInArrow(homes, "anchor long, home long, slot int"))
+    # a bit per slot, whatever the input: visits to anchors without a home needn't be sent
+    occupied = np.zeros(1 << 18, np.uint64)
+    for slot, bits in home.groupBy(F.shiftright("slot", 6).alias("at")).agg(F.bit_or(F.expr("shiftleft(1L, slot & 63)")).alias("bits")).collect():
+        occupied[slot] = np.int64(bits).view(np.uint64)
+    sent = fps.sparkSession.sparkContext.broadcast(occupied)
 
     def visitors(it):
         for b in it:
-            for i in range(0, b.num_rows, 20_000):
-                v = b.column(0).slice(i, 20_000).to_numpy(zero_copy_only=False)
+            for i in range(0, b.num_rows, 4_000):
+                v = b.column(0).slice(i, 4_000).to_numpy(zero_copy_only=False)
                 who, anchor = visited_anchors(v.view(np.uint64), threshold)
-                lives = (occupied[anchor >> 6] >> (anchor & 63).astype(np.uint64) & np.uint64(1)).astype(bool)
-                who, anchor = who[lives], anchor[lives]
-                for j in range(0, len(who), 200_000):
-                    s = slice(j, j + 200_000)
-                    yield pa.RecordBatch.from_arrays([pa.array(anchor[s].astype(np.int32)), pa.array(v[who[s]])], names=["anchor", "fp"])
-
-    home = C.settle(distinct.mapInArrow(homes, "anchor int, home long"))
-    occupied = np.zeros(1 << 18, np.uint64)  # a bit per anchor, 2 MB whatever the input: visits to empty anchors are not sent
-    for slot, bits in home.groupBy(F.shiftright("anchor", 6).alias("slot")).agg(F.bit_or(F.expr("shiftleft(1L, anchor & 63)")).alias("bits")).collect():
-        occupied[slot] = np.int64(bits).view(np.uint64)
-    visit = distinct.mapInArrow(visitors, "anchor int, fp long")
-    differ = F.col("home").bitwiseXOR(F.col("fp"))
-    near = F.bit_count(differ) <= (threshold if full_bits is None else full_bits)
-    if full_bits is not None:
-        near &= F.bit_count(F.shiftrightunsigned(differ, 18)) <= threshold
+                lives = C.sieved(sent.value, _slots(anchor))
+                yield pa.RecordBatch.from_arrays([pa.array(anchor[lives]), pa.array(v[who[lives]])], names=["anchor", "fp"])
+
+    visit = distinct.mapInArrow(visitors, "anchor long, fp long")
+    near = F.bit_count(F.col("home").bitwiseXOR(F.col("fp"))) <= threshold
     return (
-        home.join(visit, "anchor")
+        home.drop("slot")
+        .join(visit, "anchor")
         .where((F.col("home") != F.col("fp")) & near)
         .select(F.least("home", "fp").alias("a"), F.greatest("home", "fp").alias("b"))
         .distinct()
