@@ -40,7 +40,7 @@ LISTED = 1 << 19
 SHARD_TOKENS = 2_000_000
 #: Slices of an epoch, at most: each costs an aggregation of the weights.
 MOST_SLICES = 16
-#: Batch sizes of a shard: the first BATCH_STEPS steps, then as many twice as large, and so on.
+#: Batch sizes of the first slice: BATCH_STEPS steps of the first size, then as many twice as large, and so on; the last size later on.
 FIRST_BATCH, LAST_BATCH, BATCH_STEPS = 256, 4096, 256
 #: Tokens that are shuffled with each other before they are cut into batches.
 BLOCK_TOKENS = 1 << 16
@@ -260,10 +260,10 @@ def contexts(ids: np.ndarray, counts: np.ndarray) -> np.ndarray:
 
 
 class Trainer:
-    """Walks the documents of one shard, in the order they come, through batches that grow with the steps."""
+    """Walks the documents of one shard of slice number ``k``, in the order they come."""
 
-    def __init__(self, net: WindowNet, rate: float, seed: int):
-        self.net, self.adam, self.seed = net, Adam(net, rate), seed
+    def __init__(self, net: WindowNet, rate: float, k: int):
+        self.net, self.adam, self.k = net, Adam(net, rate), k
         self.docs: list[np.ndarray] = []
         self.held = self.seen = 0
 
@@ -279,10 +279,10 @@ class Trainer:
         n = np.array([len(d) for d in self.docs])
         ids = np.concatenate(self.docs).astype(np.int64)
         ctx = contexts(ids, n)
-        order = np.random.default_rng([self.seed, self.seen]).permutation(len(ids))
+        order = np.random.default_rng([self.k, self.seen]).permutation(len(ids))
         at = 0
         while at < len(ids):
-            size = min(LAST_BATCH, FIRST_BATCH << self.adam.t // BATCH_STEPS)
+            size = LAST_BATCH if self.k else min(LAST_BATCH, FIRST_BATCH << self.adam.t // BATCH_STEPS)
             k = order[at : at + size]
             self.adam.apply(self.net.step(ctx[k], ids[k])[1])
             at += size
@@ -385,7 +385,7 @@ def fit(table: DataFrame, model: Model, slices: int, shards: int, epochs: int =
                 yield done()
 
         part = table.where((F.col("slice") == k % slices) & (F.col("n_tokens") > 0))
-        dealt = part.select(F.pmod(F.col("ord"), F.lit(shards)).cast("int").alias("shard"), "ids", "ord").repartition(shards, "shard").sortWithinPartitions("shard", "ord")
+        dealt = part.select(F.pmod(F.col("ord"), F.lit(shards)).cast("int").alias("shard"), "ids", "ord").repartitionByRange(shards, "shard").sortWithinPartitions("shard", "ord")
         sums = dealt.select("shard", "ids").mapInArrow(run, "i int, v long").groupBy("i").agg(F.sum("v").alias("v")).toArrow().sort_by("i")
         if sums.num_rows:
             v = sums.column("v").to_numpy().astype(np.float64)
