@@ -496,9 +496,12 @@ def test_blocks_and_exclusions():
         "<main><article><header><h1>A &amp; B</h1></header><p>one\n  two<br>three<p><b>bold</b> text<ul><li>x<li>y</ul><script>if(a<b)</script></article>"
         "<section id=comments><article class=comment><p>nice</p></article></section></main><aside>side</aside><form>f</form><footer>&copy; me</footer>"
     )
-    assert [t for t, *_ in htmltext.blocks(html)] == ["A & B", "one two three", "bold text", "x", "y"]
-    assert htmltext.blocks("<div class=ad>buy<article><p>real</p></article>") == [("real", True, True)]
-    assert htmltext.blocks(None) == [] and htmltext.blocks("") == [] and [t for t, *_ in htmltext.blocks("plain &lt;text")] == ["plain <text"]
+    found = htmltext.blocks(html)
+    assert [found[i].text for i in htmltext.main_lines(found)] == ["A & B", "one two three", "bold text", "x", "y"]
+    assert [x.text for x in found if x.marked] == ["Top", "Menu", "We use", "nice", "side", "f", "\xa9 me"]
+    found = htmltext.blocks("<div class=ad>buy<article><p>real</p></article>")
+    assert [tuple(found[i])[0::2] for i in htmltext.main_lines(found)] == [("real", True, False)]
+    assert htmltext.blocks(None) == [] and htmltext.blocks("") == [] and [x.text for x in htmltext.blocks("plain &lt;text")] == ["plain <text"]
 
 
 def test_common_subsequence_is_longest():
@@ -509,7 +512,15 @@ def test_common_subsequence_is_longest():
         for i in range(len(a)):
             for j in range(len(b)):
                 table[i + 1][j + 1] = table[i][j] + 1 if a[i] == b[j] else max(table[i][j + 1], table[i + 1][j])
-        assert len(htmltext.common_subsequence(a, b)) == table[-1][-1]
+        found = htmltext.common_subsequence(a, b)
+        assert len(found) == table[-1][-1] and found == sorted(set(found))
+        assert [htmltext._lengths(a, b)[j] for j in range(len(b) + 1)] == [table[-1][j] for j in range(len(b) + 1)]
+    a = [rng.randint(0, 2) for _ in range(3000)]
+    b = [rng.randint(0, 2) for _ in range(2500)]
+    found = htmltext.common_subsequence(a, b)  # so many pairs that the problem is halved
+    assert len(found) == htmltext._lengths(a, b)[-1]
+    it = iter(b)
+    assert all(a[i] in it for i in found)
 
 
 def test_shared_lines_go_and_articles_stay(spark):
@@ -526,9 +537,24 @@ def test_shared_lines_go_and_articles_stay(spark):
     assert htmltext.extract(df.limit(0)).count() == 0
 
 
-def test_pages_give_their_articles(spark, sf):
+def test_differencing_doesnt_depend_on_the_layout(spark, monkeypatch):
+    monkeypatch.setattr(htmltext, "CHUNK", 8)
+    rows = [(i, f"https://h{i % 2}.example/{'ab'[i % 3 == 0]}/{i:03}", f"<div>Line {i % 4}</div><p>own {i}</p><div>Line {i % 5}</div>" + "<ul><li>Home<li>News<li>%d</ul>" % i) for i in range(50)]
+    df = spark.createDataFrame(rows, "page_id long, url string, html string")
+    out = [sorted((r.page_id, r.text) for r in htmltext.extract(d).collect()) for d in (df, df.repartition(7), df.coalesce(1))]
+    assert out[0] == out[1] == out[2] and all(t == f"own {i}\n{i}" for i, t in out[0])
+
+
+def test_differencing_finds_what_pages_share(spark):
+    pages = C.read_table(spark, "/root/testdata/sf0.01", "pages")
+    r = htmltext.differences(pages).agg(*[F.sum(c) for c in ("n_blocks", "n_shared", "n_marked", "n_cut")]).first()
+    assert r[1] > 0.08 * r[2] and r[3] == 0  # part of the boilerplate differs from page to page; of articles nothing is cut
+
+
+def test_pages_give_their_articles(spark):
     from html import unescape
 
+    sf = "/root/testdata/sf0.01"
     out = {r.page_id: r.text for r in entry.queries()["op6_htmltext"](spark, sf).collect()}
     for r in C.read_table(spark, sf, "pages").collect():
         body = re.sub(r"</?(p|h1)>", "\n", re.search(r"<article>(.*)</article>", r.html, re.S)[1])
