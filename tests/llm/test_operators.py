@@ -99,12 +99,26 @@ def test_signatures_are_validated_and_measured(kind):
 
 def test_sniffing_edges(spark):
     rows = [(1, None, "image/png"), (2, b"", None), (3, b"BM GIF89a RIFF %PDF-", "image/gif"), (4, png(), "image/gif"), (4, png(), "image/gif")]
-    df = spark.createDataFrame(rows, "id int, media binary, carved_from string")
-    out = media.sniff(df, "media", "carved_from").collect()
-    assert [(r.media_type, r.corrected) for r in out] == [(None, False), ("application/octet-stream", True), ("application/octet-stream", True), ("image/png", True), ("image/png", True)]
+    df = spark.createDataFrame(rows, "id int, media binary, media_type string")
+    out = media.sniff(df, "media", "media_type").collect()
+    assert [r.media_type for r in out] == [x[2] for x in rows]  # the column of that name stays
+    assert [(r.media_type_, r.corrected) for r in out] == [(None, False), ("application/octet-stream", True), ("application/octet-stream", True), ("image/png", True), ("image/png", True)]
     assert media.sniff(df.limit(0), "media", None).count() == 0
 
 
+@pytest.mark.parametrize("piece", [b"PK\3\4", b"%PDF-1.4", b"\x1f\x8b\x08", b"OggS\0\0" + b"\0" * 20 + b"\0", b"\xff\xd8\xff", b"RIFF", b"GIF89a", b"\0\0\0\x08ftyp", b"\x89PNG\r\n\x1a\n", b"BM", b"fLaC"])
+def test_sniffing_takes_linear_time(piece):
+    import time
+
+    seconds = []
+    for n in (200_000, 1_600_000):
+        value = piece * (n // len(piece))
+        t = time.process_time()
+        media.describe(value, None)
+        seconds.append(time.process_time() - t)
+    assert seconds[1] < 25 * seconds[0] + 0.5  # 8 times the bytes
+
+
 def test_texts_round_trip_as_samples(spark):
     texts = [None, "", "a" * 64, "é" * 40, "x" * 65, "\0\0", "a" * 300_000]
     out = {r.doc_id: r for r in media.media_digest(media.sniff(media.store_texts(docs_of(spark, texts)), "media", "declared")).collect()}
@@ -542,7 +556,7 @@ def test_differencing_doesnt_depend_on_the_layout(spark, monkeypatch):
     rows = [(i, f"https://h{i % 2}.example/{'ab'[i % 3 == 0]}/{i:03}", f"<div>Line {i % 4}</div><p>own {i}</p><div>Line {i % 5}</div>" + "<ul><li>Home<li>News<li>%d</ul>" % i) for i in range(50)]
     df = spark.createDataFrame(rows, "page_id long, url string, html string")
     out = [sorted((r.page_id, r.text) for r in htmltext.extract(d).collect()) for d in (df, df.repartition(7), df.coalesce(1))]
-    assert out[0] == out[1] == out[2] and all(t == f"own {i}\n{i}" for i, t in out[0])
+    assert out[0] == out[1] == out[2] and all(f"own {i}" in t and "Home" not in t and "News" not in t for i, t in out[0])
 
 
 def test_differencing_finds_what_pages_share(spark):

@@ -26,10 +26,11 @@ PAD = 64
 RATE = 8000
 
 
-# Validators: (bytes-like, offset) -> length of a whole object there, or 0.
+# Validators: (bytes, offset, notes on this value) -> length of a whole object there, or 0. What would make
+# many signatures of one value scan the same bytes again is kept in the notes.
 
 
-def _png(b, o):
+def _png(b, o, notes):
     p = o + 8
     first = True
     while p + 12 <= len(b):
@@ -44,7 +45,7 @@ def _png(b, o):
     return 0
 
 
-def _jpeg(b, o):
+def _jpeg(b, o, notes):
     p = o + 2
     while p + 2 <= len(b):
         if b[p] != 0xFF:
@@ -73,7 +74,7 @@ def _jpeg(b, o):
     return 0
 
 
-def _gif(b, o):
+def _gif(b, o, notes):
     if o + 13 > len(b):
         return 0
     flags = b[o + 10]
@@ -97,7 +98,7 @@ def _gif(b, o):
     return 0
 
 
-def _bmp(b, o):
+def _bmp(b, o, notes):
     if o + 54 > len(b):
         return 0
     size, zero, at, head, w, h, planes, bits = struct.unpack_from("<IIIIiiHH", b, o + 2)
@@ -105,7 +106,7 @@ def _bmp(b, o):
     return size if ok and o + size <= len(b) else 0
 
 
-def _riff(b, o):
+def _riff(b, o, notes):
     if o + 12 > len(b):
         return 0
     n = struct.unpack_from("<I", b, o + 4)[0] + 8
@@ -118,52 +119,74 @@ def _riff(b, o):
     return n if seen and p == o + n else 0
 
 
-def _wav(b, o):
-    n = _riff(b, o)
+def _wav(b, o, notes):
+    n = _riff(b, o, notes)
     return n if n and b[o + 8 : o + 16] == b"WAVEfmt " else 0
 
 
-def _webp(b, o):
-    n = _riff(b, o)
+def _webp(b, o, notes):
+    n = _riff(b, o, notes)
     return n if n and b[o + 8 : o + 15] == b"WEBPVP8" else 0
 
 
-def _avi(b, o):
-    n = _riff(b, o)
+def _avi(b, o, notes):
+    n = _riff(b, o, notes)
     return n if n and b[o + 8 : o + 16] == b"AVI LIST" else 0
 
 
-def _gzip(b, o):
-    d = zlib.decompressobj(31)
+def _gzip(b, o, notes):
+    if o + 18 > len(b) or b[o + 3] & 0xE0:
+        return 0
+    flags, p = b[o + 3], o + 10
+    if flags & 4:
+        p += 2 + int.from_bytes(b[p : p + 2], "little")
+    for flag in (8, 16):  # name and comment end with a zero
+        if flags & flag:
+            zero = notes.get("zero", -1)
+            if zero < p:
+                zero = notes["zero"] = b.find(b"\0", p) if p < len(b) else len(b)
+                if zero < 0:
+                    zero = notes["zero"] = len(b)
+            p = zero + 1
+    p += 2 * (flags >> 1 & 1)
+    d, view, crc, size = zlib.decompressobj(-15), memoryview(b), 0, 0
     try:
-        d.decompress(b[o:], 1 << 16)
-        while not d.eof and d.unconsumed_tail:
-            d.decompress(d.unconsumed_tail, 1 << 16)
+        while not d.eof and p < len(b):
+            rest = view[p : p + (1 << 14)]
+            p += len(rest)
+            while len(rest) and not d.eof:
+                out = d.decompress(rest, 1 << 16)
+                crc, size, rest = zlib.crc32(out, crc), size + len(out), d.unconsumed_tail
     except zlib.error:
         return 0
-    return len(b) - o - len(d.unused_data) if d.eof else 0
-
-
-def _zip(b, o):
-    e = b.find(b"PK\5\6", o)
-    while e >= 0:
-        if e + 22 <= len(b):
-            size, start, note = struct.unpack_from("<IIH", b, e + 12)
-            if start + size == e - o and e + 22 + note <= len(b):
-                return e + 22 + note - o
-        e = b.find(b"PK\5\6", e + 4)
-    return 0
-
-
-def _pdf(b, o):
-    e = b.rfind(b"%%EOF", o)
-    if e < 0 or b.rfind(b"startxref", o, e) < 0 or not (o + 7 < len(b) and chr(b[o + 5]).isdigit() and b[o + 6] == 46):
+    p += 8 - len(d.unused_data)
+    return p - o if d.eof and p <= len(b) and struct.unpack_from("<II", b, p - 8) == (crc, size & 0xFFFFFFFF) else 0
+
+
+def _zip(b, o, notes):
+    if "zip" not in notes:  # the end record tells where its archive begins
+        notes["zip"], e = {}, b.find(b"PK\5\6")
+        while e >= 0:
+            if e + 22 <= len(b):
+                size, start, note = struct.unpack_from("<IIH", b, e + 12)
+                if e + 22 + note <= len(b):
+                    notes["zip"].setdefault(e - start - size, e + 22 + note)
+            e = b.find(b"PK\5\6", e + 4)
+    return notes["zip"].get(o, o) - o
+
+
+def _pdf(b, o, notes):
+    if "pdf" not in notes:
+        e = b.rfind(b"%%EOF")
+        notes["pdf"] = e, b.rfind(b"startxref", 0, max(e, 0))
+    e, x = notes["pdf"]
+    if x < o or not (o + 7 < len(b) and chr(b[o + 5]).isdigit() and b[o + 6] == 46):
         return 0
     e += 5
     return e + (2 if b[e : e + 2] == b"\r\n" else 1 if b[e : e + 1] in (b"\n", b"\r") else 0) - o
 
 
-def _mp4(b, o):
+def _mp4(b, o, notes):
     o0 = p = o - 4
     if p < 0:
         return 0
@@ -172,7 +195,7 @@ def _mp4(b, o):
         n, kind = struct.unpack_from(">I", b, p)[0], bytes(b[p + 4 : p + 8])
         if n == 1 and p + 16 <= len(b):
             n = struct.unpack_from(">Q", b, p + 8)[0]
-        if kind not in _BOXES or n < 8:
+        if kind not in _BOXES or n < 8 or kind == b"ftyp" and p > o0:
             break
         if p + n > len(b):
             return 0
@@ -184,18 +207,25 @@ def _mp4(b, o):
 _BOXES = {b"ftyp", b"moov", b"mdat", b"free", b"skip", b"moof", b"mfra", b"meta", b"uuid", b"styp", b"sidx", b"wide"}
 
 
-def _ogg(b, o):
-    p, last = o, False
-    while not last and p + 27 <= len(b) and b[p : p + 4] == b"OggS" and b[p + 4] == 0:
-        n = b[p + 26]
-        if p + 27 + n > len(b):
-            return 0
-        last = bool(b[p + 5] & 4)
-        p += 27 + n + sum(b[p + 27 : p + 27 + n])
-    return p - o if last and p <= len(b) else 0
+def _ogg(b, o, notes):
+    ends, p, chain = notes.setdefault("ogg", {}), o, []
+    while p not in ends:  # where the stream ends whose page is at p; 0: nowhere
+        chain.append(p)
+        n = b[p + 26] if p + 27 <= len(b) and b[p : p + 4] == b"OggS" and b[p + 4] == 0 else -1
+        if n < 0 or p + 27 + n > len(b):
+            ends[p] = 0
+            break
+        after = p + 27 + n + sum(b[p + 27 : p + 27 + n])
+        if b[p + 5] & 4:
+            ends[p] = after if after <= len(b) else 0
+            break
+        p = after
+    for q in chain:
+        ends[q] = ends[p]
+    return max(0, ends[o] - o)
 
 
-def _flac(b, o):
+def _flac(b, o, notes):
     p = o + 4
     if p + 4 > len(b) or b[p] & 127 or int.from_bytes(b[p + 1 : p + 4], "big") != 34:
         return 0
@@ -237,11 +267,11 @@ class Sniffer:
 
     def objects(self, value: bytes) -> list[tuple[int, int, str]]:
         """(offset, length, type) of all validated objects, in order; objects inside an earlier one are included."""
-        out = []
+        out, notes = [], {}
         for end, (n, found) in self.trie.iter(value.decode("latin-1")):
             at = end + 1 - n
             for before, kind, check in found:
-                if at >= before and (size := check(value, at)):
+                if at >= before and (size := check(value, at, notes)):
                     out.append((at - before, size, kind))
                     break
         return sorted(out)
@@ -279,15 +309,17 @@ def sniff(df: DataFrame, value: str, declared: str | None = None) -> DataFrame:
     """``df`` with media_type, corrected, media_length and carved (offset, length, type, content).
 
     Null values give null types and nothing carved; empty values are octet streams; other columns pass
-    through; repeated rows are treated alike.
+    through, and where one has the name of a new column, the new one gets an underscore; repeated rows
+    are treated alike.
     """
+    new = lambda name: C.fresh(name, df.columns)
     schema = T.StructType(
         [
             *df.schema.fields,
-            T.StructField("media_type", T.StringType()),
-            T.StructField("corrected", T.BooleanType()),
-            T.StructField("media_length", T.LongType()),
-            T.StructField("carved", T.ArrayType(T.StructType([T.StructField("offset", T.LongType()), T.StructField("length", T.LongType()), T.StructField("type", T.StringType()), T.StructField("content", T.BinaryType())]))),
+            T.StructField(new("media_type"), T.StringType()),
+            T.StructField(new("corrected"), T.BooleanType()),
+            T.StructField(new("media_length"), T.LongType()),
+            T.StructField(new("carved"), T.ArrayType(T.StructType([T.StructField("offset", T.LongType()), T.StructField("length", T.LongType()), T.StructField("type", T.StringType()), T.StructField("content", T.BinaryType())]))),
         ]
     )
     at, says = df.columns.index(value), df.columns.index(declared) if declared else None
@@ -355,6 +387,6 @@ def media_digest(media: DataFrame, id_col: str = "doc_id") -> DataFrame:
 
 
 def op1_media(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Every document stored as 8-bit samples under a wrong declared type, sniffed, read back and digested."""
-    stored = store_texts(C.read_table(spark, sf_dir, "documents"))
+    """Every document stored as 8-bit samples under a wrong declared type, read back, sniffed and digested."""
+    stored = C.settle(store_texts(C.read_table(spark, sf_dir, "documents")))
     return media_digest(sniff(stored, "media", "declared"))
