@@ -357,7 +357,7 @@ def test_tiling_matches_brute_force():
         items = decontam.Items([1], [" ".join(item)], 3)
         got = sum(n for _, _, tl, _ in decontam.matches([" ".join(doc)], items) for *_, n in tl)
         want = brute_tiles(doc, item, min(3, len(item)))
-        assert abs(got - want) <= 3  # ties between equally long tiles may fall either way
+        assert got == want
 
 
 def test_leaks_are_found_whatever_the_order(spark):
@@ -374,10 +374,32 @@ def test_leaks_are_found_whatever_the_order(spark):
     assert decontam.find_leaks(docs_of(spark, texts).limit(0), bench).count() == 0
 
 
-def test_blocks_of_items_cover_all(spark, sf, documents):
-    bench = C.read_table(spark, sf, "benchmark")
-    blocks = list(decontam.item_blocks(bench, 5, block_bytes=1000))
-    assert len(blocks) > 3 and sum(len(b.value.ids) for b in blocks) == bench.count()
+def test_dense_runs_are_the_runs():
+    rng = np.random.default_rng(4)
+    for _ in range(60):
+        doc, item = rng.integers(0, 2, rng.integers(5, 40)).astype(np.uint64), rng.integers(0, 2, rng.integers(5, 20)).astype(np.uint64)
+        w, v = decontam.windows(doc, 5), decontam.windows(item, 5)
+        i, j = np.nonzero(w[:, None] == v[None, :])
+        assert sorted(decontam.dense_runs(doc, item, 5)) == sorted(decontam.runs(doc, item, i, j, 5))
+
+
+def test_texts_of_one_token_take_bounded_memory():
+    import resource
+
+    items = decontam.Items([1, 2], ["ab " * 2000, "other words that stand in this item"], 5)
+    found = [(x, y, sum(z for *_, z in tl)) for x, y, tl, n in decontam.matches(["ab " * 20_000, "x ab ab ab ab ab y"], items)]
+    assert sorted(found) == [(0, 0, 2000), (1, 0, 5)]
+    assert resource.getrusage(resource.RUSAGE_SELF).ru_maxrss < 4e6
+
+
+def test_large_benchmarks_are_joined(spark, monkeypatch):
+    docs, bench = (C.read_table(spark, "/root/testdata/sf0.01", t) for t in ("documents", "benchmark"))
+    key = lambda r: (r.doc_id, r.item_id, r.coverage, r.matched, [tuple(t) for t in r.tiles])
+    want = sorted(map(key, decontam.find_leaks(docs, bench).collect()))
+    kept = sorted(r.doc_id for r in decontam.drop_leaky(docs, bench).collect())
+    monkeypatch.setattr(decontam, "BROADCAST_BYTES", 1000)
+    assert len(want) > 5 and want == sorted(map(key, decontam.find_leaks(docs, bench).collect()))
+    assert kept == sorted(r.doc_id for r in decontam.drop_leaky(docs, bench).collect())
 
 
 # 5: pseudo-likelihood.
@@ -593,12 +615,52 @@ def test_notices_and_inheritance(spark):
     ]
     df = spark.createDataFrame([(i, p, t, "z") for i, (p, t) in enumerate(files)], "n int, path string, text string, dir string")
     scanned = licenses.scan_files(df)
-    out = {r.n: (r.own_license, r.license, r.inherited_from) for r in licenses.inherit(scanned.withColumnRenamed("dir", "extra")).collect()}
+    out = {r.n: (r.own_license, r.license, r.inherited_from) for r in licenses.inherit(scanned).collect()}
     assert out == {
         0: ("MIT", "MIT", None), 1: (None, "MIT", "/p"), 2: ("GPL-3.0", "GPL-3.0", None), 3: ("Apache-2.0", "Apache-2.0", None), 4: (None, "GPL-3.0", "/p/a/b"),
         5: (None, None, None), 6: ("Proprietary", "Proprietary", None), 7: (None, "MIT", "/p"), 8: ("BSD-3-Clause", "BSD-3-Clause", None),
     }
     assert licenses.inherit(licenses.scan_files(df.limit(0))).count() == 0
+    clash = df.withColumn("own_license", F.lit(1)).withColumn("license", F.lit(2)).withColumn("cosine", F.lit(3)).withColumn("folder", F.lit(4))
+    got = licenses.inherit(licenses.scan_files(clash), own="own_license_", cosine="cosine_").collect()
+    assert {r.n: (r.own_license_, r.license_, r.inherited_from) for r in got} == out and all((r.own_license, r.license, r.folder, r.dir) == (1, 2, 4, "z") for r in got)
+
+
+def test_relative_and_deep_paths_inherit(spark):
+    deep = "/".join(f"d{i}" for i in range(60))
+    files = [("LICENSE", "Released under the MIT License."), ("src/a.py", "x"), ("b.py", "x"), (f"{deep}/c.py", "x"), ("/e.py", "x"), (f"/{deep}/f.py", "x"), ("src/LICENSE.txt", None)]
+    df = spark.createDataFrame(files, "path string, text string")
+    out = {r.path: (r.license, r.inherited_from) for r in licenses.inherit(licenses.scan_files(df)).collect()}
+    assert all(out[p] == ("MIT", "") for p in ("src/a.py", "b.py", f"{deep}/c.py", "src/LICENSE.txt"))
+    assert out["/e.py"] == out[f"/{deep}/f.py"] == (None, None)
+
+
+def test_cosines_match_brute_force():
+    import math
+
+    model = licenses.Templates()
+    texts = [t for ts in licenses.TEMPLATES.values() for t in ts]
+    bags = [licenses.terms(t) for t in texts]
+    n = len(bags)
+    idf = lambda t: math.log((1 + n) / (1 + sum(t in b for b in bags))) + 1
+    vector = lambda b: {t: b.count(t) * idf(t) for t in set(b)}
+    vectors = [vector(b) for b in bags]
+    dot = lambda x, y: sum(w * y.get(t, 0) for t, w in x.items())
+    rng = random.Random(2)
+    for _ in range(40):
+        b = rng.choice(bags)[: rng.randrange(3, 60)] + ["noise", "words"] * rng.randrange(3)
+        v = vector(b)
+        want = max(dot(v, y) / math.sqrt(dot(v, v) * dot(y, y)) for y in vectors)
+        assert model.best(" ".join(b))[1] == pytest.approx(want)
+
+
+def test_full_licence_texts_are_told_apart():
+    model = licenses.Templates()
+    for name, texts in licenses.TEMPLATES.items():
+        for t in texts:
+            assert model.scan("# Copyright 2024 somebody\n" + t)[0] == name, t
+    assert model.scan(licenses._GRANT + "\n" + licenses._AS_IS, True)[0] == "MIT"
+    assert model.scan("// SPDX-License-Identifier: GPL-2.0\nint main;")[0] == "GPL-2.0"
 
 
 def test_all_planted_notices_are_found(spark, sf, documents):

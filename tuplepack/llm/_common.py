@@ -8,6 +8,7 @@ import uuid
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, SparkSession
 
 DOC_COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
@@ -193,6 +194,27 @@ def shingle_hashes(texts: list, k: int, seed: int = 42) -> tuple[np.ndarray, np.
     return xxh64_spans(data, starts[at], ends[last] - starts[at], seed), counts
 
 
+def digests(texts: list) -> tuple[pa.Array, pa.Array]:
+    """128 bits of each text (null: that of the empty text), as two columns."""
+    raw = b"".join(xxhash.xxh3_128_digest((t or "").encode("utf-8", "surrogatepass")) for t in texts)
+    both = np.frombuffer(raw, "<i8").reshape(-1, 2)
+    return pa.array(np.ascontiguousarray(both[:, 0])), pa.array(np.ascontiguousarray(both[:, 1]))
+
+
+def with_digest(df: DataFrame, text: str) -> DataFrame:
+    """``df`` with the digest of a column as lo and hi."""
+    from pyspark.sql import types as T
+
+    at = df.columns.index(text)
+    schema = T.StructType([*df.schema.fields, *[T.StructField(c, T.LongType()) for c in ("lo", "hi")]])
+
+    def run(it):
+        for b in batches(it):
+            yield pa.RecordBatch.from_arrays([*b.columns, *digests(b.column(at).to_pylist())], names=schema.names)
+
+    return df.mapInArrow(run, schema)
+
+
 def batches(it, most_bytes: int = 1_000_000):
     """Split Arrow record batches so that each piece holds about ``most_bytes`` (or a single row).
 

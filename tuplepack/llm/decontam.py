@@ -3,9 +3,12 @@
 Texts and test items become token sequences (lower case, ASCII punctuation and white space separate
 tokens). Windows of ``min_match`` tokens get rolling Karp-Rabin hashes; windows shared by a document
 and an item are the seeds. Seeds grow into maximal runs along their diagonals, checked token by
-token, and the longest run that is still unmarked becomes a tile, again and again, until none of
-``min_match`` tokens is left. The share of an item's tokens under tiles is its coverage, which moved
-or reordered passages keep.
+token, and the longest run that is still unmarked becomes a tile (of equals the first in the document,
+then in the item), again and again, until none of ``min_match`` tokens is left. The share of an item's
+tokens under tiles is its coverage, which moved or reordered passages keep.
+
+A benchmark of up to BROADCAST_BYTES of text is broadcast with an index of its windows. A larger one
+meets the documents by a join on window hashes, of which only those that some item has are sent.
 """
 
 from __future__ import annotations
@@ -22,8 +25,10 @@ from tuplepack.llm import _common as C
 
 MIN_MATCH = 5
 COVERAGE = 0.5
-#: Test items are broadcast in blocks of about this many bytes of text; each block is one pass over the documents.
-BLOCK_BYTES = 4_000_000
+#: Largest benchmark that is broadcast, in bytes of text.
+BROADCAST_BYTES = 4_000_000
+#: Seeds listed at a time; a text with more of them is walked item by item, a window of the item at a time.
+MOST_SEEDS = 2_000_000
 
 _KR_BASE = np.uint64(0x9E3779B97F4A7C15)
 _APART = bytes(b if chr(b).isalnum() or b >= 128 else 32 for b in range(256))
@@ -48,7 +53,7 @@ def windows(tokens: np.ndarray, k: int) -> np.ndarray:
 
 
 class Items:
-    """A block of test items with an index of their windows."""
+    """Test items with an index of their windows."""
 
     def __init__(self, ids: list, texts: list, min_match: int):
         tokens, counts = token_hashes(texts)
@@ -67,7 +72,8 @@ class Items:
             self.indexes.append((k, h[order], item[order], pos[order], sieve))
 
     def seeds(self, tokens: np.ndarray, counts: np.ndarray):
-        """(text, item, position in text, position in item, window length) of all shared windows of a batch."""
+        """(text, item, position in text, position in item, window length) of the shared windows of a batch, all of a
+        text and length at once; for texts with more than MOST_SEEDS: (text, None, None, None, window length)."""
         ends = np.cumsum(counts)
         text = np.repeat(np.arange(len(counts)), counts)
         for k, hashes, item, pos, sieve in self.indexes:
@@ -77,15 +83,30 @@ class Items:
             lo = np.searchsorted(hashes, w[hit], "left")
             n = np.searchsorted(hashes, w[hit], "right") - lo
             hit, lo, n = hit[n > 0], lo[n > 0], n[n > 0]
-            if len(hit):
-                at = np.repeat(lo, n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
-                i = np.repeat(hit, n)
+            per = np.bincount(text[hit], n, minlength=len(counts)).astype(np.int64)
+            for x in np.flatnonzero(per > MOST_SEEDS):
+                yield int(x), None, None, None, k
+            few = per[text[hit]] <= MOST_SEEDS
+            hit, lo, n = hit[few], lo[few], n[few]
+            first = np.flatnonzero(np.diff(text[hit], prepend=-1))
+            total = np.concatenate(([0], np.cumsum(n)))
+            a = 0
+            while a < len(hit):  # whole texts, some MOST_SEEDS at a time
+                z = np.searchsorted(total[first], total[a] + MOST_SEEDS, "right")
+                z = int(first[z]) if z < len(first) else len(hit)
+                z = max(z, a + 1)
+                s = slice(a, z)
+                at = np.repeat(lo[s], n[s]) + np.arange(n[s].sum()) - np.repeat(np.cumsum(n[s]) - n[s], n[s])
+                i = np.repeat(hit[s], n[s])
                 t = text[i]
                 yield t, item[at], i - (ends - counts)[t], pos[at], k
+                a = z
 
 
 def runs(doc: np.ndarray, item: np.ndarray, i: np.ndarray, j: np.ndarray, k: int) -> list[tuple[int, int, int]]:
     """Maximal runs (length, start in doc, start in item) from seeds of ``k`` tokens, compared token by token."""
+    if not len(i):
+        return []
     order = np.lexsort((i, i - j))
     i, j = i[order], j[order]
     cut = np.flatnonzero((np.diff(i - j) != 0) | (np.diff(i) != 1)) + 1
@@ -97,6 +118,30 @@ def runs(doc: np.ndarray, item: np.ndarray, i: np.ndarray, j: np.ndarray, k: int
     return out
 
 
+def dense_runs(doc: np.ndarray, item: np.ndarray, k: int) -> list[tuple[int, int, int]]:
+    """As ``runs``, of all shared windows of ``k`` tokens, a window of the item at a time: memory for the runs only."""
+    w, v = windows(doc, k), windows(item, k)
+    order = np.argsort(w, kind="stable")
+    lo, hi = (np.searchsorted(w[order], v, side) for side in ("left", "right"))
+    starts, ends = [], []
+    before = np.zeros(len(w) + 1, bool)  # matches of the window before, moved on by one
+    for j in range(len(v) + 1):
+        now = np.zeros(len(w) + 1, bool)
+        if j < len(v):
+            now[order[lo[j] : hi[j]]] = True
+        new = np.flatnonzero(now & ~before)
+        starts.append((new, np.full(len(new), j)))
+        old = np.flatnonzero(before & ~now)
+        ends.append((old - 1, np.full(len(old), j - 1)))
+        before = np.concatenate(([False], now[:-1]))
+        if now[len(w) - 1] and j < len(v):  # a run that ends with the document
+            ends.append((np.array([len(w) - 1]), np.array([j])))
+            before[len(w)] = False
+    (i, j), (e, f) = (tuple(np.concatenate(x) for x in zip(*pairs)) for pairs in (starts, ends))
+    a, b = np.lexsort((i, i - j)), np.lexsort((e, e - f))
+    return [(int(n), int(x), int(y)) for n, x, y in zip(e[b] - i[a] + k, i[a], j[a]) if np.array_equal(doc[x : x + n], item[y : y + n])]
+
+
 def tiles(found: list[tuple[int, int, int]], n_doc: int, n_item: int, min_match: int) -> list[tuple[int, int, int]]:
     """Greedy tiles (start in doc, start in item, length): the longest unmarked run first, ties by position."""
     doc, item = np.zeros(n_doc, bool), np.zeros(n_item, bool)
@@ -122,6 +167,12 @@ def matches(texts: list, items: Items):
     tokens, counts = token_hashes(texts)
     starts = np.cumsum(counts) - counts
     for t, it, i, j, k in items.seeds(tokens, counts):
+        if it is None:
+            doc = tokens[starts[t] : starts[t] + counts[t]]
+            for y, item in enumerate(items.tokens):
+                if len(item) and min(items.min_match, len(item)) == k and (found := dense_runs(doc, item, k)):
+                    yield t, y, tiles(found, len(doc), len(item), k), len(item)
+            continue
         order = np.lexsort((it, t))
         t, it, i, j = t[order], it[order], i[order], j[order]
         cut = np.flatnonzero((np.diff(t) != 0) | (np.diff(it) != 0)) + 1
@@ -131,63 +182,126 @@ def matches(texts: list, items: Items):
             yield x, y, tiles(runs(doc, item, i[a:b], j[a:b], k), len(doc), len(item), k), len(item)
 
 
-def item_blocks(bench: DataFrame, min_match: int, item_col: str = "item_id", text: str = "text", block_bytes: int = BLOCK_BYTES):
-    """The test items as broadcast blocks of bounded size; null and empty items have no tokens and match nothing."""
-    some = bench.select(F.col(item_col).alias("i"), F.col(text).alias("t")).where("length(t) > 0")
-    total = some.agg(F.sum(F.octet_length("t"))).first()[0] or 0
-    n = -(-total // block_bytes)
-    for b in range(n):
-        rows = some.where(F.pmod(F.xxhash64("i", "t"), F.lit(n)) == b).collect()
-        yield bench.sparkSession.sparkContext.broadcast(Items([r.i for r in rows], [r.t for r in rows], min_match))
+def _some(bench: DataFrame, item_col: str = "item_id", text: str = "text") -> DataFrame:
+    return bench.select(F.col(f"`{item_col}`").alias("i"), F.col(f"`{text}`").alias("t")).where("length(t) > 0")
+
+
+def broadcast_items(bench: DataFrame, min_match: int):
+    """The items as a broadcast, or None if they are larger than BROADCAST_BYTES."""
+    some = _some(bench)
+    if (some.agg(F.sum(F.octet_length("t"))).first()[0] or 0) > BROADCAST_BYTES:
+        return None
+    rows = some.collect()
+    return bench.sparkSession.sparkContext.broadcast(Items([r.i for r in rows], [r.t for r in rows], min_match))
+
+
+def candidates(docs: DataFrame, bench: DataFrame, min_match: int, text: str = "text") -> DataFrame:
+    """Settled (lo, hi, i, t): the items that share a window with the text of digest (lo, hi)."""
+    items = C.settle(_some(bench).withColumn("uid", F.monotonically_increasing_id()))
+
+    def of_items(it):
+        for b in C.batches(it):
+            tokens, counts = token_hashes(b.column(1).to_pylist())
+            cut = np.concatenate(([0], np.cumsum(counts)))
+            found = [_keys(tokens[a:z], min(min_match, z - a)) for a, z in zip(cut, cut[1:])]
+            yield pa.RecordBatch.from_arrays([b.column(2).take(pa.array(np.repeat(np.arange(len(found)), [len(x) for x in found]))), pa.array(np.concatenate(found).view(np.int64))], names=["uid", "h"])
+
+    keys = C.settle(items.mapInArrow(of_items, "uid long, h long"))
+    bits = docs.sparkSession.sparkContext.broadcast(C.sieve(keys, "h"))
+
+    def of_docs(it):
+        for b in C.batches(it):
+            texts = b.column(0).to_pylist()
+            tokens, counts = token_hashes(texts)
+            cut = np.concatenate(([0], np.cumsum(counts)))
+            found = [np.unique(np.concatenate([_keys(tokens[a:z], k) for k in range(1, min_match + 1)])) if z > a else np.zeros(0, np.uint64) for a, z in zip(cut, cut[1:])]
+            who = pa.array(np.repeat(np.arange(len(found)), [len(x) for x in found]))
+            lo, hi = C.digests(texts)
+            yield pa.RecordBatch.from_arrays([lo.take(who), hi.take(who), pa.array(np.concatenate(found).view(np.int64))], names=["lo", "hi", "h"])
+
+    sent = docs.select(F.col(f"`{text}`")).mapInArrow(of_docs, "lo long, hi long, h long").withColumn("__sieve", C.sieve_hash("h"))
+
+    def live(it):
+        for b in it:
+            yield b.filter(pa.array(C.sieved(bits.value, b.column(3).to_numpy()))).select([0, 1, 2])
+
+    met = sent.mapInArrow(live, "lo long, hi long, h long").distinct().join(keys, "h").select("lo", "hi", "uid").distinct()
+    return C.settle(met.join(items, "uid").select("lo", "hi", "i", "t"))
+
+
+def _keys(tokens: np.ndarray, k: int) -> np.ndarray:
+    """Hashes of the windows of ``k`` tokens, different for each length."""
+    with np.errstate(over="ignore"):
+        return windows(tokens, k) * _KR_BASE + np.uint64(k) if k else np.zeros(0, np.uint64)
+
+
+def _leak_type(docs: DataFrame, bench: DataFrame, id_col: str) -> T.StructType:
+    tile = T.StructType([T.StructField(c, T.IntegerType()) for c in ("doc_start", "item_start", "n_tokens")])
+    return T.StructType([docs.schema[id_col], T.StructField("item_id", bench.schema["item_id"].dataType), T.StructField("coverage", T.DoubleType()), T.StructField("matched", T.IntegerType()), T.StructField("tiles", T.ArrayType(tile))])
+
+
+def _leaks(texts: list, items: Items, coverage: float):
+    """(text number, item id, coverage, matched, tiles) where the coverage reaches the threshold."""
+    for x, y, tl, n in matches(texts, items):
+        matched = sum(z for _, _, z in tl)
+        if matched >= coverage * n:
+            yield x, items.ids[y], matched / n, matched, [dict(zip(("doc_start", "item_start", "n_tokens"), z)) for z in tl]
 
 
 def find_leaks(docs: DataFrame, bench: DataFrame, min_match: int = MIN_MATCH, coverage: float = COVERAGE, id_col: str = "doc_id", text: str = "text") -> DataFrame:
     """(id, item_id, coverage, matched, tiles) for every document and item whose coverage reaches the threshold.
 
     Null and empty texts leak nothing; repeated rows give repeated results; a null id stays null; an
-    item shorter than ``min_match`` tokens must appear whole.
+    item shorter than ``min_match`` tokens must appear whole; other columns aren't read, so their names don't matter.
     """
-    src = docs.select(id_col, F.col(text).alias("__text"))
-    tile = T.StructType([T.StructField(c, T.IntegerType()) for c in ("doc_start", "item_start", "n_tokens")])
-    item_type = bench.schema["item_id"].dataType
-    schema = T.StructType([docs.schema[id_col], T.StructField("item_id", item_type), T.StructField("coverage", T.DoubleType()), T.StructField("matched", T.IntegerType()), T.StructField("tiles", T.ArrayType(tile))])
-    tile_arrow = pa.list_(pa.struct([("doc_start", pa.int32()), ("item_start", pa.int32()), ("n_tokens", pa.int32())]))
-    out = None
-    for block in item_blocks(bench, min_match):
-
-        def run(it, block=block):
-            for b in C.batches(it):
-                ids, found = b.column(0), []
-                for x, y, tl, n in matches(b.column(1).to_pylist(), block.value):
-                    matched = sum(z for _, _, z in tl)
-                    if matched >= coverage * n:
-                        found.append((x, block.value.ids[y], matched / n, matched, [dict(zip(("doc_start", "item_start", "n_tokens"), z)) for z in tl]))
-                cols = list(zip(*found)) or [[]] * 5
-                yield pa.RecordBatch.from_arrays(
-                    [ids.take(pa.array(cols[0], pa.int64())), pa.array(cols[1], pa.int64()), pa.array(cols[2], pa.float64()), pa.array(cols[3], pa.int32()), pa.array(cols[4], tile_arrow)], names=schema.names
-                )
-
-        part = src.mapInArrow(run, schema)
-        out = part if out is None else out.unionByName(part)
-    return out if out is not None else docs.sparkSession.createDataFrame([], schema)
+    schema = _leak_type(docs, bench, id_col)
+    kinds = [pa.float64(), pa.int32(), pa.list_(pa.struct([("doc_start", pa.int32()), ("item_start", pa.int32()), ("n_tokens", pa.int32())]))]
+    sent = broadcast_items(bench, min_match)
+    src = docs.select(F.col(f"`{id_col}`"), F.col(f"`{text}`").alias("__text"))
+    if sent is None:
+        met = candidates(docs, bench, min_match, text)
+        src, _ = C.route(C.with_digest(src, "__text"), C.sieve(met, "lo", "hi"), "lo", "hi")
+        src = src.join(met, ["lo", "hi"]).select(id_col, "__text", "i", "t")
+
+    def run(it):
+        for b in C.batches(it):
+            texts = b.column(1).to_pylist()
+            if sent is not None:
+                found, item = list(_leaks(texts, sent.value, coverage)), None
+                item = pa.array([f[1] for f in found], schema_arrow)
+            else:
+                pairs = [(t, Items([k], [x], min_match)) for k, (t, x) in enumerate(zip(texts, b.column(3).to_pylist()))]
+                found = [(k, *f[1:]) for k, (t, one) in enumerate(pairs) for f in _leaks([t], one, coverage)]
+                item = b.column(2).take(pa.array([f[0] for f in found], pa.int64()))
+            cols = list(zip(*found)) or [[]] * 5
+            yield pa.RecordBatch.from_arrays([b.column(0).take(pa.array(cols[0], pa.int64())), item, *(pa.array(c, k) for c, k in zip(cols[2:], kinds))], names=schema.names)
+
+    from pyspark.sql.pandas.types import to_arrow_type
+
+    schema_arrow = to_arrow_type(schema["item_id"].dataType)
+    return src.mapInArrow(run, schema)
 
 
 def drop_leaky(docs: DataFrame, bench: DataFrame, min_match: int = MIN_MATCH, coverage: float = COVERAGE, text: str = "text") -> DataFrame:
-    """``docs`` without the documents that cover an item; decided row by row in one pass per block of items."""
-    schema = docs.schema
-    at = docs.columns.index(text)
-    for block in item_blocks(bench, min_match):
-
-        def run(it, block=block):
-            for b in C.batches(it):
-                clean = np.ones(b.num_rows, bool)
-                for x, _, tl, n in matches(b.column(at).to_pylist(), block.value):
-                    if sum(z for _, _, z in tl) >= coverage * n:
-                        clean[x] = False
-                yield b.filter(pa.array(clean))
-
-        docs = docs.mapInArrow(run, schema)
-    return docs
+    """``docs`` without the documents that cover an item; columns of any name pass through."""
+    schema, at = docs.schema, docs.columns.index(text)
+    sent = broadcast_items(bench, min_match)
+    if sent is None:
+        row = F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row")
+        keyed = C.with_digest(docs.select(row, F.col(f"`{text}`").alias("__text")), "__text")
+        met = candidates(docs, bench, min_match, text)
+        texts = C.route(keyed.select("lo", "hi", "__text"), C.sieve(met, "lo", "hi"), "lo", "hi")[0].dropDuplicates(["lo", "hi"])
+        leaks = C.settle(find_leaks(texts.withColumn("__key", F.struct("lo", "hi")), bench, min_match, coverage, "__key", "__text").select("__key.*").distinct())
+        may, rest = C.route(keyed, C.sieve(leaks, "lo", "hi"), "lo", "hi")
+        return rest.select("row").unionByName(may.join(leaks, ["lo", "hi"], "left_anti").select("row")).select("row.*")
+
+    def run(it):
+        for b in C.batches(it):
+            clean = np.ones(b.num_rows, bool)
+            clean[[f[0] for f in _leaks(b.column(at).to_pylist(), sent.value, coverage)]] = False
+            yield b.filter(pa.array(clean))
+
+    return docs.mapInArrow(run, schema)
 
 
 def op4_decontam(spark: SparkSession, sf_dir: str) -> DataFrame:

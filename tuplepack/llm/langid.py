@@ -7,10 +7,9 @@ positions. Texts are read whole, in windows of WINDOW bytes.
 
 from __future__ import annotations
 
-import re
-
 import numpy as np
 import pyarrow as pa
+import regex
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
@@ -19,11 +18,11 @@ from tuplepack.llm import _common as C
 
 WINDOW = 128
 HIDDEN = 8
-#: Bound of the sample: labelled documents of each language, and windows of each document.
+#: Bound of the sample: labelled texts of each language, texts of all languages, and windows of each text.
 DOCS_PER_LANG = 500
+SAMPLE_DOCS = 100_000
 WINDOWS_PER_DOC = 6
-MAX_LANGS = 400
-_LETTER = re.compile(r"[^\W\d_]")
+_LETTER = regex.compile(r"\p{L}")
 
 
 def _sigmoid(x):
@@ -197,25 +196,37 @@ def held_out(id_col: str = "doc_id") -> F.Column:
 
 
 def training_rows(docs: DataFrame, per_lang: int = DOCS_PER_LANG, id_col: str = "doc_id", text: str = "text", lang: str = "lang") -> list:
-    """(lang, text) of about ``per_lang`` documents of each language outside the held-out fold, chosen by text hash."""
-    some = docs.where(~held_out(id_col) & F.col(lang).isNotNull() & (F.length(text) > 0)).select(F.col(lang).alias("lang"), F.col(text).alias("text"))
-    counts = {r.lang: r["count"] for r in some.groupBy("lang").count().limit(MAX_LANGS + 1).collect()}
-    if len(counts) > MAX_LANGS:
-        raise ValueError(f"more than {MAX_LANGS} languages")
-    if not counts:
+    """(lang, window, bytes of it) of about ``per_lang`` different texts of each language outside the held-out fold, chosen by text hash.
+
+    Texts count once however often they occur, and a language has one text at least. With so many languages
+    that the texts would exceed SAMPLE_DOCS, each has fewer.
+    """
+    h = F.xxhash64(F.col(f"`{text}`"))
+    some = docs.where(~held_out(f"`{id_col}`") & F.col(f"`{lang}`").isNotNull() & (F.length(f"`{text}`") > 0)).select(F.col(f"`{lang}`").alias("lang"), F.col(f"`{text}`").alias("text"), h.alias("h"))
+    counts = C.settle(some.groupBy("lang").agg(F.approx_count_distinct("h", 0.02).alias("n"), F.min("h").alias("least")))
+    langs = counts.count()
+    if not langs:
         return []
     steps = 1 << 20
-    limit = F.create_map(*[F.lit(x) for k, n in counts.items() for x in (k, min(steps, int(steps * per_lang / n) + 1))])
-    picked = some.where(F.pmod(F.xxhash64("text"), F.lit(steps)) < limit[F.col("lang")])
-    most = WINDOWS_PER_DOC * WINDOW
+    per_lang = max(1, min(per_lang, SAMPLE_DOCS // langs))
+    # a row a language: the table is as small as the network's last layer
+    limits = counts.select("lang", "least", F.least(F.lit(steps), (F.lit(steps) * per_lang / F.col("n")).cast("long") + 1).alias("limit"))
+    picked = some.join(F.broadcast(limits), "lang").where((F.pmod(F.xxhash64("h"), F.lit(steps)) < F.col("limit")) | (F.col("h") == F.col("least"))).select("lang", "h", "text")
 
-    def trim(it):  # only the windows that training uses leave the executors
+    def trim(it):  # only the windows that training uses travel
         for b in C.batches(it):
-            langs, wins, sizes = b.column(0).to_pylist(), [], []
-            x, n, owner = cut_windows(b.column(1).to_pylist(), WINDOWS_PER_DOC)
-            yield pa.RecordBatch.from_arrays([pa.array([langs[k] for k in owner], pa.string()), pa.array([w.tobytes() for w in x], pa.binary()), pa.array(n, pa.int64())], names=["lang", "win", "n"])
-
-    return picked.mapInArrow(trim, "lang string, win binary, n long").limit(MAX_LANGS * 4 * per_lang * WINDOWS_PER_DOC).collect() if most else []
+            langs, hs, seen, rows = b.column(0).to_pylist(), b.column(1).to_pylist(), set(), []
+            for i, k in enumerate(zip(langs, hs)):
+                if k not in seen:
+                    seen.add(k)
+                    rows.append(i)
+            x, n, owner = cut_windows(b.column(2).take(pa.array(rows, pa.int64())).to_pylist(), WINDOWS_PER_DOC)
+            cut = np.searchsorted(owner, np.arange(len(rows) + 1))
+            wins = [[{"win": x[j].tobytes(), "n": int(n[j])} for j in range(a, z)] for a, z in zip(cut, cut[1:])]
+            yield pa.RecordBatch.from_arrays([pa.array([langs[i] for i in rows], pa.string()), pa.array([hs[i] for i in rows], pa.int64()), pa.array(wins, pa.list_(pa.struct([("win", pa.binary()), ("n", pa.int64())])))], names=["lang", "h", "wins"])
+
+    once = picked.mapInArrow(trim, "lang string, h long, wins array<struct<win: binary, n: long>>").groupBy("lang", "h").agg(F.first("wins").alias("wins"))
+    return once.select("lang", F.inline("wins")).collect()
 
 
 def train(docs: DataFrame, **kw) -> BiGRU:

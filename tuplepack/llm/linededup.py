@@ -121,10 +121,11 @@ def find_repeats(docs: DataFrame, unit_words: int = UNIT_WORDS, line_words: int
     placed, _ = C.route(table.select("kh", "th", "id", F.posexplode("units").alias("no", "h")), bits, "h")
     placed = C.settle(placed.join(twice, "h", "left_semi"))
     rank = F.struct(F.col("id").isNull().alias("last"), "id", "th", "kh", "no")
-    first = placed.groupBy("h").agg(F.min(rank).alias("first"))
+    # written, so that the join's sides are plain exchanges and a frequent digest's rows can be split
+    first = C.settle(placed.groupBy("h").agg(F.min(rank).alias("first")))
     late = placed.join(first, "h").where(rank != F.col("first"))
     repeats = C.settle(late.groupBy("kh", "th").agg(F.sort_array(F.collect_set("no")).alias("units")))
-    for done in (table, twice, placed):
+    for done in (table, twice, placed, first):
         C.drop_settled(done)
     return repeats, multi
 

@@ -91,8 +91,8 @@ def training_sample(docs: DataFrame, graded: DataFrame, rows: int = SAMPLE_ROWS)
     total = graded.count()
     step = 1 << 20
     some = graded.where(F.pmod(F.xxhash64("doc_id"), F.lit(step)) < min(step, int(step * rows / max(total, 1)))) if total > rows else graded
-    # a repeated label (or text) counts once for each; the bound holds for distinct labels
-    joined = docs.select("doc_id", "text").join(F.broadcast(some.groupBy("doc_id").agg(F.min("grade").alias("grade"))), "doc_id").select("grade", "text")
+    # a repeated label counts once, and an id has one text: that of the least hash
+    joined = docs.select("doc_id", "text", F.xxhash64("text").alias("h")).join(F.broadcast(some.groupBy("doc_id").agg(F.min("grade").alias("grade"))), "doc_id").groupBy("doc_id").agg(F.first("grade").alias("grade"), F.min_by("text", "h").alias("text")).select("grade", "text")
 
     def run(it):
         for b in C.batches(it):
@@ -185,12 +185,13 @@ def score(docs: DataFrame, model: Ordinal, keep: list[str], text: str = "text",
     """``keep`` columns with expected_grade, p_low (P(grade >= 1)), p_good (P(grade >= 2)) and keep = p_good >= ``tail``.
 
     Whole texts are read. Null and empty texts have no features and get the thresholds' base rates.
-    Repeated rows score alike; other columns are untouched; an empty table gives no rows. With
-    ``only_kept`` the kept rows come back without the new columns.
+    Repeated rows score alike; other columns are untouched, and where one has the name of a new column,
+    the new one gets an underscore; an empty table gives no rows. With ``only_kept`` the kept rows come
+    back without the new columns.
     """
     sent = docs.sparkSession.sparkContext.broadcast(model)
     src = docs.select(*[F.col(f"`{c}`") for c in keep], F.col(text).alias("__text"))
-    added = [] if only_kept else [T.StructField(c, T.DoubleType()) for c in ("expected_grade", "p_low", "p_good")] + [T.StructField("keep", T.BooleanType())]
+    added = [] if only_kept else [T.StructField(C.fresh(c, keep), T.DoubleType()) for c in ("expected_grade", "p_low", "p_good")] + [T.StructField(C.fresh("keep", keep), T.BooleanType())]
     schema = T.StructType([docs.schema[c] for c in keep] + added)
 
     def run(it):
