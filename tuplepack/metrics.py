@@ -4,7 +4,6 @@ from __future__ import annotations
 
 import time
 
-import pyarrow.parquet as pq
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -25,7 +24,7 @@ def raw_csv_bytes(df: DataFrame) -> DataFrame:
 
 
 def part_of(column: str) -> str:
-    if column in ("row_id", "expert"):
+    if column in ("row_id", "expert", "n"):
         return "mapping"
     if column.startswith("c_") and column[2:].isdigit():
         return "codes"
@@ -37,44 +36,37 @@ def part_of(column: str) -> str:
 
 
 def column_bytes(spark: SparkSession, path: str) -> DataFrame:
-    """(column, bytes): compressed bytes of each column, from the files' footers."""
-    from io import BytesIO
+    """(column, bytes): bytes of the packed columns of an archive's data, summed over its blocks."""
+    data = spark.read.parquet(path)
+    blobs = [c for c, t in data.dtypes if t == "binary" and c != "stats" and part_of(c) != "fallback"]
+    sums = data.agg(*[F.coalesce(F.sum(F.octet_length(c)), F.lit(0)).cast("long").alias(c) for c in blobs]) if blobs else None
+    if sums is None:
+        return spark.createDataFrame([], "column string, bytes long")
+    return sums.select(F.explode(F.array(*[F.struct(F.lit(c).alias("column"), F.col(c).alias("bytes")) for c in blobs])).alias("r")).select("r.*")
 
-    import pyarrow as pa
 
-    files_ = spark.read.format("binaryFile").option("recursiveFileLookup", "true").option("pathGlobFilter", "*.parquet").load(path).select("content")
-
-    def run(it):
-        for b in it:
-            names, sizes = [], []
-            for blob in b.column(0).to_pylist():
-                m = pq.ParquetFile(BytesIO(blob)).metadata
-                for g in range(m.num_row_groups):
-                    for c in range(m.num_columns):
-                        col = m.row_group(g).column(c)
-                        names.append(col.path_in_schema.split(".")[0])
-                        sizes.append(col.total_compressed_size)
-            yield pa.RecordBatch.from_arrays([pa.array(names, pa.string()), pa.array(sizes, pa.int64())], names=["column", "bytes"])
-
-    return files_.mapInArrow(run, "column string, bytes long").groupBy("column").agg(F.sum("bytes").alias("bytes"))
+def size_breakdown(spark: SparkSession, path: str) -> dict[str, int]:
+    """Bytes of an archive by part; the parts add up to the total of its files.
 
+    What the data files hold beside packed columns (escapes, ranges, footers) counts as fallback if there are
+    fallback columns, else as metadata.
+    """
+    from tuplepack.plans.archive import open_archive
 
-def size_breakdown(spark: SparkSession, path: str) -> dict[str, int]:
-    """Bytes of an archive by part; the parts add up to the total of its files."""
     out = dict.fromkeys(("decoder", "codes", "failures", "mapping", "metadata", "fallback"), 0)
-    listed = files.sizes(spark, path)
     data = 0
-    for name, n in listed.items():
+    for name, n in files.sizes(spark, path).items():
         if name.endswith("decoder.bin"):
             out["decoder"] += n
         elif name.endswith("manifest.json.gz"):
             out["metadata"] += n
         else:
             data += n
-    for r in column_bytes(spark, f"{path}/data").collect():
-        out[part_of(r.column)] += r.bytes
-        data -= r.bytes
-    out["metadata"] += data  # footers
+    packed = {r.column: r.bytes for r in column_bytes(spark, f"{path}/data").collect()}
+    share = min(1.0, data / max(1, sum(packed.values())))  # pages may be compressed a little further
+    for c, n in packed.items():
+        out[part_of(c)] += int(n * share)
+    out["fallback" if open_archive(spark, path).plan.fallback else "metadata"] += data - sum(int(n * share) for n in packed.values())
     out["total"] = sum(out.values())
     return out
 
@@ -109,13 +101,9 @@ def roundtrip_diff(a: DataFrame, b: DataFrame) -> DataFrame:
 
 def failure_profile(spark: SparkSession, path: str) -> DataFrame:
     """(col, n, wrong, share): failures of each modelled column of an archive."""
-    from tuplepack.plans.archive import open_archive
+    from tuplepack.plans.archive import failure_counts
 
-    a = open_archive(spark, path)
-    right = {p.name: -1 if p.categorical and a.opt.categories == "sentinel" else 0 for p in a.plan.modelled}
-    data = spark.read.parquet(f"{path}/data")
-    rows = [F.struct(F.lit(p.name).alias("col"), F.count("*").alias("n"), F.sum((F.col(f"f_{i}") != right[p.name]).cast("long")).alias("wrong")) for i, p in enumerate(a.plan.modelled)]
-    return data.agg(F.array(*rows).alias("r")).select(F.explode("r").alias("r")).select("r.*").withColumn("share", F.col("wrong") / F.col("n"))
+    return failure_counts(spark, path).withColumn("share", F.col("wrong") / F.col("n"))
 
 
 class Stopwatch:

@@ -1,7 +1,7 @@
-"""Archives as a Spark data source: ``spark.read.format("tuplepack").option("columns", "a,b").load(path)``.
+"""The codes of an archive as a Spark data source.
 
-Readers in Python are not told which columns a query needs, so they come as an option. Each data file
-is a partition, decoded where it is read.
+``load_codes`` registers the source, fills in the options that its readers need and loads it. Each data
+file is a partition, decoded where it is read.
 """
 
 from __future__ import annotations
@@ -9,8 +9,8 @@ from __future__ import annotations
 import gzip
 import json
 
-import numpy as np
 import pyarrow as pa
+import pyarrow.fs
 import pyarrow.parquet as pq
 from pyspark.sql import SparkSession
 from pyspark.sql.datasource import DataSource, DataSourceReader, InputPartition
@@ -45,17 +45,15 @@ class CodesReader(DataSourceReader):
         model = FixedModel.from_bytes(self.decoder)
         opt = archive.Options(m["layout"], m["categories"], tolerance=m["tolerance"])
         wanted = [int(n[2:]) for n in self.names]
-        with pa.fs.FileSystem.from_uri(partition.name)[0].open_input_file(pa.fs.FileSystem.from_uri(partition.name)[1]) as f:
+        reader = archive.BlockReader(archive.Archive("", plan, model, opt), wanted)
+        fs, name = pa.fs.FileSystem.from_uri(partition.name)
+        with fs.open_input_file(name) as f:
             p = pq.ParquetFile(f)
-            has = set(p.schema_arrow.names)
-            k = model.spec.code_width
-            cols = (["expert"] if "expert" in has else []) + [f"c_{i}" for i in range(k)] + [f"f_{j}" for j in wanted]
-            for b in p.iter_batches(columns=cols):
-                get = lambda c: b.column(b.schema.get_field_index(c)).to_numpy(zero_copy_only=False)  # noqa: B023, E731
-                expert = get("expert") if "expert" in has else np.zeros(b.num_rows, np.int8)
-                stored = np.stack([get(f"c_{i}") for i in range(k)], 1) if k else np.zeros((b.num_rows, 0))
-                x = archive.decode_batch(expert, stored, {j: get(f"f_{j}") for j in wanted}, plan, model, opt)
-                yield pa.RecordBatch.from_arrays([pa.array(x[j]) for j in wanted], names=self.names)
+            cols = [c for c in reader.columns(set(p.schema_arrow.names)) if c != "row_id"]
+            for b in p.iter_batches(batch_size=1, columns=["n", *cols]):
+                for row in b.to_pylist():
+                    x = reader.codes(row["n"], {c: row[c] for c in cols})[1]
+                    yield pa.RecordBatch.from_arrays([pa.array(x[j]) for j in wanted], names=self.names)
 
 
 class TuplepackSource(DataSource):
@@ -74,8 +72,6 @@ class TuplepackSource(DataSource):
 
 def load_codes(spark: SparkSession, path: str, columns: list[str]):
     """The codes of some modelled columns through the data source API."""
-    import pyarrow.fs  # noqa: F401
-
     spark.dataSource.register(TuplepackSource)
     a = archive.open_archive(spark, path)
     wanted = [i for i, p in enumerate(a.plan.modelled) if p.name in columns]

@@ -45,11 +45,14 @@ def segments(spark: SparkSession, path: str) -> list[str]:
     return sorted(s for s in found if files.exists(spark, f"{s}/segment.json"))
 
 
-def read_stream_archive(spark: SparkSession, path: str, columns: list[str] | None = None) -> DataFrame:
-    """All finished segments of a streamed archive as one table."""
-    out = None
+def read_stream_archive(spark: SparkSession, path: str, columns: list[str] | None = None) -> DataFrame | None:
+    """All finished segments of a streamed archive as one table; segments of one model are read together."""
+    alike: dict[tuple, list[str]] = {}
     for s in segments(spark, path):
-        part = archive.decompress(spark, s, columns)
+        alike.setdefault((files.get(spark, f"{s}/decoder.bin"), files.get(spark, f"{s}/{archive.MANIFEST}")), []).append(s)
+    out = None
+    for group in alike.values():
+        part = archive.decompress(spark, group[0], columns, data=[f"{s}/data" for s in group])
         out = part if out is None else out.unionByName(part)
     return out
 
