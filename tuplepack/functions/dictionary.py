@@ -33,10 +33,38 @@ def fit(df: DataFrame, cols: list[str], order: str = "value", coverage: float =
     return freq.withColumn("code", (F.row_number().over(Window.partitionBy("col").orderBy(*keys)) - 1).cast("long"))
 
 
+def heads(df: DataFrame, cols: list[str], coverage: float = 1.0, head_max: int = 1024) -> dict[str, list[tuple]]:
+    """The most frequent values of each column with their counts, most frequent first (ties by value, null last), as few
+    as reach ``coverage`` of the rows and ``head_max`` at most.
+
+    A sketch proposes the values and a second pass counts them, so columns of many values are neither
+    shuffled nor sorted; a value too rare for the sketch isn't part of a head.
+    """
+    if not cols:
+        return {}
+    text = {c: F.col(f"`{c}`").cast("string") for c in cols}
+    sketches = [F.expr(f"approx_top_k(cast(`{c}` as string), {head_max}, {max(10_000, 10 * head_max)})").alias(f"t{i}") for i, c in enumerate(cols)]
+    row = df.agg(F.count("*").alias("n"), *sketches, *[F.count_if(text[c].isNull()).alias(f"z{i}") for i, c in enumerate(cols)]).first()
+    likely = {c: [x["item"] for x in row[f"t{i}"] or [] if x["item"] is not None] for i, c in enumerate(cols)}
+    pairs = [F.when(text[c].isin(v), F.struct(F.lit(c).alias("col"), text[c].alias("value"))) for c, v in likely.items() if v]
+    counted = df.select(F.explode(F.array_compact(F.array(*pairs))).alias("p")).groupBy("p.col", "p.value").agg(F.count("*").alias("n")).collect() if pairs else []
+    out = {}
+    for i, c in enumerate(cols):
+        found = [(r.value, r.n) for r in counted if r.col == c] + ([(None, row[f"z{i}"])] if row[f"z{i}"] else [])
+        found.sort(key=lambda x: (-x[1], x[0] is None, x[0] or ""))
+        before, out[c] = 0, []
+        for v, n in found[:head_max]:
+            if before >= coverage * row.n:
+                break
+            out[c].append((v, n))
+            before += n
+    return out
+
+
 def collect(codes: DataFrame, most: int) -> dict[str, list]:
     """Values of each column in code order; refuses dictionaries of more than ``most`` values a column."""
     out: dict[str, list] = {}
-    for r in codes.orderBy("col", "code").collect():
+    for r in codes.where(F.col("code") <= most).orderBy("col", "code").collect():
         out.setdefault(r.col, []).append(r.value)
         if len(out[r.col]) > most:
             raise ValueError(f"column {r.col} has over {most} values")

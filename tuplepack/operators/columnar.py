@@ -9,18 +9,42 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 
-def runs(df: DataFrame, order: str, col: str, part: str | None = None) -> DataFrame:
-    """(run, value, start, length): runs of equal values in ``order``; within ``part`` groups if given.
+def _sliced(df: DataFrame, order: str, col: str, part: str | None) -> tuple[DataFrame, list[str]]:
+    """``df`` with ``__slice``, a range of ``order``, and ``__before``, the value of the last row of the slices before
+    (a struct, null in the first); and the columns that windows are to be grouped by, so that no task sorts a whole table."""
+    n = int(df.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    at = F.col(order).cast("double")
+    cuts = df.agg(F.percentile_approx(at, [k / n for k in range(1, n)] or [0.5], 10_000)).first()[0] or []
+    bounds = F.array(*[F.lit(float(c)) for c in sorted(set(cuts))]) if cuts else F.array().cast("array<double>")
+    sliced = df.withColumn("__slice", F.size(F.filter(bounds, lambda b: b <= at)))
+    keys = [part] if part else []
+    lasts = sliced.groupBy(*keys, "__slice").agg(F.max_by(F.struct(F.col(col).alias("v")), order).alias("last"))
+    # a row for each slice: few, whatever the table
+    before = F.lag("last").over(Window.partitionBy(*(keys or [F.lit(0)])).orderBy("__slice"))
+    return _with(sliced, lasts.select(*keys, "__slice", before.alias("__before")), part), [*keys, "__slice"]
+
+
+def _with(sliced: DataFrame, few: DataFrame, part: str | None) -> DataFrame:
+    """``sliced`` with the columns that ``few`` has for its slice (and group)."""
+    few = few.withColumnRenamed("__slice", "__at")
+    same = F.col("__slice") == F.col("__at")
+    if part:
+        few = few.withColumnRenamed(part, "__group")
+        same &= F.col(part).eqNullSafe(F.col("__group"))
+    return sliced.join(F.broadcast(few), same).drop("__at", "__group")
+
 
-    Without a group the whole column is one window, as a global order asks for; archives use file
-    segments as groups, so that no task meets a whole table.
-    """
-    keys = [part] if part else [F.lit(0)]
-    w = Window.partitionBy(*keys).orderBy(order)
-    change = F.coalesce((F.col(col) != F.lag(col).over(w)).cast("int"), F.lit(1))
-    numbered = df.withColumn("__new", change).withColumn("run", F.sum("__new").over(w.rowsBetween(Window.unboundedPreceding, 0)))
-    names = ([part] if part else []) + ["run"]
-    return numbered.groupBy(*names).agg(F.first(col).alias("value"), F.min(order).alias("start"), F.count("*").alias("length"))
+def runs(df: DataFrame, order: str, col: str, part: str | None = None) -> DataFrame:
+    """(run, value, start, length): runs of equal values in ``order`` (numbers); within ``part`` groups if given."""
+    sliced, by = _sliced(df, order, col, part)
+    w = Window.partitionBy(*by).orderBy(order)
+    lag = F.coalesce(F.lag(F.struct(F.col(col).alias("v"))).over(w), F.col("__before"))
+    changed = sliced.withColumn("__new", F.when(lag.isNull(), 1).otherwise(F.coalesce((F.col(col) != lag["v"]).cast("int"), F.lit(1))))
+    keys = [part] if part else []
+    count = changed.groupBy(*by).agg(F.sum("__new").alias("k"))
+    first = count.select(*by, (F.sum("k").over(Window.partitionBy(*(keys or [F.lit(0)])).orderBy("__slice")) - F.col("k")).alias("__first"))
+    numbered = _with(changed, first, part).withColumn("run", F.col("__first") + F.sum("__new").over(w.rowsBetween(Window.unboundedPreceding, 0)))
+    return numbered.groupBy(*keys, "run").agg(F.first(col).alias("value"), F.min(order).alias("start"), F.count("*").alias("length"))
 
 
 def run_stats(df: DataFrame, order: str, col: str, part: str | None = None) -> DataFrame:
@@ -30,8 +54,9 @@ def run_stats(df: DataFrame, order: str, col: str, part: str | None = None) -> D
 
 def delta(df: DataFrame, order: str, col: str, part: str | None = None) -> DataFrame:
     """``df`` with ``delta``: the difference to the row before (the value itself in the first)."""
-    w = Window.partitionBy(*([part] if part else [F.lit(0)])).orderBy(order)
-    return df.withColumn("delta", (F.col(col) - F.coalesce(F.lag(col).over(w), F.lit(0))).cast("long"))
+    sliced, by = _sliced(df, order, col, part)
+    lag = F.coalesce(F.lag(F.struct(F.col(col).alias("v"))).over(Window.partitionBy(*by).orderBy(order)), F.col("__before"))
+    return sliced.withColumn("delta", (F.col(col) - F.coalesce(lag["v"], F.lit(0))).cast("long")).drop("__slice", "__before")
 
 
 def bitpack_width(df: DataFrame, col: str) -> DataFrame:

@@ -121,11 +121,10 @@ def plan_columns(df: DataFrame, errors: float | dict | None = None, kinds: dict
     small = [c for c in texts if stats[c].ndv <= 1.1 * max_ndv and (stats[c].ndv <= max(2, max_ndv_ratio * stats[c].n) or stats[c].ndv <= category_ndv or kinds.get(c))]
     words = dictionary.collect(dictionary.fit(df, small), 2 * max_ndv) if small else {}
     large = [c for c in texts if c not in small or len(words.get(c, ())) > max_ndv]
-    heads = dictionary.collect(dictionary.fit(df, large, order="freq", coverage=head_coverage, head_max=head_max), head_max) if large else {}
-    covered = {}
-    if large:
-        freq = dictionary.fit(df, large, order="freq", coverage=head_coverage, head_max=head_max).groupBy("col").agg(F.sum("n").alias("n")).collect()
-        covered = {r.col: r.n for r in freq}
+    # a column with values of its own in most rows can't have a head
+    frequent = dictionary.heads(df, [c for c in large if stats[c].ndv <= 0.6 * stats[c].n + 2 * head_max], head_coverage, head_max)
+    heads = {c: [v for v, _ in found] for c, found in frequent.items()}
+    covered = {c: sum(n for _, n in found) for c, found in frequent.items()}
     for c in texts:
         t = flat[c].dataType.simpleString()
         if words.get(c) and c not in large:

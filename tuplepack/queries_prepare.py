@@ -34,7 +34,12 @@ def _codes_sql(source: str, cols: list[str], order: str, cover: str = "") -> str
 
 _add("dict_codes_lineitem", lambda s, d: dictionary.fit(table(s, d, "lineitem"), ["l_returnflag", "l_linestatus"]), _codes_sql("lineitem", ["l_returnflag", "l_linestatus"], "value"))
 _add("dict_freq_order_orders", lambda s, d: dictionary.fit(table(s, d, "orders"), ["o_orderstatus", "o_orderpriority"], order="freq"), _codes_sql("orders", ["o_orderstatus", "o_orderpriority"], "n DESC, value"))
-_add("head_coverage_source", lambda s, d: dictionary.fit(table(s, d, "documents"), ["source", "lang"], order="freq", coverage=0.6), _codes_sql("documents", ["source", "lang"], "n DESC, value", "0.6"))
+def _heads(s, d):
+    found = dictionary.heads(table(s, d, "documents"), ["source", "lang"], 0.6)
+    return s.createDataFrame([(c, v, n, k) for c, values in found.items() for k, (v, n) in enumerate(values)], "col string, value string, n long, code long")
+
+
+_add("head_coverage_source", _heads, _codes_sql("documents", ["source", "lang"], "n DESC, value", "0.6"))
 _add(
     "dict_encode_orders",
     lambda s, d: dictionary.encode(table(s, d, "orders"), "o_orderpriority", sorted(["1-URGENT", "2-HIGH", "3-MEDIUM", "4-NOT SPECIFIED", "5-LOW"]), "code").select("o_orderkey", "code"),
