@@ -281,21 +281,23 @@ def shingle_sets(docs: DataFrame, wanted: DataFrame, text: str, k: int) -> DataF
     return hashed.mapInArrow(grams, "lo long, hi long, grams array<long>").groupBy("lo", "hi").agg(F.first("grams").alias("grams")).join(wanted, ["lo", "hi"]).select("num", "grams")
 
 
-def near_links(docs: DataFrame, reps: DataFrame, text: str = "text", k: int = SHINGLE, similarity: float = SIMILARITY) -> DataFrame:
-    """(a, b) pairs of ``num`` that connect all classes with a chain of links between them."""
+def near_roots(docs: DataFrame, reps: DataFrame, text: str = "text", k: int = SHINGLE, similarity: float = SIMILARITY) -> DataFrame:
+    """Settled (node, root) over ``num``: the components that all links between classes make."""
     pairs, members = buckets(reps)
     alike = C.settle(agreeing(pairs.union(star_pairs(members)).distinct(), reps))
     meeting = alike.select(F.explode(F.array("a", "b")).alias("num")).union(members.select("num")).distinct()
     sets = C.settle(shingle_sets(docs, reps.select("lo", "hi", "num").join(meeting, "num", "left_semi"), text, k))
     links, tested = C.settle(verified(alike, sets, similarity)), alike
+    root = C.settle(components(links))
     for every in (False, True):
-        root = components(links)
         labelled = reps.select("num", "sig").join(root, F.col("num") == F.col("node"), "left").select("num", "sig", F.coalesce("root", "num").alias("label"))
         more = C.settle(bucket_pairs(members, labelled, every).join(tested, ["a", "b"], "left_anti"))
-        if more.isEmpty():
-            continue
-        links, tested = links.union(C.settle(verified(more, sets, similarity))), tested.union(more)
-    return links
+        found = C.settle(verified(more, sets, similarity)) if not more.isEmpty() else more
+        tested = tested.union(more)
+        if not found.isEmpty():  # else the components stay as they are
+            links = links.union(found)
+            root = C.settle(components(links))
+    return root
 
 
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
@@ -304,7 +306,7 @@ def near_groups(docs: DataFrame, id_col: str = "doc_id", text: str = "text") ->
     Of a group the class with the lowest id leads (ids are structs, nulls last); a class of its own leads itself.
     """
     reps = classes(docs, id_col, text)
-    root = C.settle(components(near_links(docs, reps, text)))
+    root = near_roots(docs, reps, text)
     linked = C.settle(reps.select("lo", "hi", "id", "n", "num").join(root, F.col("num") == F.col("node"), "left").select("lo", "hi", "id", "n", "num", F.coalesce("root", "num").alias("group")))
     lead = C.settle(linked.groupBy("group").agg(F.min(F.struct("id", "num")).alias("lead")).select(F.col("lead.num").alias("num"), F.lit(True).alias("leads")))
     return linked.join(lead, "num", "left").withColumn("leads", F.coalesce("leads", F.lit(False)))
