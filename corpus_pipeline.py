@@ -22,7 +22,7 @@ def drop_near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 
 def cut_repeated_passages(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Cut passages that an earlier document holds; n_chars follows the text."""
-    return linededup.cut_repeats(docs).drop("removed").withColumn("n_chars", F.length("text").cast("long"))
+    return linededup.cut_repeats(docs, spans=None).withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType))
 
 
 def drop_benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -33,7 +33,8 @@ def drop_benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> D
 def mix_sources(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Give every document its rate and number of copies in the mix; documents with no copy go."""
     mixed, _, _ = mixing.mix(docs, carry=True)
-    return mixed.where("copies > 0").select("row.*", F.col("size").alias("n_words"), F.col("rate").alias("mix_rate"), F.col("copies").alias("mix_copies"))
+    new = {"n_words": "size", "mix_rate": "rate", "mix_copies": "copies"}
+    return mixed.where("copies > 0").select("row.*", *[F.col(c).alias(C.fresh(name, docs.columns)) for name, c in new.items()])
 
 
 STAGES = [
@@ -48,7 +49,9 @@ ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The rows of the last stage; each stage's own tables go when it ends, and its input when the next one has ended."""
     docs = C.read_table(spark, sf_dir, "documents")
     for _, stage in STAGES:
-        docs = C.settle(stage(spark, docs, sf_dir))
+        before, docs = docs, C.settle_only(lambda stage=stage, docs=docs: stage(spark, docs, sf_dir))
+        C.drop_settled(before)
     return docs
