@@ -2,7 +2,7 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 #: Up to so many values a dictionary is an inlined map, above it a broadcast join.
@@ -71,16 +71,25 @@ def collect(codes: DataFrame, most: int) -> dict[str, list]:
     return out
 
 
+def code_of(col: str, values: list) -> Column | None:
+    """The code of a value as an expression, null outside the dictionary; None if the dictionary is too large to be inlined."""
+    if len(values) > INLINE_VALUES:
+        return None
+    text = F.col(f"`{col}`").cast("string")
+    some = [(v, i) for i, v in enumerate(values) if v is not None]
+    known = F.create_map(*[F.lit(x) for v, i in some for x in (v, i)])[text] if some else F.lit(None)
+    return F.when(text.isNull(), F.lit(values.index(None)) if None in values else F.lit(None)).otherwise(known).cast("long")
+
+
 def encode(df: DataFrame, col: str, values: list, out: str) -> DataFrame:
     """``df`` with ``out``, the code of ``col``; a value outside the dictionary has the null code."""
+    code = code_of(col, values)
+    if code is not None:
+        return df.withColumn(out, code)
     text = F.col(f"`{col}`").cast("string")
     null_code = F.lit(values.index(None)) if None in values else F.lit(None)
-    some = [(v, i) for i, v in enumerate(values) if v is not None]
-    if len(values) <= INLINE_VALUES:
-        known = F.create_map(*[F.lit(x) for v, i in some for x in (v, i)])[text] if some else F.lit(None)
-        return df.withColumn(out, F.when(text.isNull(), null_code).otherwise(known).cast("long"))
     key = f"__{out}_value"
-    table = df.sparkSession.createDataFrame(some, f"`{key}` string, `{out}` long")
+    table = df.sparkSession.createDataFrame([(v, i) for i, v in enumerate(values) if v is not None], f"`{key}` string, `{out}` long")
     joined = df.join(F.broadcast(table), text == F.col(key), "left").drop(key)
     return joined.withColumn(out, F.coalesce(out, F.when(text.isNull(), null_code)))
 

@@ -34,12 +34,10 @@ def encode_table(df: DataFrame, plan: TablePlan, carry: list[str] | None = None)
     A null number has the code -1 and is an escape; so is a value outside the dictionary or the range.
     A value outside a head has the head's last code and is an escape too.
     """
-    out = df
-    cols = []
+    out, cols = df, []  # one projection over the table: plans of many columns are analysed once
     for i, p in enumerate(plan.modelled):
         raw = F.col(f"`{p.name}`")
         if p.kind == "number":
-            x = number_code(p)
             image = numeric.to_lattice(f"`{p.name}`", p.lattice, p.digits)
             if p.buckets and not p.width:
                 inside = raw.isNotNull() & (raw.cast("double") >= p.flo) & (raw.cast("double") <= p.fhi)
@@ -47,19 +45,22 @@ def encode_table(df: DataFrame, plan: TablePlan, carry: list[str] | None = None)
                 inside = raw.isNotNull() & (image >= p.lo) & (image <= p.hi)
             if p.lattice == "decimal" and not p.buckets:
                 inside &= numeric.from_lattice(image, p.lattice, p.spark_type, p.digits) == raw
-            out = out.withColumn(f"x_{i}", F.when(inside, x).otherwise(F.lit(-1)).cast("long"))
-            out = out.withColumn(f"e_{i}", F.when(~F.coalesce(inside, F.lit(False)), raw))
+            x = F.when(inside, number_code(p)).otherwise(F.lit(-1)).cast("long")
+            miss = ~F.coalesce(inside, F.lit(False))
         else:
-            out = dictionary.encode(out, p.name, p.values, f"x_{i}")
-            miss = F.col(f"x_{i}").isNull()
-            out = out.withColumn(f"e_{i}", F.when(miss, raw)).withColumn(f"x_{i}", F.coalesce(F.col(f"x_{i}"), F.lit(len(p.values) if p.kind == "head" else -1)))
-        cols += [f"x_{i}", f"e_{i}"]
+            code = dictionary.code_of(p.name, p.values)
+            if code is None:
+                out = dictionary.encode(out, p.name, p.values, f"__x_{i}")
+                code = F.col(f"__x_{i}")
+            miss = code.isNull()
+            x = F.coalesce(code, F.lit(len(p.values) if p.kind == "head" else -1))
+        cols += [x.alias(f"x_{i}"), F.when(miss, raw).alias(f"e_{i}")]
     return out.select(*(carry or []), *cols)
 
 
 def decode_table(codes: DataFrame, plan: TablePlan, columns: list[str] | None = None) -> DataFrame:
     """The table's columns, in order, from ``x_``, ``e_`` and the fallback columns."""
-    out, names = codes, []
+    made, names = {}, []
     for i, p in enumerate(plan.modelled):
         if columns is not None and p.name not in columns:
             continue
@@ -70,7 +71,7 @@ def decode_table(codes: DataFrame, plan: TablePlan, columns: list[str] | None =
         else:
             table = F.array(*[F.lit(v).cast("string") for v in p.values])
             value = F.get(table, x.cast("int")).cast(p.spark_type)
-        out = out.withColumn(f"v_{i}", F.when(coded, value).otherwise(F.col(f"e_{i}")))
+        made[i] = F.when(coded, value).otherwise(F.col(f"e_{i}"))
     at = {p.name: i for i, p in enumerate(plan.modelled)}
     for p in plan.columns:
         if columns is not None and p.name not in columns:
@@ -81,5 +82,5 @@ def decode_table(codes: DataFrame, plan: TablePlan, columns: list[str] | None =
         elif p.kind == "fallback":
             names.append(F.col(f"`{p.name}`"))
         else:
-            names.append(F.col(f"v_{at[p.name]}").alias(p.name))
-    return out.select(*names)
+            names.append(made[at[p.name]].alias(p.name))
+    return codes.select(*names)

@@ -161,8 +161,13 @@ def choose_digits(x: list[np.ndarray], plan: TablePlan, net, opt: Options, first
     return best
 
 
-_ESC = T.ArrayType(T.StructType([T.StructField("r", T.IntegerType()), T.StructField("i", T.IntegerType()), T.StructField("v", T.StringType())]))
-_ESC_ARROW = pa.list_(pa.struct([("r", pa.int32()), ("i", pa.int32()), ("v", pa.string())]))
+#: Escaped values by column, in row order; where they stand is told by the codes. No values: all of them are null.
+_ESC = T.ArrayType(T.StructType([T.StructField("i", T.IntegerType()), T.StructField("v", T.ArrayType(T.StringType()))]))
+
+
+def _escaped(x: np.ndarray, p) -> np.ndarray:
+    """Rows whose code says that the value itself is stored."""
+    return np.flatnonzero(x == (len(p.values) if p.kind == "head" else -1))
 
 
 def _code_type(nodes: int) -> str:
@@ -184,19 +189,33 @@ def coded_rows(df: DataFrame, plan: TablePlan) -> DataFrame:
 class _Blocks:
     """Packs rows, given as tables of row ids, [codes and failures,] escapes and fallback columns, into rows of ``data``."""
 
-    def __init__(self, schema: T.StructType, fallback: int):
-        self.names, self.fallback = schema.names, fallback
+    def __init__(self, schema: T.StructType, plan: TablePlan):
+        self.names, self.plan, self.fallback = schema.names, plan, len(plan.fallback)
 
-    def row(self, t: pa.Table, packed: dict[str, np.ndarray], stats: bytes) -> pa.RecordBatch:
+    def escapes(self, esc: pa.ListArray, x: list[np.ndarray]) -> pa.Array:
+        size = np.asarray(esc.value_lengths().fill_null(0), np.int64)
+        items = esc.flatten()
+        row, col, value = np.repeat(np.arange(len(esc)), size), items.field("i").to_numpy(zero_copy_only=False), items.field("v")
+        which, lists = [], []
+        for i, p in enumerate(self.plan.modelled):
+            at = _escaped(x[i], p)
+            if len(at):
+                mine = np.flatnonzero(col == i)
+                take = np.full(len(at), -1)
+                take[np.searchsorted(at, row[mine])] = mine
+                which.append(i)
+                lists.append(value.take(pa.array(take, mask=take < 0)) if len(mine) else value.slice(0, 0))
+        offsets = pa.array(np.concatenate(([0], np.cumsum([len(v) for v in lists]))).astype(np.int32))
+        flat = pa.concat_arrays(lists) if lists else pa.array([], pa.string())
+        return pa.StructArray.from_arrays([pa.array(which, pa.int32()), pa.ListArray.from_arrays(offsets, flat.cast(pa.string()))], names=["i", "v"])
+
+    def row(self, t: pa.Table, packed: dict[str, np.ndarray], x: list[np.ndarray]) -> pa.RecordBatch:
         n = t.num_rows
         blobs = dict(zip(packed, coding.pack(list(packed.values()))))
         m = t.num_columns - self.fallback
         esc = t.column(m - 1).combine_chunks()
-        size = np.asarray(esc.value_lengths().fill_null(0), np.int64) if n else np.zeros(0, np.int64)
-        items = esc.flatten()
-        rows = pa.StructArray.from_arrays([pa.array(np.repeat(np.arange(n, dtype=np.int32), size)), items.field("i"), items.field("v")], names=["r", "i", "v"])
         one = lambda values: pa.ListArray.from_arrays(pa.array([0, len(values)], pa.int32()), values)
-        cols = {"n": pa.array([n], pa.int32()), "stats": pa.array([stats], pa.binary()), "esc": one(rows).cast(_ESC_ARROW)}
+        cols = {"n": pa.array([n], pa.int32()), "stats": pa.array([_stats(x)], pa.binary()), "esc": one(self.escapes(esc, x))}
         cols |= {c: pa.array([b], pa.binary()) for c, b in blobs.items()}
         names = [x for x in self.names if x not in cols]
         for c, k in zip(names, range(m, t.num_columns)):
@@ -251,11 +270,11 @@ def encoded_blocks(df: DataFrame, plan: TablePlan, model: FixedModel, opt: Optio
 
     def run(it):
         plan, model, opt = sent.value
-        blocks = _Blocks(schema, len(plan.fallback))
+        blocks = _Blocks(schema, plan)
         for t in blocks.tables(it):
             x = _ints(t, 1, 1 + n)
             expert, stored, wrong = encode_batch(x, plan, model, opt) if n else (np.zeros(t.num_rows, np.int8), np.zeros((t.num_rows, 0), np.int64), [])
-            yield blocks.row(t, _streams(t.column(0).to_numpy() if order else None, expert if model.spec.n_experts > 1 else None, stored, wrong), _stats(x))
+            yield blocks.row(t, _streams(t.column(0).to_numpy() if order else None, expert if model.spec.n_experts > 1 else None, stored, wrong), x)
 
     return coded.mapInArrow(run, schema)
 
@@ -297,11 +316,11 @@ def grouped_blocks(df: DataFrame, plan: TablePlan, model: FixedModel, opt: Optio
     schema = _data_schema(rows, plan, model, order)
 
     def run(it):
-        blocks = _Blocks(schema, len(plan.fallback))
+        blocks = _Blocks(schema, plan)
         for t in blocks.tables(it, 0):
             c, x, f = _ints(t, 2, 2 + k), _ints(t, 2 + k, 2 + k + n), _ints(t, 2 + k + n, 2 + k + 2 * n)
             stored = np.stack(c, 1) if k else np.zeros((t.num_rows, 0), np.int64)
-            yield blocks.row(t, _streams(t.column(1).to_numpy() if order else None, t.column(0).to_numpy(), stored, f), _stats(x))
+            yield blocks.row(t, _streams(t.column(1).to_numpy() if order else None, t.column(0).to_numpy(), stored, f), x)
 
     return rows.mapInArrow(run, schema)
 
@@ -338,6 +357,8 @@ def compress(df: DataFrame, path: str, plan: TablePlan, model: FixedModel, opt:
     make = encoded_blocks if single or layout == "labelled" else grouped_blocks
     files.delete(spark, f"{path}/{MANIFEST}")
     writer = make(df, plan, model, opt, order).hint("rebalance").write.mode("overwrite").option("compression", opt.codec)
+    # ranges of packed bytes tell nothing, and footers would repeat whole blobs
+    writer = writer.option("parquet.column.statistics.enabled", "false").option("parquet.statistics.truncate.length", "4").option("parquet.enable.dictionary", "false" if not plan.fallback else "true")
     writer.parquet(f"{path}/data")
     files.put(spark, f"{path}/decoder.bin", model.to_bytes())
     manifest = {"plan": json.loads(plan.to_json()), "layout": layout, "categories": opt.categories, "tolerance": opt.tolerance, "version": 2}
@@ -421,7 +442,7 @@ def codes(spark: SparkSession, path: str, columns: list[str] | None = None, rang
                 cols = [] if ids is None else [pa.array(ids)]
                 cols += [pa.array(x[j].astype(np.int32 if isinstance(k, T.IntegerType) else np.int64)) for j, k in zip(wanted, kinds)]
                 if wanted:
-                    cols.append(_escapes(b.column(2 + m)[r].values, n))
+                    cols.append(_escapes(b.column(2 + m)[r].values, x, reader.plan, n))
                 cols += [b.column(3 + m + i)[r].values for i in range(len(keep))]
                 yield pa.RecordBatch.from_arrays(cols, names=schema.names)
 
@@ -431,14 +452,23 @@ def codes(spark: SparkSession, path: str, columns: list[str] | None = None, rang
     return out.withColumns({f"e_{i}": _escape(i, plan.modelled[i].spark_type) for i in wanted}).drop("esc")
 
 
-def _escapes(items: pa.StructArray, n: int) -> pa.Array:
-    """The escapes of a block as a list for each row, null where there are none."""
-    if not len(items):
+def _escapes(entries: pa.StructArray, x: dict[int, np.ndarray], plan: TablePlan, n: int) -> pa.Array:
+    """The escapes of a block's wanted columns as a list for each row, null where there are none."""
+    rows, cols, values = [], [], []
+    for k, i in enumerate(entries.field("i").to_pylist()):
+        v = entries.field("v")[k].values
+        if i in x and len(v):
+            rows.append(_escaped(x[i], plan.modelled[i]))
+            cols.append(np.full(len(v), i, np.int32))
+            values.append(v)
+    if not rows:
         return pa.nulls(n, pa.list_(pa.struct([("i", pa.int32()), ("v", pa.string())])))
-    count = np.bincount(items.field("r").to_numpy(), minlength=n)
+    row = np.concatenate(rows)
+    order = np.argsort(row, kind="stable")
+    count = np.bincount(row, minlength=n)
     offsets = pa.array(np.concatenate(([0], np.cumsum(count))).astype(np.int32))
-    values = pa.StructArray.from_arrays([items.field("i"), items.field("v")], names=["i", "v"])
-    return pa.ListArray.from_arrays(offsets, values, mask=pa.array(count == 0))
+    items = pa.StructArray.from_arrays([pa.array(np.concatenate(cols)[order]), pa.concat_arrays(values).take(pa.array(order))], names=["i", "v"])
+    return pa.ListArray.from_arrays(offsets, items, mask=pa.array(count == 0))
 
 
 def _escape(i: int, spark_type: str) -> Column:
