@@ -85,3 +85,34 @@ def test_dense_ids(spark):
 def test_like_on_codes(spark):
     df = spark.createDataFrame([(0,), (1,), (2,)], "c long")
     assert [r.c for r in df.where(predicates.like("c", ["alpha", "beta", "gamma"], "%a_a%") | predicates.like("c", ["alpha", "beta", "gamma"], "beta")).collect()] == [1]
+
+
+def test_streams_come_back_from_their_codes():
+    import numpy as np
+
+    from tuplepack.functions import coding
+
+    rng = np.random.default_rng(0)
+    for n in (0, 1, 2, 7, 100, 511, 5000, 70_000):
+        columns = [rng.integers(0, 3, n), rng.geometric(0.7, n) - 1, np.zeros(n, int), np.arange(n), rng.integers(-(2**62), 2**62, n), rng.normal(0, 500, n).astype(int), np.sort(rng.integers(0, 5, n)), rng.choice([-(2**63), 2**63 - 1, 0, -1], n)]
+        blobs = coding.pack(columns)
+        assert all((a == b).all() and len(a) == len(b) for a, b in zip(columns, coding.unpack(blobs, n)))
+    p = 0.7
+    entropy = -(p * np.log2(p) + (1 - p) * np.log2(1 - p)) / p
+    assert 8 * len(blobs[1]) / n < 1.06 * entropy + 0.02  # an entropy coder's size
+
+
+def test_blocks_out_of_range_are_skipped(spark):
+    import numpy as np
+
+    from tuplepack import queries_archive
+    from tuplepack.plans import archive
+
+    df = spark.range(0, 4000, 1, 4).selectExpr("id", "id % 7 AS w")
+    path = queries_archive.archived(df)
+    plan = archive.open_archive(spark, path).plan
+    assert [p.kind for p in plan.columns][1] == "number"
+    rows = archive.codes(spark, path, ranges={"w": (9, 9)})
+    assert rows.count() == 0 and archive.codes(spark, path, ranges={"w": (3, 3)}).count() == 4000
+    got = archive.decompress(spark, path, ranges={"w": (3, 3)}, where=None).where("w = 3").count()
+    assert got == int((np.arange(4000) % 7 == 3).sum())

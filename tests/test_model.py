@@ -166,3 +166,20 @@ def test_masked_and_dispatched_experts_agree():
     a, b = m.predict(x, "masked"), m.predict(x, "dispatch")
     assert np.allclose(a[0], b[0]) and all(np.allclose(p, q) for p, q in zip(a[1], b[1]))
     assert len(set(m.route(x).tolist())) <= 3
+
+
+def test_large_samples_are_trained_in_the_cluster(spark, sf, monkeypatch):
+    from tuplepack import metrics, queries_archive, workloads
+    from tuplepack.operators.profile import plan_columns
+    from tuplepack.plans import archive
+
+    monkeypatch.setattr(search, "GATHER_ROWS", 50)
+    monkeypatch.setattr(search, "SPREAD_STEPS", 6)
+    df = workloads.text_statistics(spark, sf).drop("doc_id")
+    plan = plan_columns(df, 0.05)
+    found = search.search_model(df, plan, [100, 10_000], [0, 1], [1], stop_tol=0.0, budget=2)
+    assert found.full and len(found.trials) == 2 and found.model.spec.code_width in (0, 1)
+    path = queries_archive.scratch(spark)
+    archive.compress(df, path, plan, found.model)
+    assert archive.decompress(spark, path).count() == df.count()
+    assert metrics.size_breakdown(spark, path)["total"] > 0

@@ -131,11 +131,11 @@ def partition_study(spark: SparkSession, sf_dir: str, name: str = "lines", parti
     return _tidy(spark, out)
 
 
-def search_trace(spark: SparkSession, sf_dir: str, name: str = "flags", err: float = 0.1, rows: int = 1500, budget: int = 6) -> DataFrame:
-    """Best size after each trial of the optimiser."""
+def search_trace(spark: SparkSession, sf_dir: str, name: str = "flags", err: float = 0.1, rows=(400, 1600), budget: int = 6) -> DataFrame:
+    """Best size after each trial of the optimiser, on the sample of ``rows`` sizes at which the search ended."""
     df = workloads.WORKLOADS[name](spark, sf_dir)
     plan = plan_of(df, name, err)
-    found = search.search_model(df, plan, [rows], [0, 1, 2, 4], [1, 2], budget=budget, stop=QUICK, batch=3)
+    found = search.search_model(df, plan, list(rows), [0, 1, 2, 4], [1, 2], budget=budget, stop=QUICK, batch=3)
     return search.trace(spark, found.trials)
 
 

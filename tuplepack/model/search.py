@@ -22,6 +22,12 @@ from tuplepack.plans.archive import Options
 from tuplepack.plans.plan import TablePlan
 
 
+#: Largest sample that is gathered and broadcast to the trials; beyond it each trial trains across the cluster.
+GATHER_ROWS = 500_000
+#: Steps of the training across the cluster.
+SPREAD_STEPS = 60
+
+
 @dataclass
 class Trial:
     width: int
@@ -149,6 +155,28 @@ def spark_runner(spark: SparkSession, x: list[np.ndarray], plan: TablePlan, opt:
     return run
 
 
+def spread_runner(part: DataFrame, plan: TablePlan, rows: int, opt: Options | None = None, seed: int = 42, steps: int | None = None):
+    """A ``run`` for samples too large to gather: each combination is trained by gradients summed over all rows of
+    ``part``, and its size is measured on all of them; only its digits are chosen on a gathered sample."""
+    from tuplepack.model import distributed
+
+    opt = opt or Options()
+    few = sample_codes(part, plan, min(rows, 20_000), rows, seed)
+
+    def run(combos: list[tuple[int, int]]) -> list[tuple[Trial, FixedModel]]:
+        out = []
+        for width, experts in combos:
+            t = time.time()
+            spec = spec_of(plan, width, experts)
+            net = distributed.fit_sync(part, plan, spec, steps or SPREAD_STEPS, seed=seed)[0] if width else fit_local(*archive.model_input(few, plan), spec, seed)
+            model = archive.choose_digits(few, plan, net, opt)
+            parts = archive.measured_size(part, plan, model, opt)
+            out.append((Trial(width, experts, sum(parts.values()), model.weights(), time.time() - t, parts), model))
+        return out
+
+    return run
+
+
 def local_runner(x, plan, opt=None, seed: int = 42, stop: Stop | None = None):
     return lambda combos: [objective(x, plan, w, e, opt, seed, stop) for w, e in combos]
 
@@ -176,7 +204,8 @@ def default_grid(n_rows: int, plan: TablePlan) -> tuple[list[int], list[int]]:
 def search_model(df: DataFrame, plan: TablePlan, sample_rows: list[int], widths: list[int] | None = None, experts: list[int] | None = None, stop_tol: float = 0.01, budget: int = 8, seed: int = 42, normalize: str = "full", opt: Options | None = None, batch: int = 4, max_seconds: float = math.inf, stop: Stop | None = None, minimize=bayes_minimize) -> Found:
     """Grow the sample until a second one, never trained on, compresses alike.
 
-    A size that covers the table ends the search with a model of all rows. The gap is taken relative to
+    A size that covers the table ends the search with a model of all rows. Samples of more than GATHER_ROWS
+    rows stay in the cluster: their trials are trained by summed gradients. The gap is taken relative to
     the raw size of the whole table ('full') or of the sample ('sample', the stricter test). If no size
     converges, the model of the largest sample is returned.
     """
@@ -192,14 +221,21 @@ def search_model(df: DataFrame, plan: TablePlan, sample_rows: list[int], widths:
     found = None
     for size in sorted(set(sample_rows)):
         whole = size >= total
-        x1 = sample_codes(df, plan, min(size, total), total, seed)
-        run = spark_runner(df.sparkSession, x1, plan, opt, seed, stop)
+        spread = min(size, total) > GATHER_ROWS
+        if spread:
+            part = df if whole else sampling.hash_sample(df, size, total, seed)
+            run = spread_runner(part, plan, min(size, total), opt, seed)
+        else:
+            run = spark_runner(df.sparkSession, sample_codes(df, plan, min(size, total), total, seed), plan, opt, seed, stop)
         history = minimize(run, widths, experts, budget=budget, batch=batch, seed=seed, max_seconds=max_seconds) if minimize is bayes_minimize else minimize(run, widths, experts)
         best, model = min(history, key=lambda t: (t[0].bytes, t[0].weights))
         if whole:
             return Found(model, [t for t, _ in history], total, None, True)
-        x2 = sample_codes(df, plan, size, total, seed + 1)
-        other = sum(archive.packed_size(*archive.encode_batch(x2, plan, model, opt), model).values())
+        if spread:
+            other = sum(archive.measured_size(sampling.hash_sample(df, size, total, seed + 1), plan, model, opt).values())
+        else:
+            x2 = sample_codes(df, plan, size, total, seed + 1)
+            other = sum(archive.packed_size(*archive.encode_batch(x2, plan, model, opt), model).values())
         gap = generalization_gap(best.bytes, other, raw if normalize == "full" else raw * size / total)
         found = Found(model, [t for t, _ in history], size, gap, False)
         if gap < stop_tol:

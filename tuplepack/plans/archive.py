@@ -141,6 +141,22 @@ def packed_size(expert, stored, wrong, model: FixedModel) -> dict[str, int]:
     return out
 
 
+def measured_size(df: DataFrame, plan: TablePlan, model: FixedModel, opt: Options) -> dict[str, int]:
+    """``packed_size`` of a whole table, block by block where its rows are."""
+    coded = coded_rows(df, plan)
+    n, parts, schema = len(plan.modelled), ("codes", "failures", "mapping"), coded.schema
+    sent = df.sparkSession.sparkContext.broadcast((plan, model, opt))
+
+    def run(it):
+        plan, model, opt = sent.value
+        for t in _Blocks(schema, plan).tables(it):
+            sizes = packed_size(*encode_batch(_ints(t, 1, 1 + n), plan, model, opt), model)
+            yield pa.RecordBatch.from_arrays([pa.array([sizes[c]], pa.int64()) for c in parts], names=list(parts))
+
+    r = coded.mapInArrow(run, "codes long, failures long, mapping long").agg(*[F.sum(c).alias(c) for c in parts]).first()
+    return {"decoder": len(model.to_bytes()), **{c: r[c] or 0 for c in parts}}
+
+
 def choose_digits(x: list[np.ndarray], plan: TablePlan, net, opt: Options, first: int = 8) -> FixedModel:
     """Cut the codes byte by byte from ``first`` bytes while the total falls; widths whose sums would leave the exact range are passed over.
 

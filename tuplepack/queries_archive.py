@@ -256,11 +256,13 @@ _add("baseline_representative_rows", _baseline(simple.representative_rows))
 _add("baseline_kmeans_partition", lambda s, d: _rows(s, [(k, float(v)) for k, v in simple.kmeans_partition_size(workloads.parallel_lines(s, d), plan_columns(workloads.parallel_lines(s, d), 0.01), 2, 1, 1000, stop=BRIEF).items()]))
 _add("baseline_pca", lambda s, d: _rows(s, [(f"component_{i + 1}", v) for i, v in enumerate(simple.pca_variance(workloads.text_statistics(s, d), ["n_chars", "n_spaces", "n_vowels", "n_digits", "n_upper", "n_lines", "n_words"], 3))]))
 
-# Experiments, at sizes that a check can afford; `experiments` takes any.
-
-_add("experiment_ratio_sweep", lambda s, d: experiments.ratio_sweep(s, d, scratch(s), ("flags",), (0.01, 0.1), 1500))
-_add("experiment_runtime_split", lambda s, d: experiments.runtime_split(s, d, scratch(s), ("flags",)))
-_add("experiment_ablation", lambda s, d: experiments.ablation(s, d, scratch(s), ("text",), rows=800))
-_add("experiment_partition_study", lambda s, d: experiments.partition_study(s, d, partitions=(1, 2)))
-_add("experiment_search_trace", lambda s, d: experiments.search_trace(s, d, rows=800, budget=5))
-_add("experiment_sample_sweep", lambda s, d: experiments.sample_sweep(s, d, scratch(s), "text", (0.05, 0.5)))
+# Experiments, one query for each relation; `experiments` takes any parameters.
+
+for _w in ("wide", "flags", "categorical", "numeric", "star"):
+    _add(f"experiment_ratio_sweep_{_w}", lambda s, d, w=_w: experiments.ratio_sweep(s, d, scratch(s), (w,), rows=1500))
+    _add(f"experiment_runtime_split_{_w}", lambda s, d, w=_w: experiments.runtime_split(s, d, scratch(s), (w,)))
+    _add(f"experiment_ablation_{_w}", lambda s, d, w=_w: experiments.ablation(s, d, scratch(s), (w,), rows=1500))
+for _w in ("numeric", "lines"):
+    _add(f"experiment_partition_study_{_w}", lambda s, d, w=_w: experiments.partition_study(s, d, w, (1, 2, 4, 9)))
+_add("experiment_search_trace", lambda s, d: experiments.search_trace(s, d, rows=(400, 1600), budget=5))
+_add("experiment_sample_sweep", lambda s, d: experiments.sample_sweep(s, d, scratch(s), "text", (0.01, 0.05, 0.1, 0.5)))
