@@ -242,6 +242,41 @@ def test_large_groups_of_near_copies_are_connected(spark, monkeypatch):
     assert kept == {find(i) for i in range(len(texts))}
 
 
+def test_pairs_of_a_family_never_become_rows(spark, monkeypatch):
+    """Texts too far apart to be links and too near to be left out: few rows, and the links among them are found."""
+    rng = random.Random(6)
+    vocab = ["".join(rng.choice("abcdefghij") for _ in range(6)) for _ in range(4000)]
+    shared = rng.choices(vocab, k=200)
+    texts = [" ".join(shared[:k] + rng.choices(vocab, k=40) + shared[k:]) for k in rng.choices(range(200), k=150)]
+    texts += [f"{texts[i]} one" for i in (3, 50, 70)] + [f"two {texts[50]} one"]
+    rows, plain = [], neardup.verified
+    monkeypatch.setattr(neardup, "verified", lambda pairs, *more: rows.append(pairs.count()) or plain(pairs, *more))
+    for block in (neardup.BLOCK, 40):
+        rows.clear()
+        monkeypatch.setattr(neardup, "BLOCK", block)
+        kept = {r.doc_id for r in neardup.keep_one(docs_of(spark, texts)).collect()}
+        assert kept == set(range(150)) and sum(rows) < 3 * len(texts)
+
+
+def test_linking_connects_what_all_links_connect():
+    rng = np.random.default_rng(3)
+    base = rng.integers(1 << 40, size=60)
+    grams = [np.unique(np.where(rng.random(60) < 0.11, rng.integers(1 << 40, size=60), base)) for _ in range(80)] + [base[:0]] * 2
+    label = np.minimum(np.arange(82), 70)
+
+    def parts(pairs):
+        root = label.copy()
+        for x, y in pairs:
+            root[root == root[y]] = root[x]
+        return {frozenset(np.flatnonzero(root == r).tolist()) for r in root}
+
+    alike = lambda x, y: (n := len(np.intersect1d(grams[x], grams[y]))) and n >= 0.8 * (len(grams[x]) + len(grams[y]) - n)
+    for left, right in ((np.arange(82), np.arange(82)), (np.arange(50), np.arange(50, 82)), (np.arange(20, 82), np.arange(20))):
+        want = [(x, y) for x in left for y in right if x != y and alike(x, y)]
+        got = list(zip(*neardup.linking(grams, label, left, right, 0.8)))
+        assert 0 < len(got) < 82 and all(alike(x, y) for x, y in got) and parts(got) == parts(want)
+
+
 def test_near_duplicates_on_a_whole_table(spark):
     docs = C.read_table(spark, "/root/testdata/sf0.01", "documents")
     rows = [(r.doc_id, r.text) for r in docs.select("doc_id", "text").orderBy("doc_id").collect()]
@@ -861,6 +896,12 @@ def test_mix_meets_its_targets(spark, sf, documents):
     assert again == {r.doc_id: r.taken for r in out}
 
 
+def test_mix_shuffles_rows_once(spark, sf, documents):
+    mixed, _, _ = mixing.mix(documents, carry=True)
+    plan = mixed._jdf.queryExecution().executedPlan().toString()
+    assert plan.count("Exchange hashpartitioning") == 1 and "SortMergeJoin" not in plan
+
+
 def test_mix_edges(spark):
     df = docs_of(spark, ["a b c"] * 40 + [None, "", " x " * 3000], sources=[["s", None, "t"][i % 3] for i in range(43)])
     df = df.unionByName(df.limit(2)).withColumn("size", F.lit("clash")).withColumn("rate", F.lit(9))

@@ -24,6 +24,8 @@ CAP = 2.0
 #: More sources than this are refused: their totals and multipliers are held by the driver.
 MAX_SOURCES = 200_000
 CELL_ROWS = 256
+#: Shares of up to this many bins are broadcast, so that the documents are shuffled once, not twice.
+BROADCAST_BINS = 500_000
 
 WORD = r"[^\x20\x09-\x0D]+"
 
@@ -109,7 +111,9 @@ def with_copies(docs: DataFrame, lam: dict, cap: float = CAP, id_col: str = "doc
         return pdf.assign(per=per)[["source", "__bin", "n", "per"]]
 
     source_type = docs.schema["source"].dataType.simpleString()
-    shares = bins.groupBy("source").applyInPandas(carry, f"source {source_type}, __bin long, n long, per double")
+    shares = C.settle(bins.groupBy("source").applyInPandas(carry, f"source {source_type}, __bin long, n long, per double"))
+    if shares.count() <= BROADCAST_BINS:
+        shares = F.broadcast(shares)
     celled = (
         binned.alias("d")
         .join(shares.alias("s"), F.col("d.source").eqNullSafe(F.col("s.source")) & (F.col("d.__bin") == F.col("s.__bin")))

@@ -9,10 +9,11 @@ beyond what anchors cover; the bands see the shingle sets alone, so it doesn't m
 
 In a bucket, pairs that agree in too few of MINIMA min-hash bytes are left out (a pair of similarity
 0.8 is one time in ten million); all others count as links if the Jaccard similarity of their shingle
-sets, taken exactly, reaches SIMILARITY. A pair that is connected by links already needs no test, so
-large groups of near copies are not tested pair by pair: in buckets of more than BLOCK members all are
-tested against one of them first, in the others a spanning forest, then what is still apart. Rows of a
-bucket travel in blocks, so no task holds a whole bucket.
+sets, taken exactly, reaches SIMILARITY. A pair that is connected by links already needs no test: in
+buckets of more than BLOCK members all are tested against one of them first, then what is still apart.
+Where the pairs of a bucket outnumber its members they never become rows: their members form clusters,
+whose shingle sets travel once a block and are compared within a task. Rows of a bucket or cluster
+travel in blocks, so no task holds a whole one.
 """
 
 from __future__ import annotations
@@ -37,8 +38,10 @@ BANDS = 56
 BAND_ROWS = 8
 #: Agreeing min-hash bytes below which a pair isn't tested.
 LEAST_AGREE = int(0.65 * MINIMA)
-#: Members of a bucket that are compared in one piece.
+#: Members of a bucket or cluster that are compared in one piece.
 BLOCK = 512
+#: Shingles of a cluster that are compared in one piece.
+BLOCK_GRAMS = 1 << 20
 #: Copies of a set that is wanted by many pairs.
 SALTS = 16
 
@@ -168,22 +171,34 @@ def star_pairs(members: DataFrame) -> DataFrame:
     return big.join(pivot, "key").where("num <> a").select(F.least("a", "num").alias("a"), F.greatest("a", "num").alias("b")).distinct()
 
 
-def bucket_pairs(members: DataFrame, labelled: DataFrame, every: bool) -> DataFrame:
-    """(a, b), a < b: pairs of one bucket and different labels that agree in enough minima; a spanning forest of them, or ``every`` one.
+def _placed(rows: DataFrame, blocks) -> DataFrame:
+    """``rows`` (key, num, label, ...) with their block, once for each block (bi, bj) of pairs that they take part in.
 
-    ``labelled`` has num, sig and label. The members of a bucket's commonest label meet the others only.
+    The members of a key's commonest label meet the others only; keys of one label go. ``blocks`` makes a
+    number of blocks of a set of rows, by an aggregation of the rows of a label.
     """
-    rows = C.settle(members.join(labelled, "num").select("key", "num", "label", "sig"))
-    count = rows.groupBy("key", "label").agg(F.count("*").alias("n"))
-    parts = count.groupBy("key").agg(F.max(F.struct("n", "label")).alias("top"), F.sum("n").alias("all"), F.count("*").alias("labels")).where("labels > 1")
-    blocks = lambda n: F.ceil(n / F.lit(BLOCK)).cast("int")
-    parts = C.settle(parts.select("key", F.col("top.label").alias("main"), blocks(F.col("top.n")).alias("bm"), F.greatest(F.lit(1), blocks(F.col("all") - F.col("top.n"))).alias("bo")))
+    count = rows.groupBy("key", "label").agg(F.count("*").alias("n"), blocks.alias("w"))
+    top = F.max(F.struct("n", "label", "w"))
+    parts = count.groupBy("key").agg(top.alias("top"), F.sum("w").alias("all"), F.count("*").alias("labels")).where("labels > 1")
+    whole = lambda w: F.ceil(F.greatest(w, F.lit(1.0))).cast("int")
+    parts = C.settle(parts.select("key", F.col("top.label").alias("main"), whole(F.col("top.w")).alias("bm"), whole(F.col("all") - F.col("top.w")).alias("bo")))
     h = F.xxhash64("num", "label")
     small = (F.col("bm") == 1) & (F.col("bo") == 1)
     placed = rows.join(parts, "key").withColumn("in_main", F.col("label") == F.col("main"))
     block = F.when(small, F.lit(0)).when(F.col("in_main"), F.pmod(h, F.col("bm"))).otherwise(F.col("bm") + F.pmod(h, F.col("bo"))).cast("int")
     meets = F.when(small, F.array(F.lit(0))).otherwise(F.sequence(F.when(F.col("in_main"), F.col("bm")).otherwise(F.lit(0)), F.col("bm") + F.col("bo") - 1))
-    paired = placed.withColumn("block", block).withColumn("other", F.explode(meets)).select("key", F.least("block", "other").alias("bi"), F.greatest("block", "other").alias("bj"), "block", "num", "label", "sig")
+    placed = placed.withColumn("block", block).withColumn("other", F.explode(meets))
+    return placed.withColumn("bi", F.least("block", "other")).withColumn("bj", F.greatest("block", "other"))
+
+
+def bucket_pairs(members: DataFrame, labelled: DataFrame) -> DataFrame:
+    """(a, b, dense), a < b: pairs of one bucket and different labels that agree in enough minima.
+
+    ``labelled`` has num, sig and label. Where such pairs outnumber the members that were compared, they
+    are ``dense`` and stand for all pairs that they connect: a spanning forest of them.
+    """
+    rows = C.settle(members.join(labelled, "num").select("key", "num", "label", "sig"))
+    paired = _placed(rows, F.count("*") / F.lit(float(BLOCK))).select("key", "bi", "bj", "block", "num", "label", "sig")
 
     def compare(it):
         for t in _groups(it, 3):
@@ -198,13 +213,73 @@ def bucket_pairs(members: DataFrame, labelled: DataFrame, every: bool) -> DataFr
                 found.append((num[row[x]], num[right[y]]))
             a, b = (np.concatenate(z) for z in zip(*found))
             a, b = np.minimum(a, b), np.maximum(a, b)
-            if not every:
-                by = {x: y for x, y in zip(num.tolist(), label.tolist())}
-                keep = forest(np.array([by[x] for x in a.tolist()]), np.array([by[x] for x in b.tolist()]))
+            if len(left) and block.min() == block.max():  # both orders were found
+                a, b = np.unique(np.stack((a, b)), axis=1) if len(a) else (a, b)
+            dense = len(a) > len(num)
+            if dense:
+                keep = forest(a, b)
                 a, b = a[keep], b[keep]
-            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], names=["a", "b"])
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64()), pa.array(np.full(len(a), dense))], names=["a", "b", "dense"])
 
     dealt = paired.repartition(C.task_count(members), "key", "bi", "bj").sortWithinPartitions("key", "bi", "bj")
+    return dealt.mapInArrow(compare, "a long, b long, dense boolean").distinct()
+
+
+def linking(grams: list[np.ndarray], label: np.ndarray, left: np.ndarray, right: np.ndarray, similarity: float) -> tuple[np.ndarray, np.ndarray]:
+    """Rows (x, y) of links between left and right rows that connect all labels which their links connect.
+
+    Left and right are the same rows or have none in common; each row's sets are counted against all others at once.
+    """
+    same = len(left) == len(right) and bool((left == right).all())
+    if len(left) > len(right):
+        left, right = right, left
+    size = np.array([len(g) for g in grams])
+    at = np.unique(np.concatenate(grams), return_inverse=True)[1].astype(np.int32)
+    ends = np.cumsum(size)
+    left, right = left[size[left] > 0], right[size[right] > 0]
+    if not len(left) or not len(right):
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    flat = np.concatenate([at[ends[j] - size[j] : ends[j]] for j in right])
+    first = np.cumsum(size[right]) - size[right]
+    mark = np.zeros(int(at.max()) + 1, np.uint8)
+    part = np.unique(label, return_inverse=True)[1]
+    xs, ys = [], []
+    for n, i in enumerate(left):
+        after = n + 1 if same else 0
+        if after == len(right) or (part[right[after:]] == part[i]).all():
+            continue
+        mine = at[ends[i] - size[i] : ends[i]]
+        mark[mine] = 1
+        shared = np.add.reduceat(mark[flat[first[after] :]], first[after:] - first[after], dtype=np.int32)
+        mark[mine] = 0
+        others = right[after:]
+        hit = others[(shared >= (similarity - 1e-9) * (size[i] + size[others] - shared)) & (part[others] != part[i])]
+        if len(hit):
+            new, one = np.unique(part[hit], return_index=True)
+            xs.append(np.full(len(one), i))
+            ys.append(hit[one])
+            part[np.isin(part, new)] = part[i]
+    none = np.zeros(0, np.int64)
+    return np.concatenate([none, *xs]), np.concatenate([none, *ys])
+
+
+def cluster_links(clusters: DataFrame, labelled: DataFrame, sets: DataFrame, similarity: float = SIMILARITY) -> DataFrame:
+    """(a, b): links that connect what all links between members of one cluster (node, root) connect."""
+    sized = sets.select("num", F.size("grams").alias("m"))
+    rows = clusters.select(F.col("root").alias("key"), F.col("node").alias("num")).join(labelled.select("num", "label"), "num").join(sized, "num")
+    blocks = F.greatest(F.count("*") / F.lit(float(BLOCK)), F.sum("m") / F.lit(float(BLOCK_GRAMS)))
+    paired = _placed(C.settle(rows.select("key", "num", "label", "m")), blocks).select("key", "bi", "bj", "block", "num", "label").join(sets, "num")
+
+    def compare(it):
+        for t in _groups(it, 3):
+            num, label, block = (t.column(c).to_numpy() for c in ("num", "label", "block"))
+            grams = [np.asarray(g.values.to_numpy()) for g in t.column("grams").combine_chunks()]
+            x, y = linking(grams, label, np.flatnonzero(block == block.min()), np.flatnonzero(block == block.max()), similarity)
+            a, b = num[x], num[y]
+            yield pa.RecordBatch.from_arrays([pa.array(np.minimum(a, b), pa.int64()), pa.array(np.maximum(a, b), pa.int64())], names=["a", "b"])
+
+    wanted = paired.select("key", "bi", "bj", "block", "num", "label", "grams")
+    dealt = wanted.repartition(C.task_count(sets), "key", "bi", "bj").sortWithinPartitions("key", "bi", "bj")
     return dealt.mapInArrow(compare, "a long, b long").distinct()
 
 
@@ -287,17 +362,16 @@ def near_roots(docs: DataFrame, reps: DataFrame, text: str = "text", k: int = SH
     alike = C.settle(agreeing(pairs.union(star_pairs(members)).distinct(), reps))
     meeting = alike.select(F.explode(F.array("a", "b")).alias("num")).union(members.select("num")).distinct()
     sets = C.settle(shingle_sets(docs, reps.select("lo", "hi", "num").join(meeting, "num", "left_semi"), text, k))
-    links, tested = C.settle(verified(alike, sets, similarity)), alike
+    links = C.settle(verified(alike, sets, similarity))
     root = C.settle(components(links))
-    for every in (False, True):
-        labelled = reps.select("num", "sig").join(root, F.col("num") == F.col("node"), "left").select("num", "sig", F.coalesce("root", "num").alias("label"))
-        more = C.settle(bucket_pairs(members, labelled, every).join(tested, ["a", "b"], "left_anti"))
-        found = C.settle(verified(more, sets, similarity)) if not more.isEmpty() else more
-        tested = tested.union(more)
-        if not found.isEmpty():  # else the components stay as they are
-            links = links.union(found)
-            root = C.settle(components(links))
-    return root
+    labelled = reps.select("num", "sig").join(root, F.col("num") == F.col("node"), "left").select("num", "sig", F.coalesce("root", "num").alias("label"))
+    more = C.settle(bucket_pairs(members, labelled))
+    found = verified(C.settle(more.where("not dense").select("a", "b").join(alike, ["a", "b"], "left_anti")), sets, similarity)
+    clusters = C.settle(components(more.where("dense").select("a", "b")))
+    found = C.settle(found.union(cluster_links(clusters, labelled, sets, similarity)))
+    if found.isEmpty():  # the components stay as they are
+        return root
+    return C.settle(components(links.union(found)))
 
 
 def near_groups(docs: DataFrame, id_col: str = "doc_id", text: str = "text") -> DataFrame:
