@@ -8,7 +8,7 @@ from tuplepack import catalog
 TABLES = ("lineitem", "orders", "part")
 
 
-@pytest.mark.parametrize("name", ["head_weight_counts"])
+@pytest.mark.parametrize("name", ["head_weight_counts", "trial_grid"])
 def test_results_follow_the_tables(spark, sf, tmp_path, name):
     spark.read.parquet(f"{sf}/lineitem.parquet").where("l_linenumber <= 2 or l_returnflag = 'N' and l_linenumber < 6").write.parquet(f"{tmp_path}/lineitem.parquet")
     for t in TABLES[1:]:
