@@ -2,6 +2,7 @@
 
 import pytest
 
+from tuplepack import experiments
 from tuplepack.baselines import simple
 from tuplepack.operators.profile import plan_columns
 
@@ -15,3 +16,27 @@ def test_misses_are_counted_over_all_rows(spark):
     want = pytest.approx((rare + 3 * n // 4) / (2 * n), abs=1e-12)
     assert simple.tree_outliers(df, plan, sample_rows=100)["miss_share"] == want
     assert simple.representative_rows(df, plan, k=1, sample_rows=100)["miss_share"] == want
+
+
+def test_further_plans_of_a_table_scan_nothing(spark, sf, monkeypatch):
+    df = spark.read.parquet(f"{sf}/lineitem.parquet")
+    seen = {}
+    first = plan_columns(df, 0.01, seen=seen)
+    assert first.to_json() == plan_columns(df, 0.01).to_json()
+    want = plan_columns(df, 0.1).to_json(), plan_columns(df, None).to_json()
+
+    def no_scan(*_):
+        raise AssertionError("scanned again")
+
+    monkeypatch.setattr(type(df), "agg", no_scan)
+    assert (plan_columns(df, 0.1, seen=seen).to_json(), plan_columns(df, None, seen=seen).to_json()) == want
+
+
+def test_ablation_runs_equal_settings_once(spark, sf, monkeypatch):
+    calls = []
+    monkeypatch.setattr(experiments, "compressed", lambda df, path, plan, rows, **kw: calls.append(kw) or ({"total": 10 + len(calls)}, {"compression": 1.0}))
+    rows = {r.method: r.bytes for r in experiments.ablation(spark, sf, "", ("categorical",)).collect()}
+    # exact columns have no buckets to leave out
+    assert len(calls) == 3 and len(rows) == 4 and rows["no buckets"] == rows["one expert"]
+    calls.clear()
+    assert experiments.ablation(spark, sf, "", ("lines",)).count() == len(calls) == 4
