@@ -459,6 +459,22 @@ def test_network_gradient_and_probabilities():
     assert np.exp(every.astype(float)).sum() == pytest.approx(1, abs=1e-3)
 
 
+def test_steps_share_memory_and_rows_score_alike_in_any_company():
+    rng = np.random.default_rng(4)
+    n, room = pseudolm.WindowNet(rng.integers(1, 9, pseudolm.VOCAB).astype(float)), pseudolm.Room()
+    for size in (300, 40, 700):
+        ctx, t = rng.integers(0, pseudolm.VOCAB + 1, (size, 4)), rng.integers(0, pseudolm.VOCAB, size)
+        (a, g), (b, want) = n.step(ctx, t, room), n.step(ctx, t)
+        assert a == b and all((g[k] == want[k]).all() for k in n.p)
+    for scale in (1, 60):  # small logits, and logits that need their greatest taken off
+        n.p["wc"], n.p["ww"] = n.p["wc"] * np.float32(scale), n.p["ww"] * np.float32(scale)
+        assert n._tame() == (scale == 1)
+        every = n.log_probs(ctx, t)
+        assert np.isfinite(every).all() and n.step(ctx, t)[0] == pytest.approx(-every.mean(), rel=1e-4)
+        for i in (0, 1, 699):
+            assert n.log_probs(ctx[i : i + 1], t[i : i + 1])[0] == every[i]
+
+
 def test_listed_words_are_found():
     rng = np.random.default_rng(1)
     h = np.unique(np.concatenate((rng.integers(0, 1 << 63, 5000).astype(np.uint64), np.arange(300, dtype=np.uint64), np.uint64(2**64 - 1) - np.arange(300, dtype=np.uint64))))

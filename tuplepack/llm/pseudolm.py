@@ -44,6 +44,8 @@ MOST_SLICES = 16
 FIRST_BATCH, LAST_BATCH, BATCH_STEPS = 256, 4096, 256
 #: Tokens that are shuffled with each other before they are cut into batches.
 BLOCK_TOKENS = 1 << 16
+#: Tokens that are scored at once.
+SCORED_ROWS = 8_192
 RATE = 0.008
 #: Fixed point of the averaged weights.
 UNIT = 1 << 20
@@ -145,82 +147,130 @@ class WindowNet:
             at += v.size
         return self
 
-    def _hidden(self, ctx: np.ndarray):
-        x = self.p["emb"].take(ctx, axis=0).reshape(len(ctx), -1)
-        return x, np.tanh(x @ self.p["w1"] + self.p["b1"])
+    def _outputs(self) -> tuple[np.ndarray, np.ndarray]:
+        """Both output layers, transposed, with their biases in a last column: they meet a last input of 1."""
+        p = self.p
+        return np.vstack((p["wc"], p["bc"])).T, np.concatenate((p["ww"], p["bw"][:, None]), 1).transpose(0, 2, 1)
+
+    def _tame(self) -> bool:
+        """Whether no logit can leave the range in which float32 exponentials add up: inputs are within -1 and 1."""
+        p = self.p
+        return max((np.abs(p["wc"]).sum(0) + np.abs(p["bc"])).max(), (np.abs(p["ww"]).sum(1) + np.abs(p["bw"])).max()) < 60
 
     def log_probs(self, ctx: np.ndarray, target: np.ndarray) -> np.ndarray:
         """log P(target | context) by row, of words beyond OWN that of their class; ctx: N x 2*SIDE ids.
 
-        Products are taken in double and rounded, so that a row's result doesn't depend on its company.
+        The hidden layer's products are taken once for each id and side and added up row by row; those of the
+        output layers are taken in double and rounded, so that a row's result doesn't depend on its company.
         """
-        p = {k: v.astype(np.float64) for k, v in self.p.items()}
+        net, room = WindowNet.__new__(WindowNet), Room()
+        net.p = {k: v.astype(np.float64) for k, v in self.p.items()}
+        wc, ww = net._outputs()
+        tame = self._tame()
+        sides = [(net.p["emb"] @ w).astype(np.float32) for w in net.p["w1"].reshape(2 * SIDE, EMBED, HIDDEN)]
+        b1 = self.p["b1"].astype(np.float32)
         out = np.zeros(len(ctx), np.float32)
-        for i in range(0, len(ctx), 16_384):
-            t = target[i : i + 16_384]
-            cls = class_of(t)
+        for i in range(0, len(ctx), SCORED_ROWS):
+            t = target[i : i + SCORED_ROWS]
+            n, cls = len(t), class_of(t)
             order = np.argsort(cls, kind="stable")
-            t, cls = t[order], cls[order]
-            x = p["emb"].take(ctx[i : i + 16_384][order], axis=0).reshape(len(t), -1)
-            h = np.tanh((x @ p["w1"] + p["b1"]).astype(np.float32)).astype(np.float64)
-            got = _log_pick((h @ p["wc"] + p["bc"]).astype(np.float32), cls)
-            cut = np.searchsorted(cls, np.arange(CLASSES))
+            t, cls, near = t[order], cls[order], ctx[i : i + SCORED_ROWS].T.take(order, axis=1)
+            a, part = room("a", (n, HIDDEN)), room("part", (n, HIDDEN))
+            np.add(sides[0].take(near[0], axis=0, out=a, mode="clip"), b1, out=a)
+            for j in range(1, 2 * SIDE):
+                a += sides[j].take(near[j], axis=0, out=part, mode="clip")
+            h = room("h", (n, HIDDEN + 1), np.float64)
+            h[:, :HIDDEN], h[:, HIDDEN] = np.tanh(a, out=a), 1
+            wide, narrow = room("wide", (WIDE, n), np.float64), room("narrow", (WIDE, n))
+            np.copyto(narrow[:CLASSES], np.matmul(wc, h.T, out=wide[:CLASSES]), casting="same_kind")
+            got = _log_pick(narrow[:CLASSES], cls, tame)
+            cut = np.searchsorted(cls, np.arange(CLASSES)).tolist()
+            m = cut[-1]
             for c in range(CLASSES - 1):
-                a, z = cut[c], cut[c + 1]
-                if z > a:
-                    got[a:z] += _log_pick((h[a:z] @ p["ww"][c] + p["bw"][c]).astype(np.float32), t[a:z] & (WIDE - 1))
+                lo, hi = cut[c], cut[c + 1]
+                if hi > lo:
+                    np.matmul(ww[c], h[lo:hi].T, out=wide[:, lo:hi])
+            np.copyto(narrow[:, :m], wide[:, :m], casting="same_kind")
+            got[:m] += _log_pick(narrow[:, :m], t[:m] & (WIDE - 1), tame)
             out[i + order] = got
         return out
 
-    def step(self, ctx: np.ndarray, target: np.ndarray):
-        """Mean loss of a batch and the gradient of every weight."""
-        n, cls = len(ctx), class_of(target)
+    def step(self, ctx: np.ndarray, target: np.ndarray, room: Room | None = None):
+        """Mean loss of a batch and the gradient of every weight, which ``room`` holds until the next step."""
+        p, room, n, cls = self.p, room or Room(), len(ctx), class_of(target)
+        kind = p["emb"].dtype
         order = np.argsort(cls, kind="stable")
-        ctx, cls, word = ctx[order], cls[order], target[order] & (WIDE - 1)
-        x, h = self._hidden(ctx)
-        g = {k: np.zeros_like(self.p[k]) for k in ("ww", "bw")}
-        lp, d = _softmax_grad(h @ self.p["wc"] + self.p["bc"], cls, n)
-        loss = -lp.sum()
-        g["wc"], g["bc"] = h.T @ d, d.sum(0)
-        dh = d @ self.p["wc"].T
-        cut = np.searchsorted(cls, np.arange(CLASSES))
-        for c in range(CLASSES - 1):
-            a, z = cut[c], cut[c + 1]
-            if z > a:
-                lp, d = _softmax_grad(h[a:z] @ self.p["ww"][c] + self.p["bw"][c], word[a:z], n)
-                loss -= lp.sum()
-                np.matmul(h[a:z].T, d, out=g["ww"][c])
-                d.sum(0, out=g["bw"][c])
-                dh[a:z] += d @ self.p["ww"][c].T
-        da = dh * (1 - h * h)
+        ctx, cls, word = ctx.take(order, axis=0), cls[order], target[order] & (WIDE - 1)
+        cut = np.searchsorted(cls, np.arange(CLASSES)).tolist()
+        m = cut[-1]
+        x = p["emb"].take(ctx, axis=0, out=room("x", (n, 2 * SIDE, EMBED), kind), mode="clip").reshape(n, -1)
+        a = np.matmul(x, p["w1"], out=room("a", (n, HIDDEN), kind))
+        a += p["b1"]
+        h = room("h", (n, HIDDEN + 1), kind)
+        h[:, :HIDDEN], h[:, HIDDEN] = np.tanh(a, out=a), 1
+        wc, ww = self._outputs()
+        tame = self._tame()
+        d = np.matmul(wc, h.T, out=room("classes", (CLASSES, n), kind))
+        loss = -_softmax_grad(d, cls, n, tame).sum()
+        gc = d @ h
+        dh = np.matmul(d.T, wc, out=room("dh", (n, HIDDEN + 1), kind))
+        d = room("words", (WIDE, m), kind)
+        groups = [(c, cut[c], cut[c + 1]) for c in range(CLASSES - 1) if cut[c + 1] > cut[c]]
+        for c, lo, hi in groups:
+            np.matmul(ww[c], h[lo:hi].T, out=d[:, lo:hi])
+        loss -= _softmax_grad(d, word[:m], n, tame).sum()
+        gw, more = room("gw", (CLASSES - 1, HIDDEN + 1, WIDE), kind), room("more", (m, HIDDEN + 1), kind)
+        gw.fill(0)
+        for c, lo, hi in groups:
+            np.matmul(h[lo:hi].T, d[:, lo:hi].T, out=gw[c])
+            np.matmul(d[:, lo:hi].T, ww[c], out=more[lo:hi])
+        dh[:m] += more
+        g = {"wc": gc[:, :HIDDEN].T, "bc": gc[:, HIDDEN], "ww": gw[:, :HIDDEN], "bw": gw[:, HIDDEN]}
+        da = np.multiply(a, a, out=room("da", (n, HIDDEN), kind))
+        np.subtract(1, da, out=da)
+        da *= dh[:, :HIDDEN]
         g["w1"], g["b1"] = x.T @ da, da.sum(0)
-        dx = (da @ self.p["w1"].T).reshape(-1, EMBED)
-        flat = ctx.ravel()
-        g["emb"] = np.empty_like(self.p["emb"])
+        dx = np.matmul(p["w1"], da.T, out=room("dx", (2 * SIDE * EMBED, n), kind)).reshape(2 * SIDE, EMBED, n)
+        flat = ctx.T.astype(np.intp).ravel()
+        g["emb"] = room("emb", p["emb"].shape, kind)
         for j in range(EMBED):
-            g["emb"][:, j] = np.bincount(flat, dx[:, j], minlength=VOCAB + 1)
+            g["emb"][:, j] = np.bincount(flat, dx[:, j].ravel(), minlength=VOCAB + 1)
         return loss / n, g
 
 
-def _log_pick(logits: np.ndarray, k: np.ndarray) -> np.ndarray:
-    m = logits.max(1)
-    picked = logits[np.arange(len(k)), k] - m
-    logits -= m[:, None]
+class Room:
+    """Arrays by name that are used again: ``room(name, shape)`` is the same memory as long as it suffices."""
+
+    def __init__(self):
+        self.held: dict[tuple, np.ndarray] = {}
+
+    def __call__(self, name: str, shape: tuple, kind=np.float32) -> np.ndarray:
+        size, key = math.prod(shape), (name, np.dtype(kind))
+        if key not in self.held or len(self.held[key]) < size:
+            self.held[key] = np.empty(size, kind)
+        return self.held[key][:size].reshape(shape)
+
+
+def _log_pick(logits: np.ndarray, k: np.ndarray, tame: bool) -> np.ndarray:
+    """Of each column the log-probability of row ``k``; ``logits`` is overwritten."""
+    if not tame:
+        logits -= logits.max(0)
+    picked = logits[k, np.arange(len(k))]
     np.exp(logits, out=logits)
-    return picked - np.log(logits.sum(1))
+    # a column alone is added up in the order of columns in company
+    return picked - np.log(logits.sum(0) if len(k) != 1 else np.add.accumulate(logits)[-1])
 
 
-def _softmax_grad(logits: np.ndarray, k: np.ndarray, n: int):
-    logits -= logits.max(1, keepdims=True)
+def _softmax_grad(logits: np.ndarray, k: np.ndarray, n: int, tame: bool) -> np.ndarray:
+    """``_log_pick``; ``logits`` becomes the gradient of the mean loss of ``n`` rows."""
+    if not tame:
+        logits -= logits.max(0)
     at = np.arange(len(k))
-    picked = logits[at, k]
-    np.exp(logits, out=logits)
-    total = logits.sum(1, keepdims=True)
-    logits /= total
-    lp = picked - np.log(total[:, 0])
-    logits[at, k] -= 1
-    logits /= n
-    return lp, logits
+    picked = logits[k, at]
+    total = np.exp(logits, out=logits).sum(0)
+    logits *= 1 / (total * n)
+    logits[k, at] -= 1 / n
+    return picked - np.log(total)
 
 
 class Adam:
@@ -263,7 +313,7 @@ class Trainer:
     """Walks the documents of one shard of slice number ``k``, in the order they come."""
 
     def __init__(self, net: WindowNet, rate: float, k: int):
-        self.net, self.adam, self.k = net, Adam(net, rate), k
+        self.net, self.adam, self.k, self.room = net, Adam(net, rate), k, Room()
         self.docs: list[np.ndarray] = []
         self.held = self.seen = 0
 
@@ -284,7 +334,7 @@ class Trainer:
         while at < len(ids):
             size = LAST_BATCH if self.k else min(LAST_BATCH, FIRST_BATCH << self.adam.t // BATCH_STEPS)
             k = order[at : at + size]
-            self.adam.apply(self.net.step(ctx[k], ids[k])[1])
+            self.adam.apply(self.net.step(ctx[k], ids[k], self.room)[1])
             at += size
         self.seen += len(ids)
         self.docs, self.held = [], 0
