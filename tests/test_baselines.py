@@ -1,9 +1,11 @@
 """Baselines count over all rows, whatever sample they were fitted on."""
 
+import numpy as np
 import pytest
 
 from tuplepack import experiments
 from tuplepack.baselines import simple
+from tuplepack.model.net import Stop
 from tuplepack.operators.profile import plan_columns
 
 
@@ -18,6 +20,29 @@ def test_misses_are_counted_over_all_rows(spark):
     assert simple.representative_rows(df, plan, k=1, sample_rows=100)["miss_share"] == want
 
 
+def test_clusters_of_several_numbers_share_scans(spark, monkeypatch):
+    df = spark.range(12_000).selectExpr("(id % 3) * 100 + id % 7 AS a", "if(id % 3 = 0, 200, 0) + id % 5 AS b", "id % 4 AS c")
+    plan = plan_columns(df, 0.01)
+    rows = df.select("a", "b", "c").toPandas()
+    x = np.stack([((rows[p.name] - p.lo) // (p.step * (p.width or 1))).to_numpy() / (p.nodes - 1) for p in plan.modelled], 1)
+    got = simple.kmeans_centres(df, plan, [1, 3])
+    assert got[1] == pytest.approx(x.mean(0)[None])
+    for g in range(3):  # every centre is the mean of all rows that are nearest to it
+        mine = ((x[:, None] - got[3][None]) ** 2).sum(2).argmin(1) == g
+        assert mine.any() and got[3][g] == pytest.approx(x[mine].mean(0), abs=1e-3)
+    assert all((v == got[k]).all() for k, v in simple.kmeans_centres(df.repartition(7), plan, [1, 3]).items())
+
+    calls, encode_table = [], simple.encode.encode_table
+    monkeypatch.setattr(simple.encode, "encode_table", lambda *a: calls.append(1) or encode_table(*a))
+    brief = Stop(epochs=2)
+    one = simple.kmeans_partition_sizes(df, plan, [2], 1, 500, stop=brief)
+    scans = len(calls)
+    more = simple.kmeans_partition_sizes(df, plan, [2, 3, 4], 1, 500, stop=brief)
+    assert len(calls) == 2 * scans and list(more) == [2, 3, 4]
+    assert more[2] == one[2] == simple.kmeans_partition_size(df, plan, 2, 1, 500, stop=brief)
+    assert all(v["total"] == sum(v[p] for p in ("decoder", "codes", "failures", "mapping")) > 0 for v in more.values())
+
+
 def test_further_plans_of_a_table_scan_nothing(spark, sf, monkeypatch):
     df = spark.read.parquet(f"{sf}/lineitem.parquet")
     seen = {}
