@@ -1,12 +1,19 @@
 """Baselines count over all rows, whatever sample they were fitted on."""
 
+from collections import Counter
+
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from tuplepack import experiments
-from tuplepack.baselines import simple
+from tuplepack.baselines import bayesnet, simple
+from tuplepack.functions import methods
+from tuplepack.model import search
 from tuplepack.model.net import Stop
-from tuplepack.operators.profile import plan_columns
+from tuplepack.operators import encode, profile
+from tuplepack.operators.profile import plan_columns, statistics
+from tuplepack.plans.plan import ColumnPlan, TablePlan
 
 
 def test_misses_are_counted_over_all_rows(spark):
@@ -65,3 +72,65 @@ def test_ablation_runs_equal_settings_once(spark, sf, monkeypatch):
     assert len(calls) == 3 and len(rows) == 4 and rows["no buckets"] == rows["one expert"]
     calls.clear()
     assert experiments.ablation(spark, sf, "", ("lines",)).count() == len(calls) == 4
+
+
+def _entropy_bits(rows):
+    """Bits of the last column given the others, and the number of different rows."""
+    n, joint = Counter(rows), Counter(r[:-1] for r in rows)
+    return sum(c * np.log2(joint[r[:-1]] / c) for r, c in n.items()), len(n)
+
+
+def test_the_learner_counts_all_columns_in_one_scan(spark, monkeypatch):
+    df = spark.range(3000).selectExpr("if(id % 41 = 0, null, id % 5) AS a", "(id * id) % 7 AS b", "(id % 5) * 300 + (id * id) % 7 AS c", "id * id AS far")
+    plan = plan_columns(df.drop("far"))
+    plan = TablePlan([*plan.columns, ColumnPlan("far", "number", "bigint", hi=10)])  # codes far beyond the plan's range
+    coded = encode.encode_table(df, plan).select("x_0", "x_1", "x_2").withColumn("x_3", F.monotonically_increasing_id() % 1000 * 1_000_000_007)
+    net = bayesnet.Network([0, 1, 2, 3], {0: [], 1: [0], 2: [0, 1], 3: [1]}, [1, 1, 19, 1])
+    bits = bayesnet.coded_bits(coded, plan, net)
+    assert bits._jdf.queryExecution().executedPlan().toString().count("MapInArrow") == 1
+    assert bits._jdf.queryExecution().optimizedPlan().collectLeaves().size() == 1
+    x = coded.select("x_0", "x_1", F.expr("floor(x_2 / 19)"), "x_3").collect()
+    got = {r.col: (r.bits, r.cells) for r in bits.collect()}
+    for col, use, rest in (("a", (0,), 0), ("b", (0, 1), 0), ("c", (0, 1, 2), np.log2(19)), ("far", (1, 3), 0)):
+        want, cells = _entropy_bits([tuple(r[i] for i in use) for r in x])
+        assert got[col] == (pytest.approx(want + 3000 * rest, abs=1e-6), cells)
+    monkeypatch.setattr(bayesnet, "DENSE", 0)  # the same counts without arrays
+    assert {r.col: (pytest.approx(r.bits), r.cells) for r in bayesnet.coded_bits(coded, plan, net).collect()} == got
+
+
+def test_structure_is_that_of_plain_counts(monkeypatch):
+    rng = np.random.default_rng(1)
+    x = [rng.integers(-1, 4, 4000), rng.integers(0, 200, 4000), rng.integers(0, 3, 4000)]
+    x += [(x[0] + x[2]) % 6, x[1] // 2 + x[2]]
+    plan = TablePlan([ColumnPlan(f"c{i}", "number", "bigint", hi=int(v.max())) for i, v in enumerate(x)])
+
+    def plain(a, keys):
+        pairs, joint = np.unique(np.stack((keys, a), 1), axis=0, return_counts=True)
+        base = np.unique(keys, return_counts=True)[1]
+        return float((base * np.log2(base)).sum() - (joint * np.log2(joint)).sum()), len(joint)
+
+    got = bayesnet.learn(x, plan, 50.0)
+    assert any(got.parents.values())
+    assert bayesnet._bits(x[0], x[1]) == plain(x[0], x[1])
+    monkeypatch.setattr(bayesnet, "_bits", plain)
+    assert bayesnet.learn(x, plan, 50.0) == got
+
+
+def test_samples_of_a_table_are_kept(spark, sf, monkeypatch):
+    df = spark.read.parquet(f"{sf}/lineitem.parquet")
+    total, plan, seen = df.count(), plan_columns(df, 0.05), {}
+    for rows in (900, 300, 900):
+        want, got = search.sample_codes(df, plan, rows, total, 42), search.sample_codes(df, plan, rows, total, 42, seen)
+        assert len(got[0]) == rows and all((a == b).all() for a, b in zip(want, got))
+    assert len(seen) == 1
+
+
+def test_wide_projections_are_compiled(spark, sf, monkeypatch):
+    limits, make = [], statistics
+    monkeypatch.setattr(profile, "statistics", lambda df: limits.append(spark.conf.get(methods.LIMIT)) or make(df))
+    before = spark.conf.get(methods.LIMIT, None)
+    plan_columns(spark.read.parquet(f"{sf}/nation.parquet"))
+    assert [int(v) for v in limits] == [methods.COMPILED] and spark.conf.get(methods.LIMIT, None) == before
+    with pytest.raises(ValueError), methods.compiled(spark):
+        raise ValueError
+    assert spark.conf.get(methods.LIMIT, None) == before
